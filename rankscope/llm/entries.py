@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankscope.llm import decontamination, html_text, language_id, pieces, token_counts, tool_calls, url_filter
+from rankscope.llm import decontamination, html_text, language_id, pieces, substring_dedup, token_counts, tool_calls, url_filter
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -49,6 +49,10 @@ def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_documents(table(spark, sf_dir, "documents"), pieces.model_path(spark))
 
 
+def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.digests(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Query] = {
     "op1_tool_call_linking": op1,
     "op2_sentencepiece": op2,
@@ -57,9 +61,26 @@ QUERIES: dict[str, Query] = {
     "op6_decontamination": op6,
     "op8_html_extraction": op8,
     "op9_token_counts": op9,
+    "op10_substring_dedup": op10,
 }
 
 ORACLES: dict[str, str] = {
+    "op10_substring_dedup": """
+        WITH docs AS (
+            SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS w FROM documents
+        ), runs AS (
+            SELECT doc_id, s, md5(array_to_string(w[s:s + 34], ' ')) AS h FROM (SELECT doc_id, w, unnest(range(1, len(w) - 33)) AS s FROM docs WHERE len(w) >= 35)
+        ), again AS (
+            SELECT h FROM runs GROUP BY h HAVING count(*) > 1
+        ), covered AS (
+            SELECT DISTINCT doc_id, s + i AS p FROM runs SEMI JOIN again USING (h), range(35) t(i)
+        ), gone AS (
+            SELECT doc_id, list(p) AS ps, count(*) AS n FROM covered GROUP BY doc_id
+        )
+        SELECT doc_id, len(w) AS n_words, coalesce(n, 0) AS n_removed,
+               sha256(array_to_string(list_filter(w, lambda x, i: NOT list_contains(coalesce(ps, []), i)), ' ')) AS kept_sha256
+        FROM docs LEFT JOIN gone USING (doc_id)
+    """,
     "op1_tool_call_linking": """
         WITH RECURSIVE turns AS (
             SELECT conv_id, turn, role, text FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL AND role IS NOT NULL
