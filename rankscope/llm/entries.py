@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankscope.llm import decontamination, html_text, language_id, pieces, substring_dedup, token_counts, tool_calls, url_filter
+from rankscope.llm import decontamination, html_text, language_id, minhash, pieces, substring_dedup, token_counts, tool_calls, url_filter
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -41,6 +41,10 @@ def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"), 4, 80)
+
+
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
@@ -59,12 +63,36 @@ QUERIES: dict[str, Query] = {
     "op3_language_id": op3,
     "op5_url_filter": op5,
     "op6_decontamination": op6,
+    "op7_minhash_near_dedup": op7,
     "op8_html_extraction": op8,
     "op9_token_counts": op9,
     "op10_substring_dedup": op10,
 }
 
 ORACLES: dict[str, str] = {
+    "op7_minhash_near_dedup": """
+        WITH RECURSIVE docs AS (
+            SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS w
+            FROM documents
+        ), shingles AS (
+            SELECT DISTINCT doc_id, array_to_string(w[s:s + 3], ' ') AS g
+            FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 2, 2))) AS s FROM docs WHERE len(w) > 0)
+        ), sizes AS (
+            SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id
+        ), shared AS (
+            SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS n FROM shingles a JOIN shingles b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2
+        ), linked AS (
+            SELECT x, y FROM shared s JOIN sizes a ON a.doc_id = x JOIN sizes b ON b.doc_id = y WHERE 100 * s.n >= 80 * (a.n + b.n - s.n)
+        ), both_ways AS (
+            SELECT x, y FROM linked UNION SELECT y, x FROM linked
+        ), reach AS (
+            SELECT doc_id AS x, doc_id AS y FROM documents
+            UNION
+            SELECT r.x, b.y FROM reach r JOIN both_ways b ON b.x = r.y
+        )
+        SELECT d.doc_id, coalesce(s.n, 0) AS n_shingles, min(r.y) AS component_id, min(r.y) = d.doc_id AS kept
+        FROM documents d JOIN reach r ON r.x = d.doc_id LEFT JOIN sizes s ON s.doc_id = d.doc_id GROUP BY d.doc_id, s.n
+    """,
     "op10_substring_dedup": """
         WITH docs AS (
             SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS w FROM documents
