@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankscope.llm import decontamination, html_text, language_id, minhash, pieces, substring_dedup, token_counts, tool_calls, url_filter
+from rankscope.llm import decontamination, embedding_dedup, html_text, language_id, minhash, pieces, substring_dedup, token_counts, tool_calls, url_filter
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -33,6 +33,10 @@ def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "cross_entropy", "rejected")
 
 
+def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.near_duplicates(table(spark, sf_dir, "embeddings")).drop("label")
+
+
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(table(spark, sf_dir, "pages"))
 
@@ -61,6 +65,7 @@ QUERIES: dict[str, Query] = {
     "op1_tool_call_linking": op1,
     "op2_sentencepiece": op2,
     "op3_language_id": op3,
+    "op4_embedding_near_dedup": op4,
     "op5_url_filter": op5,
     "op6_decontamination": op6,
     "op7_minhash_near_dedup": op7,
@@ -70,6 +75,21 @@ QUERIES: dict[str, Query] = {
 }
 
 ORACLES: dict[str, str] = {
+    "op4_embedding_near_dedup": """
+        WITH RECURSIVE good AS (
+            SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+            WHERE label IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0
+        ), linked AS (
+            SELECT a.vec_id AS x, b.vec_id AS y FROM good a JOIN good b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
+            WHERE list_cosine_similarity(a.e, b.e) >= 0.98
+        ), reach AS (
+            SELECT vec_id AS x, vec_id AS y FROM embeddings
+            UNION
+            SELECT r.x, l.y FROM reach r JOIN linked l ON l.x = r.y
+        )
+        SELECT v.vec_id, (SELECT count(*) FROM linked l WHERE l.x = v.vec_id) AS n_links, min(r.y) AS component_id, min(r.y) = v.vec_id AS kept
+        FROM embeddings v JOIN reach r ON r.x = v.vec_id GROUP BY v.vec_id
+    """,
     "op7_minhash_near_dedup": """
         WITH RECURSIVE docs AS (
             SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS w
