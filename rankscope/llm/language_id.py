@@ -16,6 +16,7 @@ from dataclasses import dataclass
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from rankscope.llm.common import CACHE, ODD, scramble
 
@@ -183,8 +184,8 @@ def fit(docs: DataFrame, sample_chars: int = SAMPLE_CHARS) -> Model:
     return model
 
 
-def scorer(held, batch_columns: tuple[str, ...]):
-    """mapInArrow kernel: batch_columns pass, then lang_pred, score, cross_entropy, rejected."""
+def scorer(held, batch_columns: tuple[str, ...], names: tuple[str, ...]):
+    """mapInArrow kernel: batch_columns pass, then the prediction, score, cross-entropy and rejection under names."""
 
     def kernel(batches: Iterator):
         import pyarrow as pa
@@ -228,24 +229,28 @@ def scorer(held, batch_columns: tuple[str, ...]):
                 out.append(bool(e[j] > model.limit))
             yield pa.RecordBatch.from_arrays(
                 [batch.column(batch.schema.get_field_index(c)) for c in batch_columns] + [pa.array(best, pa.string()), pa.array(score, pa.float64()), pa.array(cross, pa.float64()), pa.array(out, pa.bool_())],
-                [*batch_columns, "lang_pred", "score", "cross_entropy", "rejected"],
+                [*batch_columns, *names],
             )
 
     return kernel
 
 
-def identify(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """keep's columns with lang_pred, score (0 to 1), cross_entropy and rejected, a row for each row of docs.
+def identify(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",), names: tuple[str, ...] = ("lang_pred", "score", "cross_entropy", "rejected")) -> DataFrame:
+    """keep's columns with lang_pred, score (0 to 1), cross_entropy and rejected under names, a row for each row of docs.
 
     A text that is null, empty or without a letter gets `und`, score 0 and rejected; ties go to
     the first language by name. Other columns of docs are not read. Very long texts are scored whole.
     """
-    from pyspark.sql import types as T
-
-    read = docs.select(*dict.fromkeys([*keep, "text"]))
     held = docs.sparkSession.sparkContext.broadcast(model)  # bounded by the sample
-    out = T.StructType([*[docs.schema[c] for c in keep], T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("cross_entropy", T.DoubleType()), T.StructField("rejected", T.BooleanType())])
-    return read.mapInArrow(scorer(held, keep), out)
+    kinds = (T.StringType(), T.DoubleType(), T.DoubleType(), T.BooleanType())
+    out = T.StructType([*[docs.schema[c] for c in keep], *[T.StructField(n, k) for n, k in zip(names, kinds, strict=True)]])
+    return docs.select(*dict.fromkeys([*keep, "text"])).mapInArrow(scorer(held, keep, names), out)
+
+
+def accepted(docs: DataFrame, model: Model) -> DataFrame:
+    """The rows of docs that are not rejected, with the columns of docs."""
+    names = tuple(f"_language_{i}" for i in range(4))
+    return identify(docs, model, tuple(docs.columns), names).where(~F.col(names[3])).select(*docs.columns)
 
 
 def training_part(docs: DataFrame) -> DataFrame:

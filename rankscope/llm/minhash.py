@@ -244,3 +244,11 @@ def near_duplicates(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) ->
     component = F.when(F.col("n_shingles") > 0, F.col("label")).otherwise(F.col("doc_id"))
     component = F.when(F.col("doc_id").isNotNull(), component)
     return both.select("doc_id", "n_shingles", component.alias("component_id"), (component == F.col("doc_id")).alias("kept"))
+
+
+def one_of_each(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """docs with one row of each group of near duplicates, the one of the smallest doc_id; rows with a null id or text stay."""
+    kept = near_duplicates(docs, k, percent).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
+    named = docs.where("doc_id is not null").join(staged(kept, "kept"), F.col("doc_id").cast("long") == F.col("_kept_id"), "left_semi")
+    once = named.withColumn("_text_hash", F.xxhash64("text")).dropDuplicates(["doc_id", "_text_hash"]).select(*docs.columns)
+    return once.unionByName(docs.where("doc_id is null"))

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rankscope.llm.common import WordIds, binaries, hashed, release, staged, windows
+from rankscope.llm.common import WordIds, binaries, hashed, release, staged, windows, within
 
 WINDOW, ANCHOR = 35, 10
 LEAST = -(1 << 63)
@@ -79,7 +79,7 @@ def window_kernel(window: int, k: int):
             for i, t in enumerate(binaries(batch.column(6))):
                 a = hashed(t.split(), ids)
                 h, _ = anchors_of(a, window, k)
-                at = np.flatnonzero(np.isin(h, anchors[i].values.to_numpy().view(np.uint64)))
+                at = np.flatnonzero(within(np.sort(anchors[i].values.to_numpy().view(np.uint64)), h))
                 places.append(at)
                 found.append(windows(a, window)[at])
                 sizes.append(len(at))
@@ -223,14 +223,16 @@ def digests(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 def without_duplicates(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """docs with the covered words cut from text; texts without any keep their blanks, the words that are left of others are joined by a space.
 
-    n_chars, where there is such a column, is counted anew for texts that were cut.
+    n_chars, where there is such a column, is counted anew for texts that were cut. Rows of
+    which no word is left go.
     """
+
     def make(words, factors):
         return (None,) if not factors else (b" ".join(kept_words(words, factors)).decode(),)
 
     names = docs.columns
     cut = factored(docs, make, T.StructType([T.StructField("_cut", T.StringType())]), tuple(names), window)
-    out = cut.withColumn("text", F.coalesce("_cut", "text"))
+    out = cut.where("_cut is null or _cut <> ''").withColumn("text", F.coalesce("_cut", "text"))
     if "n_chars" in names:
         out = out.withColumn("n_chars", F.when(F.col("_cut").isNull(), F.col("n_chars")).otherwise(F.length("_cut").cast(docs.schema["n_chars"].dataType)))
     return out.select(*names)
