@@ -19,7 +19,7 @@ cloudpickle.register_pickle_by_value(rankscope)
 ODD = np.uint64(0x9E3779B97F4A7C15)
 MIX = np.uint64(0xBF58476D1CE4E5B9)
 #: Entries a word cache may hold before it starts again; bounds a worker's memory.
-CACHE = 600_000
+CACHE = 400_000
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -80,6 +80,13 @@ def windows(a: np.ndarray, k: int) -> np.ndarray:
             size, factor = 2 * size, factor * factor
 
 
+def within(keys: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Whether each of x is one of the sorted keys."""
+    if not len(keys):
+        return np.zeros(len(x), bool)
+    return keys[np.minimum(np.searchsorted(keys, x), len(keys) - 1)] == x
+
+
 def binaries(column) -> list[bytes | None]:
     """An Arrow string column as UTF-8 bytes."""
     import pyarrow as pa

@@ -17,7 +17,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankscope.llm.common import WordIds, binaries, hashed, scramble, windows
+from rankscope.llm.common import WordIds, binaries, hashed, scramble, windows, within
 
 WORDS, SIMILAR = 5, 0.8
 #: Hamming radius of 64-bit fingerprints and blocks of bits. At similarity 0.8 the angle is about
@@ -88,20 +88,20 @@ class Index:
             return []
         s = shingles(a)
         hit = np.flatnonzero(self.bits[s >> np.uint64(44)])
-        hit = hit[np.isin(s[hit], self.known)] if len(hit) else hit
+        hit = hit[within(self.known, s[hit])]
         if not len(hit):
             return []
         best: dict[int, tuple[int, int, int, float]] = {}
         for length, group in self.items.items():
             n = max(1, length - WORDS + 1)  # shingles in a window
-            own = hit[np.isin(s[hit], self.lengths[length])]
+            own = hit[within(self.lengths[length], s[hit])]
             if not len(own):
                 continue
             if len(a) < length:  # the whole text is the only window
                 starts, n = np.zeros(1, np.int64), len(s)
             else:
                 if length < WORDS:
-                    starts = np.flatnonzero(np.isin(windows(a, length), self.lengths[length]))
+                    starts = np.flatnonzero(within(self.lengths[length], windows(a, length)))
                 else:
                     # the shared weight is at most the known shingles, and must be 0.8 of the joint one
                     known = np.zeros(len(s) + 1, np.int64)
@@ -121,6 +121,15 @@ class Index:
         return [best[k] for k in sorted(best)]
 
 
+def blocks_of(benchmark: DataFrame) -> list:
+    """Broadcasts of the benchmark's distinct items, at most about ITEMS each; none for an empty benchmark."""
+    sc = benchmark.sparkSession.sparkContext
+    wanted = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("text is not null and item_id is not null").distinct()
+    parts = -(-wanted.count() // ITEMS)
+    part = F.pmod(F.xxhash64("item_id", "text"), F.lit(max(parts, 1)))
+    return [sc.broadcast([(r.item_id, r.text) for r in wanted.where(part == i).collect()]) for i in range(parts)]
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """(doc_id, item_id, start, n_words, similarity): the best window of each item in each document, where the
     weighted similarity of five-word shingles is at least 0.8. Documents without such a window have no row.
@@ -129,13 +138,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     words match nothing; an item under five words is one shingle. Ties go to the first window;
     repeated rows give repeated rows. A text shorter than an item is compared as a whole.
     """
-    spark = docs.sparkSession
-    wanted = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("text is not null and item_id is not null").distinct()
-    n = wanted.count()
-    out = None
-    for part in range(max(1, -(-n // ITEMS))):
-        block = wanted if n <= ITEMS else wanted.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(-(-n // ITEMS))) == part)
-        held = spark.sparkContext.broadcast([(r.item_id, r.text) for r in block.collect()])  # at most about ITEMS items
+    form = "doc_id long, item_id long, start long, n_words long, similarity double"
+    out = docs.sparkSession.createDataFrame([], form)
+    for held in blocks_of(benchmark):
 
         def kernel(batches: Iterator, held=held):
             import pyarrow as pa
@@ -147,6 +152,22 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                 cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64()), strict=True)], ["doc_id", "item_id", "start", "n_words", "similarity"])
 
-        found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(kernel, "doc_id long, item_id long, start long, n_words long, similarity double")
-        out = found if out is None else out.unionByName(found)
+        out = out.unionByName(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(kernel, form))
+    return out
+
+
+def without_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The rows of docs in which no window is similar to an item, with the columns of docs; null texts stay."""
+    out, at = docs, docs.columns.index("text")
+    for held in blocks_of(benchmark):
+
+        def kernel(batches: Iterator, held=held):
+            import pyarrow as pa
+
+            ids = WordIds()
+            index = Index(held.value, ids)
+            for batch in batches:
+                yield batch.filter(pa.array([not t or not index.matches(words_of(t, ids)) for t in binaries(batch.column(at))], pa.bool_()))
+
+        out = out.mapInArrow(kernel, docs.schema)
     return out
