@@ -143,7 +143,8 @@ def factored(docs: DataFrame, make, schema: T.StructType, columns: tuple[str, ..
     """columns of docs and what make(words, factors) gives, a row for each row of docs; words is None for a null text."""
     rows = keyed(docs.select(*dict.fromkeys([*columns, "doc_id", "text"])))
     found = found_runs(docs, window, k)
-    both = rows.join(found, ["_k1", "_k2"], "left").select(*columns, F.col("text").alias("_text"), "_id", "copies", "least", "most", "hits")
+    found = found.select("_k1", "_k2", *[F.col(c).alias(f"_{c}") for c in ("copies", "least", "most", "hits")])
+    both = rows.join(found, ["_k1", "_k2"], "left").select(*columns, F.col("text").alias("_text"), "_id", "_copies", "_least", "_most", "_hits")
 
     def kernel(batches: Iterator):
         import pyarrow as pa
