@@ -80,13 +80,18 @@ op("op_grouping_sets", lambda t: t.orders.groupingSets([["o_orderstatus"], ["o_o
 op("op_agg_by", lambda t: t.customer.groupBy("c_mktsegment").agg(F.max_by("c_custkey", F.struct("c_acctbal", "c_custkey")).alias("best"), F.min_by("c_custkey", F.struct("c_acctbal", "c_custkey")).alias("worst"), F.bool_or(col("c_acctbal") < 0).alias("any_debt"), F.bool_and(col("c_acctbal") < 0).alias("all_debt")), "SELECT c_mktsegment, arg_max(c_custkey, (c_acctbal, c_custkey)) AS best, arg_min(c_custkey, (c_acctbal, c_custkey)) AS worst, bool_or(c_acctbal < 0) AS any_debt, bool_and(c_acctbal < 0) AS all_debt FROM customer GROUP BY c_mktsegment")
 op("op_agg_regression", lambda t: t.lineitem.agg(F.round(F.regr_slope("l_extendedprice", "l_quantity"), 4).alias("slope"), F.round(F.corr("l_extendedprice", "l_quantity"), 6).alias("r"), F.round(F.stddev("l_quantity"), 6).alias("sd")), "SELECT round(regr_slope(l_extendedprice, l_quantity), 4) AS slope, round(corr(l_extendedprice, l_quantity), 6) AS r, round(stddev_samp(l_quantity), 6) AS sd FROM lineitem")
 op("op_histogram", lambda t: t.customer.groupBy(F.width_bucket("c_acctbal", F.lit(-1000.0), F.lit(10000.0), F.lit(11)).cast("int").alias("b")).agg(F.count("*").alias("n")), "SELECT CAST(floor((c_acctbal + 1000) / 1000) + 1 AS INTEGER) AS b, count(*) AS n FROM customer GROUP BY 1")
-W_SEG = Window.partitionBy("c_mktsegment").orderBy("c_acctbal", "c_custkey")
+
+
+def by_segment():
+    return Window.partitionBy("c_mktsegment").orderBy("c_acctbal", "c_custkey")
+
+
 op(
     "op_window_rank",
-    lambda t: t.customer.select("c_custkey", F.rank().over(W_SEG).alias("rk"), F.ntile(4).over(W_SEG).alias("quarter"), F.round(F.percent_rank().over(W_SEG), 6).alias("pr"), F.round(F.cume_dist().over(W_SEG), 6).alias("cd")),
+    lambda t: t.customer.select("c_custkey", F.rank().over(by_segment()).alias("rk"), F.ntile(4).over(by_segment()).alias("quarter"), F.round(F.percent_rank().over(by_segment()), 6).alias("pr"), F.round(F.cume_dist().over(by_segment()), 6).alias("cd")),
     "SELECT c_custkey, CAST(rank() OVER w AS INTEGER) AS rk, CAST(ntile(4) OVER w AS INTEGER) AS quarter, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM customer WINDOW w AS (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey)",
 )
-op("op_window_lag", lambda t: t.customer.select("c_custkey", F.lag("c_custkey").over(W_SEG).alias("before"), F.lead("c_custkey").over(W_SEG).alias("after"), F.nth_value("c_custkey", 2).over(W_SEG.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("second")), "SELECT c_custkey, lag(c_custkey) OVER w AS before, lead(c_custkey) OVER w AS after, nth_value(c_custkey, 2) OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM customer WINDOW w AS (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey)")
+op("op_window_lag", lambda t: t.customer.select("c_custkey", F.lag("c_custkey").over(by_segment()).alias("before"), F.lead("c_custkey").over(by_segment()).alias("after"), F.nth_value("c_custkey", 2).over(by_segment().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("second")), "SELECT c_custkey, lag(c_custkey) OVER w AS before, lead(c_custkey) OVER w AS after, nth_value(c_custkey, 2) OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM customer WINDOW w AS (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey)")
 op(
     "op_window_frames",
     lambda t: t.orders.select("o_orderkey", F.round(F.sum("o_totalprice").over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rowsBetween(-2, 0)), 4).alias("three"), F.count("*").over(Window.partitionBy("o_orderstatus").orderBy("o_custkey").rangeBetween(-5, 5)).alias("near")),
