@@ -34,21 +34,46 @@ def levels(calls: DataFrame) -> DataFrame:
     """(conv_id, call_id, level): the longest way down the calls that a call needs, 0 for those that need none.
 
     Needs outside the conversation's calls count as met. Calls on a cycle, or behind one, get no row.
+    A need that another need has too is left out, as the way over that one is longer. Calls with
+    one need form chains, which double the length they look down each round; only calls with
+    several take a round for each of their own kind below them.
     """
-    ids = calls.select("conv_id", "call_id")
-    needs = staged(
-        calls.select("conv_id", "call_id", F.explode("after").alias("need")).distinct().join(ids.withColumnRenamed("call_id", "need"), ["conv_id", "need"], "left_semi").select("conv_id", "call_id", "need"), "needs"
-    )
-    done = staged(ids.join(needs, ["conv_id", "call_id"], "left_anti").select("conv_id", "call_id", F.lit(0).alias("level")), "levels")
-    every = done
-    while True:
-        # a call is ready when each of its needs has a level
-        seen = needs.join(every.withColumnRenamed("call_id", "need"), ["conv_id", "need"], "left").groupBy("conv_id", "call_id").agg(F.count("*").alias("n"), F.count("level").alias("met"), F.max("level").alias("top"))
-        ready = staged(seen.where("n = met").select("conv_id", "call_id", (F.col("top") + 1).alias("level")), "levels")
-        if ready.isEmpty():
-            return every
-        every = every.unionByName(ready)
-        needs = staged(needs.join(ready, ["conv_id", "call_id"], "left_anti").select("conv_id", "call_id", "need"), "needs")
+    key = ["conv_id", "call_id"]
+    ids = calls.select(*key)
+    all_needs = staged(calls.select(*key, F.explode("after").alias("need")).distinct().join(ids.withColumnRenamed("call_id", "need"), ["conv_id", "need"], "left_semi").select(*key, "need"), "needs")
+    over = all_needs.join(all_needs.select("conv_id", F.col("call_id").alias("need"), F.col("need").alias("far")).where("need <> far"), ["conv_id", "need"]).select(*key, F.col("far").alias("need")).where("call_id <> need")
+    # calls that need each other keep their needs: they are on a cycle either way
+    mutual = all_needs.join(all_needs.select("conv_id", F.col("call_id").alias("need"), F.col("need").alias("call_id")), [*key, "need"], "left_semi")
+    needs = staged(all_needs.join(over.join(mutual.select(*key).distinct(), key, "left_anti").distinct(), [*key, "need"], "left_anti"), "needs")
+    kinds = staged(needs.groupBy(*key).agg(F.count("*").alias("n"), F.min("need").alias("to")), "kinds")
+    ends = staged(ids.join(kinds, key, "left_anti").select(*key, F.lit(0).alias("level")), "levels")
+    moving = staged(kinds.where("n = 1").select(*key, "to", F.lit(1).alias("far")), "chains")
+    rounds, still = 2 + max(1, moving.count()).bit_length(), True
+    settled = None
+    while rounds and still:
+        step = moving.select("conv_id", F.col("call_id").alias("to"), F.col("to").alias("next"), F.col("far").alias("more"))
+        both = staged(moving.join(step, ["conv_id", "to"], "left"), "chains")
+        stopped = both.where("next is null").select(*key, "to", "far")
+        if settled is not None:  # what stops at a settled call goes on to its end
+            jump = settled.select("conv_id", F.col("call_id").alias("to"), F.col("to").alias("end"), F.col("far").alias("rest"))
+            stopped = stopped.join(jump, ["conv_id", "to"], "left").select(*key, F.coalesce("end", "to").alias("to"), (F.col("far") + F.coalesce("rest", F.lit(0))).alias("far")).unionByName(settled)
+        settled = staged(stopped, "settled")
+        moving = both.where("next is not null").select(*key, F.col("next").alias("to"), (F.col("far") + F.col("more")).alias("far"))
+        still, rounds = not moving.isEmpty(), rounds - 1
+    every = ends
+    many = kinds.where("n > 1").select(*key)
+    if not many.isEmpty():
+        own = needs.join(many, key, "left_semi").join(settled.select("conv_id", F.col("call_id").alias("need"), F.col("to").alias("end"), F.col("far").alias("rest")), ["conv_id", "need"], "left")
+        own = staged(own.select(*key, F.coalesce("end", "need").alias("end"), F.coalesce("rest", F.lit(0)).alias("rest")), "several")
+        while True:
+            seen = own.join(every.withColumnRenamed("call_id", "end"), ["conv_id", "end"], "left").groupBy(*key).agg(F.count("*").alias("n"), F.count("level").alias("met"), F.max(F.col("level") + F.col("rest")).alias("top"))
+            ready = staged(seen.where("n = met").select(*key, (F.col("top") + 1).alias("level")), "levels")
+            if ready.isEmpty():
+                break
+            every = staged(every.unionByName(ready), "levels")
+            own = staged(own.join(ready.select(*key), key, "left_anti"), "several")
+    chained = settled.join(every.withColumnRenamed("call_id", "to"), ["conv_id", "to"]).select(*key, (F.col("level") + F.col("far")).alias("level"))
+    return staged(every.unionByName(chained), "levels")
 
 
 def link(calls: DataFrame, results: DataFrame, schemas: Schemas) -> DataFrame:
