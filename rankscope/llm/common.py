@@ -19,7 +19,7 @@ cloudpickle.register_pickle_by_value(rankscope)
 ODD = np.uint64(0x9E3779B97F4A7C15)
 MIX = np.uint64(0xBF58476D1CE4E5B9)
 #: Entries a word cache may hold before it starts again; bounds a worker's memory.
-CACHE = 400_000
+CACHE = 250_000
 
 
 def shared_dir(spark: SparkSession) -> str:

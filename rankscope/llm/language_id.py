@@ -14,6 +14,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -184,6 +185,18 @@ def fit(docs: DataFrame, sample_chars: int = SAMPLE_CHARS) -> Model:
     return model
 
 
+def slices(column, size: int = 1_000_000) -> Iterator:
+    """A text column cut into parts of about size bytes, so that only the words of one part are held at a time."""
+    start, held = 0, 0
+    for i, n in enumerate(pc.fill_null(pc.binary_length(column), 0).to_pylist()):
+        if held and held + n > size:
+            yield column.slice(start, i - start)
+            start, held = i, 0
+        held += n
+    if start < len(column):
+        yield column.slice(start)
+
+
 def scorer(held, batch_columns: tuple[str, ...], names: tuple[str, ...]):
     """mapInArrow kernel: batch_columns pass, then the prediction, score, cross-entropy and rejection under names."""
 
@@ -193,8 +206,8 @@ def scorer(held, batch_columns: tuple[str, ...], names: tuple[str, ...]):
         model = held.value
         index: dict[str, int] = {}
         table = np.zeros((0, len(model.languages) + 1))
-        for batch in batches:
-            texts = batch.column(batch.schema.get_field_index("text")).to_pylist()
+        def judged(texts: list[str | None]) -> Iterator[tuple[str, float, float | None, bool]]:
+            nonlocal index, table
             words = [t.split() if t else [] for t in texts]
             if len(index) > CACHE:
                 index, table = {}, table[:0]
@@ -206,27 +219,25 @@ def scorer(held, batch_columns: tuple[str, ...], names: tuple[str, ...]):
                         runs.append(r)
                         owner.append(i)
                 added = np.zeros((len(new), table.shape[1]))
-                for at in range(0, len(runs), 50_000):
-                    logs, n = model.score(runs[at : at + 50_000])
-                    np.add.at(added, owner[at : at + 50_000], np.column_stack([logs, n]))
+                for at in range(0, len(runs), 20_000):
+                    logs, n = model.score(runs[at : at + 20_000])
+                    np.add.at(added, owner[at : at + 20_000], np.column_stack([logs, n]))
                 index.update((w, i + len(table)) for i, w in enumerate(new))
                 table = np.concatenate([table, added])
-            best, score, cross, out = [], [], [], []
             for ws in words:
                 total = table[np.fromiter(map(index.__getitem__, ws), np.int64, len(ws))].sum(0) if ws else np.zeros(table.shape[1])
                 if not total[-1] or not model.languages:
-                    best.append("und")
-                    score.append(0.0)
-                    cross.append(None)
-                    out.append(True)
+                    yield "und", 0.0, None, True
                     continue
                 e = -total[:-1] / total[-1]
                 j = int(e.argmin())
-                p = np.exp(-4 * (e - e[j]))
-                best.append(model.languages[j])
-                score.append(float(1 / p.sum()))
-                cross.append(float(e[j]))
-                out.append(bool(e[j] > model.limit))
+                yield model.languages[j], float(1 / np.exp(-4 * (e - e[j])).sum()), float(e[j]), bool(e[j] > model.limit)
+
+        for batch in batches:
+            column, rows = batch.column(batch.schema.get_field_index("text")), []
+            for some in slices(column):
+                rows += judged(some.to_pylist())
+            best, score, cross, out = map(list, zip(*rows, strict=True)) if rows else ([], [], [], [])
             yield pa.RecordBatch.from_arrays(
                 [batch.column(batch.schema.get_field_index(c)) for c in batch_columns] + [pa.array(best, pa.string()), pa.array(score, pa.float64()), pa.array(cross, pa.float64()), pa.array(out, pa.bool_())],
                 [*batch_columns, *names],

@@ -18,7 +18,6 @@ from __future__ import annotations
 import hashlib
 import math
 import re
-import sys
 from array import array
 from collections.abc import Iterator
 
@@ -163,9 +162,8 @@ class Encoder:
 
     def __init__(self, machine: Machine, width: str = "i"):
         self.machine, self.width = machine, width
-        # A worker that is used again finds what earlier tasks of the same model have kept.
-        held = sys.__dict__.setdefault("_rankscope_paths", {})
-        self.kept, self.paths = held.setdefault((machine.name, width), ({"stories": {}}, Paths()))
+        self.kept: dict = {"stories": {}}
+        self.paths = Paths()
         self.paths.of = self
 
     def encode(self, text: str) -> bytes:
@@ -185,7 +183,7 @@ class Paths(dict):
         e = self.of
         if len(self) >= CACHE:
             self.clear()
-        if len(e.kept) >= 2 * CACHE:
+        if len(e.kept) >= CACHE:
             e.kept.clear()
             e.kept["stories"] = {}
         out = array(e.width, e.machine.path(SPACE + word, e.kept)).tobytes()
