@@ -5,9 +5,15 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
 
+import rankscope
+
+# Functions travel with the task, so executors need no copy of this package.
+cloudpickle.register_pickle_by_value(rankscope)
+
 
 def black_box(fn) -> Column:
     """A ranker that only Python can say, given whole columns at a time."""
