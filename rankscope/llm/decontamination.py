@@ -1,7 +1,8 @@
 """Benchmark decontamination by SimHash of item-sized windows.
 
 Every run of as many words as an item has is a window. Windows without any shingle of an item
-cannot reach the similarity, so only those around an item's shingles are fingerprinted. The
+cannot reach the similarity, so only those around an item's shingles are fingerprinted. An item
+under five words is one shingle of that many words and is looked up among runs of its own length. The
 fingerprints of items are filed by blocks of bits with all small changes of a block, so that
 every pair within the Hamming radius meets in some block; the weighted similarity of the
 shingles of window and item, computed in full, then decides.
@@ -64,6 +65,7 @@ class Index:
         every = [s for group in self.items.values() for _, s, _ in group]
         self.known = np.unique(np.concatenate(every)) if every else np.zeros(0, np.uint64)
         self.lengths = {k: np.unique(np.concatenate([s for _, s, _ in g])) for k, g in self.items.items()}
+        self.short = [k for k in self.items if k < WORDS]
         self.bits = np.zeros(1 << 20, bool)  # a quick no for most shingles
         self.bits[self.known >> np.uint64(44)] = True
         width = 64 // BLOCKS
@@ -89,19 +91,20 @@ class Index:
         s = shingles(a)
         hit = np.flatnonzero(self.bits[s >> np.uint64(44)])
         hit = hit[within(self.known, s[hit])]
-        if not len(hit):
-            return []
         best: dict[int, tuple[int, int, int, float]] = {}
-        for length, group in self.items.items():
-            n = max(1, length - WORDS + 1)  # shingles in a window
-            own = hit[within(self.lengths[length], s[hit])]
-            if not len(own):
-                continue
-            if len(a) < length:  # the whole text is the only window
-                starts, n = np.zeros(1, np.int64), len(s)
+        for length in self.items if len(hit) else self.short:
+            group = self.items[length]
+            if length < WORDS:  # one shingle of its own words, found only where it stands unchanged
+                n, source = 1, windows(a, length)
+                starts = np.flatnonzero(within(self.lengths[length], source))
+                starts = np.sort(starts[np.unique(source[starts], return_index=True)[1]])
             else:
-                if length < WORDS:
-                    starts = np.flatnonzero(within(self.lengths[length], windows(a, length)))
+                n, source = length - WORDS + 1, s  # shingles in a window
+                own = hit[within(self.lengths[length], s[hit])]
+                if not len(own):
+                    continue
+                if len(a) < length:  # the whole text is the only window
+                    starts, n = np.zeros(1, np.int64), len(s)
                 else:
                     # the shared weight is at most the known shingles, and must be 0.8 of the joint one
                     known = np.zeros(len(s) + 1, np.int64)
@@ -110,7 +113,6 @@ class Index:
                     starts = np.unique((own[:, None] - np.arange(n)).ravel())
                     starts = starts[(starts >= 0) & (starts <= len(a) - length)]
                     starts = starts[run[starts + n] - run[starts] >= SIMILAR * n - 1e-9]
-            source = s if length >= WORDS or len(a) < length else windows(a, length)
             for lo in range(0, len(starts), 4096):
                 rows = source[starts[lo : lo + 4096, None] + np.arange(n)]
                 for start, row, f in zip(starts[lo : lo + 4096].tolist(), rows, fingerprints(rows).tolist(), strict=True):

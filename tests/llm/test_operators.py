@@ -285,6 +285,24 @@ def test_decontamination_against_brute_force(spark):
     assert decontamination.contaminated(docs_of(spark, []), bench).count() == 0
 
 
+def test_decontamination_of_items_under_five_words(spark):
+    r = random.Random(8)
+    items = [(n, " ".join(f"item{n}x{i}" for i in range(n))) for n in (1, 2, 3, 4)] + [(9, " ".join(words(r, 20))), (10, "item2x0 item2x1")]
+    docs = []
+    for i, text in items:
+        body = words(r, 60)
+        docs += [(10 * i, " ".join([*body[:30], text.upper() + ",", *body[30:], text])), (10 * i + 1, text), (10 * i + 2, f"go {text}"), (10 * i + 3, " ".join([*body[:10], items[4][1], text]))]
+    docs += [(200, "item4x0 item4x1 item4x2"), (201, " ".join(["item4x0 item4x1 item4x2 changed", *words(r, 30)])), (202, "item3x1"), (203, " ".join(words(r, 40)))]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = decontamination.contaminated(docs_of(spark, docs), bench).collect()
+    want = brute_decontamination(docs, items)
+    assert {(x.doc_id, x.item_id): round(x.similarity, 9) for x in got} == want
+    assert {(10 * n, n) for n in (1, 2, 3, 4)} <= set(want) and not {d for d, _ in want} & {200, 201, 202, 203}
+    assert {(x.item_id, x.start, x.n_words) for x in got if x.doc_id in (10, 20, 30, 40)} == {(1, 30, 1), (2, 30, 2), (10, 30, 2), (3, 30, 3), (4, 30, 4)}
+    left = decontamination.without_contaminated(docs_of(spark, docs), bench)
+    assert {x.doc_id for x in left.collect()} == {200, 201, 202, 203}
+
+
 def test_hamming_search_finds_all_within_radius():
     r = random.Random(1)
     ids = WordIds()
