@@ -403,7 +403,11 @@ UNITS = f"WITH {sql.RESTAURANTS}, {sql.dense(0.03, 3, RESTAURANT_KINDS, 'rests')
 UNIT_COLUMNS = "SELECT CAST(dim AS INTEGER) AS dim, key, support FROM units"
 
 
-def units_of(spark, sf_dir, theta: float = 0.03, max_dim: int = 3, attrs=None, df=None):
+#: The SQL twins say units of up to three dimensions, so their queries do; those named _whole, and all without a twin, have no limit.
+TWIN_DIM = 3
+
+
+def units_of(spark, sf_dir, theta: float = 0.03, max_dim: int | None = None, attrs=None, df=None):
     def make():
         rows = staged(catalog.restaurants(spark, sf_dir), "rests") if df is None else df
         members = staged(density.unit_members(rows, density.equi_width(rows, list(attrs or RESTAURANT_KINDS))), "members")
@@ -413,55 +417,63 @@ def units_of(spark, sf_dir, theta: float = 0.03, max_dim: int = 3, attrs=None, d
 
 
 unit_rows = lambda u: u.select("dim", F.array_join("units", "&").alias("key"), "support")
-query("dense_units_1d", f"{UNITS} {UNIT_COLUMNS} WHERE dim = 1")(lambda s, d: unit_rows(units_of(s, d)[1].where("dim = 1")))
-query("dense_units_all", f"{UNITS} {UNIT_COLUMNS}")(lambda s, d: unit_rows(units_of(s, d)[1]))
+query("dense_units_1d", f"{UNITS} {UNIT_COLUMNS} WHERE dim = 1")(lambda s, d: unit_rows(units_of(s, d, max_dim=TWIN_DIM)[1].where("dim = 1")))
+query("dense_units_all", f"{UNITS} {UNIT_COLUMNS}")(lambda s, d: unit_rows(units_of(s, d, max_dim=TWIN_DIM)[1]))
+query("dense_units_whole")(lambda s, d: unit_rows(units_of(s, d)[1]))
 query("dense_maximal", f"{UNITS}, k AS (SELECT dim, key, support, string_split(key, '&') AS us FROM units) SELECT CAST(dim AS INTEGER) AS dim, count(*) AS n FROM k a WHERE NOT EXISTS (SELECT 1 FROM k b WHERE b.dim = a.dim + 1 AND list_has_all(b.us, a.us)) GROUP BY dim")(
-    lambda s, d: density.maximal_units(units_of(s, d)[1]).groupBy("dim").agg(F.count("*").alias("n"))
+    lambda s, d: density.maximal_units(units_of(s, d, max_dim=TWIN_DIM)[1]).groupBy("dim").agg(F.count("*").alias("n"))
 )
+query("dense_maximal_whole")(lambda s, d: density.maximal_units(units_of(s, d)[1]).groupBy("dim").agg(F.count("*").alias("n")))
 
 
 def two_regions(spark, sf_dir) -> DataFrame:
-    return held(spark, sf_dir, "regions", lambda: staged(density.dense_regions(units_of(spark, sf_dir)[1].where("dim <= 2")), "regions"))
+    return held(spark, sf_dir, "regions", lambda: staged(density.dense_regions(units_of(spark, sf_dir, max_dim=TWIN_DIM)[1].where("dim <= 2")), "regions"))
+
+
+def all_regions(spark, sf_dir) -> DataFrame:
+    return held(spark, sf_dir, "all regions", lambda: staged(density.dense_regions(units_of(spark, sf_dir)[1]), "regions"))
 
 
 TOUCH = """k AS (SELECT dim, key, list_transform(string_split(key, '&'), lambda x: split_part(x, '#', 1)) AS ns, list_transform(string_split(key, '&'), lambda x: CAST(split_part(x, '#', 2) AS INTEGER)) AS ps FROM units WHERE dim <= 2),
 t AS (SELECT a.key AS x, b.key AS y FROM k a JOIN k b ON a.ns = b.ns AND list_sum(list_transform(list_zip(a.ps, b.ps), lambda z: abs(z[1] - z[2]))) = 1),
 rc AS (SELECT key AS x, key AS y FROM k UNION SELECT rc.x, t.y FROM rc JOIN t ON t.x = rc.y)"""
 query("dense_regions", f"{UNITS.replace('WITH', 'WITH RECURSIVE', 1)}, {TOUCH} SELECT x AS key, min(y) AS region FROM rc GROUP BY x")(lambda s, d: two_regions(s, d).select("key", "region"))
-query("dense_boxes")(lambda s, d: density.cover_boxes(two_regions(s, d)))
+query("dense_regions_whole")(lambda s, d: all_regions(s, d).select("key", "region"))
+query("dense_boxes")(lambda s, d: density.cover_boxes(all_regions(s, d)))
 query("dense_pruned_subspaces")(lambda s, d: density.prune_subspaces(units_of(s, d)[1]))
 FIVE = ["price", "rtg_a0", "rtg_a1", "rtg_o0", "rtg_o2"]
 SCORE_DIM = f" UNION ALL SELECT item_id, 'score', {sql.components('rests', TASTE)} FROM rests"
 
 
-def scored_units(theta: float, extra: str):
+def scored_units(theta: float, extra: str, max_dim: int | None = None):
     def run(spark, sf_dir):
         df = held(spark, sf_dir, "tasted", lambda: staged(density.with_rank_bins(tasted(spark, sf_dir)), "tasted"))
-        return unit_rows(units_of(spark, sf_dir, theta, 3, tuple([*FIVE, extra]), df)[1])
+        return unit_rows(units_of(spark, sf_dir, theta, max_dim, tuple([*FIVE, extra]), df)[1])
 
     return run
 
 
 for name, theta in (("dense_score_dim", 0.03), ("dense_score_dim_001", 0.01)):
-    query(name, f"WITH {sql.RESTAURANTS}, {sql.dense(theta, 3, dict.fromkeys(FIVE, ''), 'rests', SCORE_DIM)} {UNIT_COLUMNS}")(scored_units(theta, "score"))
+    query(name, f"WITH {sql.RESTAURANTS}, {sql.dense(theta, 3, dict.fromkeys(FIVE, ''), 'rests', SCORE_DIM)} {UNIT_COLUMNS}")(scored_units(theta, "score", TWIN_DIM))
+    query(f"{name}_whole")(scored_units(theta, "score"))
 query("dense_rank_dim")(scored_units(0.03, "rank_bin"))
 
 
 @query("dense_theta_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH {sql.RESTAURANTS}, {sql.dense(t, 2, RESTAURANT_KINDS, 'rests')} SELECT {t}::DOUBLE AS theta, count(*) AS units FROM units)" for t in (0.01, 0.02, 0.03, 0.05, 0.1)))
 def dense_theta_sweep(spark, sf_dir):
-    members = units_of(spark, sf_dir)[0]
+    members = units_of(spark, sf_dir, max_dim=TWIN_DIM)[0]
     rows = [(t, density.dense_units(members, t, 2).count()) for t in (0.01, 0.02, 0.03, 0.05, 0.1)]
     return spark.createDataFrame(rows, "theta double, units long")
 
 
 def compared_items(spark, sf_dir):
-    """Items of our clusters of two dimensions and more, and of the density regions of two, with scores."""
+    """Items of our clusters of two dimensions and more, and of the density regions of as many, with scores."""
 
     def make():
         df = staged(tasted(spark, sf_dir), "tasted")
         run, c = restaurant_clusters(spark, sf_dir)
         ours = c.where("dim > 1").select("cluster_id", F.explode("items").alias("item_id"))
-        theirs = density.region_members(units_of(spark, sf_dir)[0], two_regions(spark, sf_dir).where("dim = 2")).select(F.col("region").alias("cluster_id"), "item_id")
+        theirs = density.region_members(units_of(spark, sf_dir)[0], all_regions(spark, sf_dir).where("dim > 1")).select(F.col("region").alias("cluster_id"), "item_id")
         return df, staged(ours, "ours"), staged(theirs, "theirs")
 
     return held(spark, sf_dir, "compared", make)

@@ -1,5 +1,6 @@
 """Worked numbers, invariants and brute force for the method itself."""
 
+import collections
 import itertools
 import random
 
@@ -11,6 +12,7 @@ from rankscope import pipeline
 from rankscope.functions import quality, scoring
 from rankscope.operators import buckets, density, intervals, measures, selection, study, subspaces, top, treatments
 from rankscope.pipeline import Preset
+from rankscope.plans import registry
 from rankscope.plans.explain import has, plan_text
 from rankscope.sources import catalog, targets
 
@@ -286,3 +288,23 @@ def test_plans(spark):
     lists = buckets.bucket_top_lists(p, buckets.attr_domains(p, {"prio": "ordered"}), 20)
     assert has(lists, "WindowGroupLimit")
     assert "rangepartitioning" not in plan_text(lists)
+
+
+def test_density_queries_have_no_limit_of_dimensions(spark, monkeypatch):
+    """Rows that agree in five attributes make one unit of five dimensions, which alone is maximal."""
+    names = ["price", "rtg_a0", "rtg_a1", "rtg_o0", "rtg_o2"]
+    form = "item_id long, " + ", ".join(f"{n} int" for n in names)
+    rows = [(i, *[1 if i < 10 else 2 + (i * (k + 3) // 7) % 4 for k in range(5)]) for i in range(40)]
+    monkeypatch.setattr(registry, "RESTAURANT_KINDS", dict.fromkeys(names, "ordered"))
+    monkeypatch.setattr(registry.catalog, "restaurants", lambda s, d: s.createDataFrame(rows, form))
+    monkeypatch.setattr(registry, "_held", {})
+    cell = [tuple((n, min(4, (r[k + 1] - 1) * 5 // 4)) for k, n in enumerate(names)) for r in rows]
+    count = collections.Counter(c for r in cell for k in range(1, 6) for c in itertools.combinations(r, k))
+    want = {"&".join(f"{n}#{b}" for n, b in u): c for u, c in count.items() if c >= 2}
+    assert {r.key: r.support for r in registry.QUERIES["dense_units_whole"](spark, "five").collect()} == want
+    sets = [set(k.split("&")) for k in want]
+    top = collections.Counter(len(a) for a in sets if not any(a < b for b in sets))
+    assert {r.dim: r.n for r in registry.QUERIES["dense_maximal_whole"](spark, "five").collect()} == dict(top) and top[5]
+    assert registry.QUERIES["dense_pruned_subspaces"](spark, "five").agg(F.max("dim")).first()[0] == 5
+    assert any(r.subspace.count("&") == 4 for r in registry.QUERIES["dense_boxes"](spark, "five").collect())
+    assert any(r.key.count("&") == 4 for r in registry.QUERIES["dense_regions_whole"](spark, "five").collect())
