@@ -38,7 +38,7 @@ def stage_counts(run: Run) -> DataFrame:
     return out if run.subs is None else out.unionByName(run.subs.groupBy(F.col("dim").alias("level")).agg(F.count("*").alias("n")).select(F.lit("subspaces").alias("stage"), "level", "n"))
 
 
-def threshold_sweep(df: DataFrame, kinds: dict[str, str], which: str, values: tuple[float, ...] = (0.51, 0.6, 0.7, 0.8, 0.9, 1.0), base: Preset | None = None, max_dim: int | None = 3) -> DataFrame:
+def threshold_sweep(df: DataFrame, kinds: dict[str, str], which: str, values: tuple[float, ...] = (0.51, 0.6, 0.7, 0.8, 0.9, 1.0), base: Preset | None = None, max_dim: int | None = None) -> DataFrame:
     """(theta, intervals, subspaces): counts as one threshold moves. Lists are built once."""
     from rankscope.operators import intervals, subspaces
 

@@ -290,8 +290,14 @@ query("subspaces_ndcg", f"{SCORED}, g AS ({GAINS}), q AS (SELECT key, avg(a / b)
     lambda s, d: subspaces.grow_scored(members_of(s, d), grid_of(s, d).tops, 100, 0.95, "ndcg_mean", max_dim=2).where("dim = 2").select(F.array_join("ids", "&").alias("key"), F.round("quality", 6).alias("quality"))
 )
 query("theta_q_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {G}, {sql.subspaces(t, max_dim=3)} SELECT {t}::DOUBLE AS theta, count(*) AS subspaces FROM keyed WHERE dim > 1)" for t in (0.51, 0.6, 0.7, 0.8, 0.9, 1.0)))(
-    lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_q").select("theta", "subspaces")
+    lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_q", max_dim=3).select("theta", "subspaces")
 )
+# The SQL twins above stop at two or three dimensions; these grow until no subspace is left.
+query("theta_q_sweep_whole")(lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_q").select("theta", "subspaces"))
+for name, theta, measure in (("subspaces_score_whole", 0.9, "score_mass"), ("subspaces_ndcg_whole", 0.95, "ndcg_mean")):
+    query(name)(
+        lambda s, d, theta=theta, measure=measure: subspaces.grow_scored(members_of(s, d), grid_of(s, d).tops, 100, theta, measure).where("dim > 1").select(F.array_join("ids", "&").alias("key"), F.round("quality", 6).alias("quality"))
+    )
 FIRST = lambda c: dict(list(PROFILE_KINDS.items())[:c])
 query("dimension_sweep_counts", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {sql.profile_grid(kinds=FIRST(c))}, {sql.subspaces(0.51)} SELECT {c} AS dims, (SELECT count(*) FROM present) AS intervals, count(*) AS subspaces FROM keyed WHERE dim > 1)" for c in (3, 8, 14, 17)))(
     lambda s, d: measures.dimension_sweep(by_ext(s, d), PROFILE_KINDS, PERF, (3, 8, 14, 17)).drop("ms")
@@ -496,6 +502,7 @@ for name, taste in (("compare_taste3", TASTE3), ("compare_taste7", TASTE7)):
     query(name, f"WITH RECURSIVE {sql.restaurant_grid(sql.components('rests', taste))}, {sql.subspaces(0.51, max_dim=2)} SELECT CAST(dim AS INTEGER) AS dim, count(*) AS n FROM keyed GROUP BY dim")(
         lambda s, d, taste=taste: pipeline.grow(pipeline.grid(staged(tasted(s, d, taste), "tasted"), RESTAURANT_KINDS, COMPARE), max_dim=2).subs.groupBy("dim").agg(F.count("*").alias("n"))
     )
+    query(f"{name}_whole")(lambda s, d, taste=taste: pipeline.grow(pipeline.grid(staged(tasted(s, d, taste), "tasted"), RESTAURANT_KINDS, COMPARE)).subs.groupBy("dim").agg(F.count("*").alias("n")))
 query("kmeans_items")(lambda s, d: density.kmeans_items(by_ext(s, d), ["totalprice", "acctbal", "qty", "ext"]).groupBy("grp").agg(F.count("*").alias("n"), F.round(F.max("score") - F.min("score"), 2).alias("spread")))
 
 

@@ -308,3 +308,20 @@ def test_density_queries_have_no_limit_of_dimensions(spark, monkeypatch):
     assert registry.QUERIES["dense_pruned_subspaces"](spark, "five").agg(F.max("dim")).first()[0] == 5
     assert any(r.subspace.count("&") == 4 for r in registry.QUERIES["dense_boxes"](spark, "five").collect())
     assert any(r.key.count("&") == 4 for r in registry.QUERIES["dense_regions_whole"](spark, "five").collect())
+
+
+def test_growth_queries_have_no_limit_of_dimensions(spark, monkeypatch):
+    """Four attributes that always agree make subspaces of four dimensions under every measure."""
+    kinds = dict.fromkeys("abcd", "ordered")
+    df = spark.createDataFrame([(i, float(1 + i), *[i % 2] * 4) for i in range(240)], "item_id long, score double, a int, b int, c int, d int")
+    monkeypatch.setattr(registry, "PROFILE_KINDS", kinds)
+    monkeypatch.setattr(registry, "RESTAURANT_KINDS", kinds)
+    monkeypatch.setattr(registry, "by_ext", lambda s, d: df)
+    monkeypatch.setattr(registry, "tasted", lambda s, d, taste: df)
+    monkeypatch.setattr(registry, "_held", {})
+    run = pipeline.grow(pipeline.grid(df, kinds, registry.PERF))
+    assert run.subs.where("dim = 4").count() > 0
+    sweep = measures.threshold_sweep(df, kinds, "theta_q", (0.51,)).first()
+    assert sweep.subspaces == run.subs.where("dim > 1").count()
+    assert {r.dim for r in registry.QUERIES["compare_taste3_whole"](spark, "four").collect()} == {1, 2, 3, 4}
+    assert any(r.key.count("&") == 3 for r in registry.QUERIES["subspaces_score_whole"](spark, "four").collect())
