@@ -515,12 +515,13 @@ def combination_example(spark, sf_dir):
 
 @query("stage_times")
 def stage_times(spark, sf_dir):
-    """Milliseconds of the stages over the first targets with enough matches; bench.py runs all of them."""
+    """Milliseconds of the stages over all targets with matches; bench.py times the first BENCH_TARGETS with enough."""
     p = staged(profile(spark, sf_dir), "profile")
-    return measures.summary(measures.stage_times(spark, timed_targets(p, 3)))
+    return measures.summary(measures.stage_times(spark, timed_targets(p)))
 
 
-def timed_targets(p: DataFrame, n: int, least: int = 50) -> list[tuple[int, int, pipeline.Run]]:
+def timed_targets(p: DataFrame, n: int | None = None, least: int = 1) -> list[tuple[int, int, pipeline.Run]]:
+    """(target, matches, run) of the first n targets with at least so many matches, all of them without n; growth has no limit of dimensions."""
     stats, out = targets.attribute_values(p), []
     for t in targets.targets():
         if len(out) == n:
@@ -528,5 +529,5 @@ def timed_targets(p: DataFrame, n: int, least: int = 50) -> list[tuple[int, int,
         df = staged(scoring.attribute_rank(targets.apply_target(p, t, stats), t.desirable), "target")
         m = df.count()
         if m >= least:
-            out.append((t.target_id, m, pipeline.grow(pipeline.grid(df, PROFILE_KINDS, PERF), max_dim=4)))
+            out.append((t.target_id, m, pipeline.grow(pipeline.grid(df, PROFILE_KINDS, PERF))))
     return out

@@ -325,3 +325,20 @@ def test_growth_queries_have_no_limit_of_dimensions(spark, monkeypatch):
     assert sweep.subspaces == run.subs.where("dim > 1").count()
     assert {r.dim for r in registry.QUERIES["compare_taste3_whole"](spark, "four").collect()} == {1, 2, 3, 4}
     assert any(r.key.count("&") == 3 for r in registry.QUERIES["subspaces_score_whole"](spark, "four").collect())
+
+
+def test_stage_times_take_every_target_with_matches(spark, monkeypatch):
+    df = spark.createDataFrame([(i, float(i)) for i in range(60)], "item_id long, score double")
+    grown = []
+    monkeypatch.setattr(registry, "profile", lambda s, d: df)
+    monkeypatch.setattr(registry.targets, "attribute_values", lambda p: {})
+    monkeypatch.setattr(registry.targets, "targets", lambda: [targets.Target(t, [], [], 0) for t in range(5)])
+    monkeypatch.setattr(registry.targets, "apply_target", lambda p, t, stats: p.limit([60, 0, 1, 49, 60][t.target_id]))
+    monkeypatch.setattr(registry.scoring, "attribute_rank", lambda p, wanted: p)
+    monkeypatch.setattr(registry.pipeline, "grid", lambda df, kinds, preset: pipeline.Run(preset, [], ms={"stage1": 1.0}))
+    monkeypatch.setattr(registry.pipeline, "grow", lambda run, **options: grown.append(options) or run)
+    seen = []
+    monkeypatch.setattr(registry.measures, "stage_times", lambda s, runs: seen.extend(runs))
+    monkeypatch.setattr(registry.measures, "summary", lambda times: times)
+    registry.QUERIES["stage_times"](spark, "targets")
+    assert [(t, m) for t, m, _ in seen] == [(0, 60), (2, 1), (3, 49), (4, 60)] and grown == [{}] * 4
