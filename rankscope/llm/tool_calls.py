@@ -40,11 +40,14 @@ def levels(calls: DataFrame) -> DataFrame:
     """
     key = ["conv_id", "call_id"]
     ids = calls.select(*key)
-    all_needs = staged(calls.select(*key, F.explode("after").alias("need")).distinct().join(ids.withColumnRenamed("call_id", "need"), ["conv_id", "need"], "left_semi").select(*key, "need"), "needs")
-    over = all_needs.join(all_needs.select("conv_id", F.col("call_id").alias("need"), F.col("need").alias("far")).where("need <> far"), ["conv_id", "need"]).select(*key, F.col("far").alias("need")).where("call_id <> need")
+    known = calls.select("conv_id", F.col("call_id").alias("need"), F.coalesce(F.col("turn").cast("long"), F.lit(-1)).alias("at"))
+    all_needs = staged(calls.select(*key, F.explode("after").alias("need")).distinct().join(known, ["conv_id", "need"]).select(*key, "need", "at"), "needs")
+    # only a later call stands for an earlier one, so that of needs on a cycle the last one stays
+    far = all_needs.select("conv_id", F.col("call_id").alias("need"), F.col("need").alias("far"), F.col("at").alias("far_at"))
+    over = all_needs.join(far, ["conv_id", "need"]).where("at > far_at or (at = far_at and need > far)").select(*key, F.col("far").alias("need")).where("call_id <> need")
     # calls that need each other keep their needs: they are on a cycle either way
     mutual = all_needs.join(all_needs.select("conv_id", F.col("call_id").alias("need"), F.col("need").alias("call_id")), [*key, "need"], "left_semi")
-    needs = staged(all_needs.join(over.join(mutual.select(*key).distinct(), key, "left_anti").distinct(), [*key, "need"], "left_anti"), "needs")
+    needs = staged(all_needs.join(over.join(mutual.select(*key).distinct(), key, "left_anti").distinct(), [*key, "need"], "left_anti").select(*key, "need"), "needs")
     kinds = staged(needs.groupBy(*key).agg(F.count("*").alias("n"), F.min("need").alias("to")), "kinds")
     ends = staged(ids.join(kinds, key, "left_anti").select(*key, F.lit(0).alias("level")), "levels")
     moving = staged(kinds.where("n = 1").select(*key, "to", F.lit(1).alias("far")), "chains")

@@ -86,6 +86,14 @@ def test_tool_calls(spark):
     assert empty.count() == 0
 
 
+def test_tool_calls_behind_a_longer_cycle(spark):
+    ring = {"a": ["b", "c", "d"], "b": ["c"], "c": ["d"], "d": ["b"], "e": ["b", "c", "d", "x"], "x": [], "y": ["x"], "z": ["x", "y"], "f": ["f", "x"]}
+    rows = [(conv, turn(i), c, "go", "{}", ring[c]) for conv, turn in ((1, lambda i: i), (2, lambda i: 20 - i), (3, lambda i: None), (4, lambda i: 0)) for i, c in enumerate(ring)]
+    got = tool_calls.link(spark.createDataFrame(rows, CALLS), spark.createDataFrame([], RESULTS), {"go": {}}).collect()
+    assert len(got) == len(rows)
+    assert {(r.call_id, r.level, r.status) for r in got} == {(c, None, "cycle") for c in "abcdef"} | {("x", 0, "unanswered"), ("y", 1, "unanswered"), ("z", 2, "unanswered")}
+
+
 def test_tool_calls_in_messages(spark):
     rows = [(1, 0, "user", "hi"), (1, 1, "assistant", '{"tool_calls": [{"id": "a", "name": "go", "arguments": "{}"}, {"id": "b", "name": "go", "arguments": "{}", "after": ["a"]}]}'), (1, 2, "tool", '{"tool_call_id": "a", "content": "ok"}'), (1, None, None, None)]
     calls, results = tool_calls.from_messages(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))
