@@ -110,39 +110,83 @@ TEXTS = ["  a  b ", "a\nb", "", " ", "ﬁ Å é", "a\tb", "▁x", "日本 語
 def test_pieces_equal_the_library():
     import sentencepiece
 
-    sp = sentencepiece.SentencePieceProcessor(model_file=pieces.MODEL)
-    machine = pieces.load()
+    sp = sentencepiece.SentencePieceProcessor(model_file=pieces.GIVEN)
+    machine = pieces.load(pieces.GIVEN)
     encoder = pieces.Encoder(machine)
     r = random.Random(2)
     texts = [*TEXTS, *["".join(r.choice("ab thein.,\n1éß") for _ in range(r.randrange(80))) for _ in range(400)]]
     for t in texts:
-        ids = np.frombuffer(encoder.encode(t), np.int32).tolist()
+        ids = encoder.encode(t).tolist()
         assert ids == sp.encode(t), t
         assert pieces.decode(machine, ids) == t.replace("▁", " ")
+    whole = pieces.Encoder(machine).encode_all(texts)
+    assert [x.tolist() for x in whole[0]] == sp.encode(texts) and all(whole[1])
+    long = [" ".join(texts), "x" * 5000, "ab " * 3000, "  " * 900 + "é" * 700]
+    assert [x.tolist() for x in pieces.Encoder(machine).encode_all(long)[0]] == sp.encode(long)
+
+
+def hand_made(kind, pieces_of, squeeze, prefix, byte_fallback):
+    """A small model file with the public normaliser rules; nothing is trained."""
+    import sentencepiece
+    from sentencepiece import sentencepiece_model_pb2 as pb
+
+    model = pb.ModelProto.FromString(sentencepiece.SentencePieceNormalizer(rule_name="nmt_nfkc").serialized_model_proto())
+    del model.pieces[:]
+    rows = [("<unk>", 0.0, 2), ("<s>", 0.0, 3), ("</s>", 0.0, 3), *([(f"<0x{b:02X}>", 0.0, 6) for b in range(256)] if byte_fallback else []), *((t, s, 1) for t, s in pieces_of)]
+    for t, s, k in rows:
+        model.pieces.add(piece=t, score=s, type=k)
+    model.trainer_spec.model_type, model.trainer_spec.byte_fallback, model.trainer_spec.vocab_size = kind, byte_fallback, len(rows)
+    model.normalizer_spec.remove_extra_whitespaces, model.normalizer_spec.add_dummy_prefix, model.normalizer_spec.escape_whitespaces = squeeze, prefix, True
+    return model
+
+
+@pytest.mark.parametrize(("kind", "squeeze", "prefix", "byte_fallback"), [(1, True, True, False), (1, False, True, True), (2, True, False, True), (2, True, True, False)])
+def test_pieces_of_other_models_equal_the_library(kind, squeeze, prefix, byte_fallback):
+    import sentencepiece
+
+    r = random.Random(kind)
+    letters = list("abcdefilmno▁é1")
+    words_of = sorted({"".join(r.choice(letters[:-1]) for _ in range(r.randrange(2, 6))) for _ in range(250)} | {"▁" + "".join(r.choice(letters[:10]) for _ in range(2)) for _ in range(60)})
+    words_of = [w for w in words_of if "▁" not in w[1:]]
+    for w in list(words_of) if kind == 2 else []:  # merges need their parts
+        words_of += [w[:k] for k in range(2, len(w))]
+    words_of = list(dict.fromkeys(words_of))
+    r.shuffle(words_of)
+    scored = [(w, -float(i)) for i, w in enumerate(words_of)] + [(c, -1000.0 - i) for i, c in enumerate(letters)] if kind == 2 else [(w, -r.randrange(40, 400) / 16) for w in [*words_of, *letters]]
+    model = hand_made(kind, scored, squeeze, prefix, byte_fallback)
+    sp, machine = sentencepiece.SentencePieceProcessor(model_proto=model.SerializeToString()), pieces.compiled(model)
+    texts = [*TEXTS, *["".join(r.choice("abcdefilmnoé1  ﬁÅ²zq") for _ in range(r.randrange(60))) for _ in range(300)]]
+    for t in texts:
+        assert machine.normal(t) == sp.normalize(t), t
+    assert [x.tolist() for x in pieces.Encoder(machine).encode_all(texts)[0]] == sp.encode(texts)
+    long = ["abc defil " * 100 + "é" * 400 + "qzq" * 200]
+    assert [x.tolist() for x in pieces.Encoder(machine).encode_all(long)[0]] == sp.encode(long)
 
 
 def test_unigram_path_is_the_shortest():
     machine = pieces.Machine([("<unk>", 0, "unknown"), ("a", -1.0, "normal"), ("b", -1.2, "normal"), ("ab", -1.5, "normal"), ("aab", -3.4, "normal"), ("▁", -0.5, "normal")], pieces.UNIGRAM, {"AB": "ab"})
-    assert [machine.texts[i] for i in machine.path(machine.normal("aAB"), {"stories": {}})] == ["▁", "a", "ab"]
+    one = lambda t: machine.paths([t], pieces.Table())[0].tolist()
+    assert [machine.texts[i] for i in one(machine.normal("aAB"))] == ["▁", "a", "ab"]
     r = random.Random(4)
     for _ in range(50):
         t = "".join(r.choice("ab") for _ in range(7))
         cuts = [[t[i:j] for i, j in itertools.pairwise((0, *c, 7))] for n in range(7) for c in itertools.combinations(range(1, 7), n)]
         best = min(sum(-machine.scores[machine.arcs[p]] for p in c) for c in cuts if all(p in machine.arcs for p in c))
-        assert sum(-machine.scores[i] for i in machine.path(t, {"stories": {}})) == pytest.approx(best)
+        assert sum(-machine.scores[i] for i in one(t)) == pytest.approx(best)
+        assert machine.long_path(t, pieces.Table()).tolist() == one(t)
 
 
 def test_pieces_table(spark):
-    df = docs_of(spark, [(1, "ab c"), (1, "ab c"), (2, None), (None, ""), (3, "é " * 20_000)]).withColumn("ids", F.lit(0))
-    rows = pieces.encoded(df.drop("ids")).collect()
+    df = docs_of(spark, [(1, "ab c"), (1, "ab c"), (2, None), (None, ""), (3, "é " * 20_000)]).withColumns({"ids": F.lit(0), "n_tokens": F.lit("x")})
+    rows = pieces.encoded(df, pieces.GIVEN).collect()
     by = collections.defaultdict(list)
     for r in rows:
         by[r.doc_id].append(r)
     assert len(rows) == 5 and len(by[1]) == 2 and all(r.round_trip for r in by[1] + by[3])
     assert by[2][0].ids is None and by[2][0].n_tokens == 0 and by[None][0].ids == []
-    back = {r.doc_id: r.text for r in pieces.decoded(pieces.encoded(df.drop("ids"))).collect()}
+    back = {r.doc_id: r.text for r in pieces.decoded(pieces.encoded(df, pieces.GIVEN), pieces.GIVEN).collect()}
     assert back[1] == "ab c" and back[2] is None
-    assert pieces.encoded(df.drop("ids").limit(0)).count() == 0
+    assert pieces.encoded(df.limit(0), pieces.GIVEN).count() == 0
 
 
 # 3
@@ -414,18 +458,39 @@ def test_html_table(spark):
 # 9
 
 
-def test_token_counts(spark):
-    docs = docs_of(spark, [(i, t) for i, t in enumerate(TEXTS * 5)] + [(None, "x"), (500, None), (500, None), (501, "é " * 9000)]).repartition(3)
-    docs.write.mode("overwrite").parquet("/tmp/rankscope-token-docs")
-    docs = spark.read.parquet("/tmp/rankscope-token-docs")
-    want = sorted((str(r.doc_id), r.n_tokens) for r in pieces.encoded(docs).collect())
-    assert sorted((str(r.doc_id), r.n_tokens) for r in token_counts.count_documents(docs).collect()) == want
-    path = token_counts.write_flat(docs)
-    small = token_counts.scan(spark, path, size=7)  # documents span many blocks
+def test_token_counts(spark, tmp_path):
+    docs = docs_of(spark, [(i, t) for i, t in enumerate(TEXTS * 5)] + [(None, "x"), (500, None), (500, None), (501, "é " * 9000)]).withColumns({"ids": F.lit(1), "ordinal": F.lit("x"), "n_tokens": F.lit(0), "part": F.lit("p")}).repartition(3)
+    counted = token_counts.count_documents(docs, pieces.GIVEN)
+    rows = docs.select("doc_id", "text").collect()
+    sp = __import__("sentencepiece").SentencePieceProcessor(model_file=pieces.GIVEN)
+    want = sorted((str(r.doc_id), len(sp.encode(r.text or ""))) for r in rows)
+    assert sorted((str(r.doc_id), r.n_tokens) for r in counted.collect()) == want
+    assert token_counts.count_documents(docs.limit(0), pieces.GIVEN).count() == 0
+    path = token_counts.write_flat(docs, pieces.GIVEN)
+    small = token_counts.scan(spark, f"{path}/kind=flat", size=7)  # documents span many blocks
     assert sorted(r.n_tokens for r in small.collect()) == sorted(n for _, n in want)
     per = small.groupBy("file").agg(F.count("*").alias("n"), F.max("ordinal").alias("m")).collect()
     assert all(r.n == r.m + 1 for r in per)
-    assert token_counts.count_documents(spark.read.parquet("/tmp/rankscope-token-docs").limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("width", [2, 4])
+def test_scan_of_any_flat_file_in_many_splits(spark, tmp_path, width):
+    """Ids whose bytes look like separators and line feeds at odd offsets; splits and blocks end anywhere; no separator ends the file."""
+    r = random.Random(width)
+    want = {}
+    for f in range(3):
+        ids = [r.choice([0, 1, 2, 2, 10, 2560, 512, 0x0A02, 0x020A, 131, *range(300, 320)]) for _ in range(1500 if f == 1 else 300 if f else 0)] + ([7] * 3 if f else [])
+        (tmp_path / f"part-{f}").write_bytes(b"".join(i.to_bytes(width, "little") for i in ids))
+        ends = [i for i, x in enumerate(ids) if x == 2]
+        want |= {(f"part-{f}", k): e - s - 1 for k, (s, e) in enumerate(itertools.pairwise([-1, *ends]))}
+    was = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    try:
+        for split in ("499", "64k"):
+            spark.conf.set("spark.sql.files.maxPartitionBytes", split)
+            for size in (1, 1 << 19):
+                assert {(x.file, x.ordinal): x.n_tokens for x in token_counts.scan(spark, f"file://{tmp_path}", 2, width, size).collect()} == want
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", was)
 
 
 # 10
