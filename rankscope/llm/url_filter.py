@@ -18,22 +18,37 @@ RULES = [
     ("com", "/fr/", "allow"),
     ("com", "/de/", "block"),
 ]
-#: Words of hosts and paths of the small labelled table. Fixed values.
-UNWANTED = ["casino", "win", "bets", "free-bets", "casino-win", "poker", "slots", "adult", "adult-x", "xxx", "porn", "cheap", "pills", "cheap-pills", "viagra", "spam", "spam-farm", "ads", "ads-track", "tracker", "banner", "warez", "torrent", "loans"]
-WANTED = ["news", "library", "school", "garden", "museum", "science", "weather", "travel", "recipes", "history", "music", "books", "health", "sports", "gazette", "university", "forum", "thther", "ththat", "tionsh", "theron", "ththing", "thered", "therble", "thonth", "ththand"]
+#: Words of hosts and paths of the small labelled table, of everyday language. Fixed values.
+UNWANTED = (
+    "casino poker roulette blackjack jackpot lottery betting bets wager slots prize winner bonus viagra pills pharma diet cheap replica loans payday "
+    "porn sex xxx adult escort nude cams spam clickbait linkfarm adserver ads tracker popunder banner warez keygen cracked torrent malware phishing"
+).split()
+WANTED = (
+    "library school university museum gazette news weather recipes garden history science physics chemistry biology algebra music orchestra theatre film travel "
+    "railway airport maps council government health hospital sports football tennis chess books poetry language grammar dictionary encyclopedia forum community photo "
+    "camera art design architecture engineering software database network energy climate ocean mountain forest animals birds horses market economy court family kitchen "
+    "coffee bread house furniture bicycle astronomy geology village river island festival holiday magazine letters notes archive help support shop"
+).split()
 BITS = 16
 GRAMS = (3, 4, 5)
-LIMIT = 5_000  # labelled URLs; the model is fitted on the driver
+#: Labelled URLs at most, as the model is fitted on the driver; and rules, which are one expression. More of either is an error.
+LIMIT, RULE_LIMIT = 5_000, 1_000
 
 
 def labelled_urls() -> list[tuple[str, int]]:
-    """The small labelled table: each word under a few subdomains, domains and paths; 1 is unwanted."""
+    """The small labelled table: hosts of one and two words of a kind, each under one path; 1 is unwanted.
+
+    A host stands in it once, so that a split of rows is a split of hosts.
+    """
     out = []
     for label, words in ((1, UNWANTED), (0, WANTED)):
+        n = len(words)
         for i, w in enumerate(words):
-            for j, sub in enumerate(("", "www.", "blog.", "m.")):
-                tld, lang = ("com", "net", "org")[(i + j) % 3], ("en", "fr", "de", "es")[(i + 2 * j) % 4]
-                out.append((f"https://{sub}{w}.example.{tld}/{lang}/{37 * i + j}{('', '.html', '/', '?page=2&ref=x')[(i + j) % 4]}", label))
+            for j, step in enumerate((0, 5, 11, 17)):
+                v, tld, sub = words[(i + step) % n], ("com", "net", "org")[(i + j) % 3], ("", "www.", "blog.", "m.")[(i + 2 * j) % 4]
+                host = f"{sub}{w if v == w else w + ('-' if (i + j) % 2 else '') + v}.{tld}"
+                page = words[(3 * i + 7 * j) % n] if j % 2 else str(37 * i + j)
+                out.append((f"https://{host}/{('en', 'fr', 'de', 'es')[(i + j) % 4]}/{page}{('', '.html', '/', '?page=2&ref=x')[(i + j) % 4]}", label))
     return out
 
 
@@ -95,10 +110,12 @@ def judge(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, labelled:
     """page_id, host, path, rule, verdict, p_block for each row of pages.
 
     Null URLs and those without `://` have an empty host and path; they are judged by the model
-    like any other. Repeated rows stay; only page_id and url are read.
+    like any other, as their n-grams are those of empty sides. Repeated rows stay; only page_id
+    and url are read. Letters and n-grams that the labelled table lacks have no weight, so that an
+    unknown host gets about the verdict of the intercept.
     """
-    if len(rules) > 1000:
-        raise ValueError("more than 1000 rules do not fit one expression; split the table by domain")
+    if len(rules) > RULE_LIMIT:
+        raise ValueError(f"more than {RULE_LIMIT} rules do not fit one expression; split the table by domain")
     held = pages.sparkSession.sparkContext.broadcast(fit(labelled_urls() if labelled is None else labelled))  # 2**BITS weights
 
     def kernel(batches: Iterator):

@@ -290,11 +290,50 @@ def test_urls(spark):
     assert (got[11].host, got[11].path) == ("h:", "//p")
     w, b = url_filter.fit(url_filter.labelled_urls())
     assert got[7].p_block == pytest.approx(url_filter.chance(w, b, got[7].host, got[7].path))
-    held = url_filter.labelled_urls()
-    w, b = url_filter.fit(held[::2])
-    right = sum((url_filter.chance(w, b, *url_filter.split_url(u)) >= 0.5) == bool(y) for u, y in held[1::2])
-    assert right >= 0.95 * len(held[1::2])
-    assert url_filter.judge(df.limit(0)).count() == 0
+    assert url_filter.judge(df.limit(0)).collect() == []
+
+
+def test_url_model_on_hosts_it_has_not_seen(spark):
+    rows = url_filter.labelled_urls()
+    hosts = [url_filter.split_url(u)[0] for u, _ in rows]
+    assert len(set(hosts)) == len(hosts)
+    learned, held = [x for i, x in enumerate(rows) if i % 3], [x for i, x in enumerate(rows) if not i % 3]
+    w, b = url_filter.fit(learned)
+    said = [(url_filter.chance(w, b, *url_filter.split_url(u)) >= 0.5, bool(y)) for u, y in held]
+    assert sum(p == y for p, y in said) >= 0.95 * len(held)
+    assert sum(p for p, y in said if y) >= 0.9 * sum(y for _, y in said) and sum(p for p, y in said if not y) <= 0.05 * len(held)
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select(url_filter.host_of(F.col("url"))).distinct().collect()
+    common = {"www", "blog", "m", "com", "net", "org"}
+    assert not {x for h in hosts for x in h.split(".")} & {x for (h,) in pages for x in h.split(".")} - common
+
+
+URL_SQL = r"""
+WITH split AS (
+    SELECT page_id, CASE WHEN contains(url, '://') THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages
+), parts AS (
+    SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+           regexp_extract(substr(rest, len(regexp_extract(rest, '^[^/?#]*')) + 1), '^[^?#]*') AS path FROM split
+), rules(h, p, v) AS (VALUES ('org', '/', 'allow'), ('example.org', '/es/', 'block'), ('example.org', '/en/1', 'block'), ('com', '/fr/', 'allow'), ('com', '/de/', 'block'))
+SELECT page_id, host, path, (SELECT h || p FROM rules WHERE (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p) ORDER BY len(h || p) DESC LIMIT 1) AS rule,
+       (SELECT v FROM rules WHERE (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p) ORDER BY len(h || p) DESC LIMIT 1) AS said
+FROM parts
+"""
+
+
+def test_url_parts_and_rules_as_sql_has_them(spark):
+    import duckdb
+
+    folder = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    con.sql(f"create view pages as select page_id, coalesce(url, '') as url from '{folder}/pages.parquet'")
+    want = {r[0]: r[1:] for r in con.sql(URL_SQL).fetchall()}
+    w, b = url_filter.fit(url_filter.labelled_urls())
+    got = entries.op5(spark, folder).collect()
+    assert len(got) == len(want)
+    for r in got:
+        host, path, rule, said = want[r.page_id]
+        assert (r.host, r.path, r.rule) == (host, path, rule)
+        assert r.verdict == (said or ("block" if url_filter.chance(w, b, host, path) >= 0.5 else "allow"))
 
 
 # 6
@@ -440,15 +479,85 @@ def test_html():
     table = "<table><tr><td>one<td>22<td>z<tr><th>three<td>4</table>after"
     assert html_text.visible(table) == "one    22  z\nthree  4\n\nafter"
     hidden = '<div hidden>x</div><span style="display : none">y</span><i aria-hidden="true">z</i>w<template>v</template><pre> k\n  l</pre>'
-    assert html_text.visible(hidden) == "w\n\n k\n  l"
+    assert html_text.visible(hidden) == "zw\n\n k\n  l"
     assert html_text.visible("a<br>b<img alt='pic'><a href=x>c</a></i></div>d &lt;e") == "a\nbpiccd <e"
     assert html_text.visible("<div>" * 3000 + "deep") == "deep"
     assert html_text.visible("1 < 2 <") == "1 < 2 <"
     assert html_text.visible("<p title='a>b'>q") == "q"
 
 
+@pytest.mark.parametrize(("page", "text"), [
+    ("<head><title>t</title><a>x<p>y", "x\n\ny"),
+    ("<head><meta x>text<p>y", "text\n\ny"),
+    ("<svg><title>no</title><text>seen</text><path d='x'/><text>too</text></svg>after<svg/>b", "seentooafterb"),
+    ("<math><mi>x</mi></math>", "x"),
+    ("<dialog open>d</dialog><dialog>e</dialog>f", "d\nf"),
+    ("<select><option>a<option selected>b<option>c</select>x<noscript>n</noscript>", "b xn"),
+    ("<select multiple><option>a<option>b</select>", "a b"),
+    ("<ol start=5><li>a<li value=9>b<li>c</ol><ol reversed><li>x<li>y</ol><ol type=a><li>p</ol><ol type=I start=4><li>q</ol>", "5. a\n9. b\n10. c\n\n2. x\n1. y\n\na. p\n\nIV. q"),
+    ("<table><tr><td colspan=2>wide cell<td>c<tr><td>a<td>b<td>d</table>", "wide cell  c\na  b       d"),
+    ("<table><tr><td rowspan=2>r<td>x<tr><td>y</table>", "r  x\n   y"),
+    ("<style>.gone{display:none} #k{visibility:hidden} p.z,.q{display:none} @media print{p{display:none}}</style><p class='a gone'>x</p><p id=k>h<b style='visibility:visible'>v</b></p><p class=q>n</p><p>s</p>", "v\n\ns"),
+    ("<form><input type=hidden value=x><input type=submit value=Go><button>B</button></form>", "Go B"),
+    ("<table><tr><td>" + "x" * 4001 + "<td>b<tr><td>a<td>c</table>", "x" * 4001 + "  b\na  c"),
+    ("<div>" * 5000 + "<ul><li>x<li>y", "- x\n- y"),
+    ("<span>" * 5000 + "<p>q" + "</span>" * 3000, "q"),
+    ("<table>" * 600 + "<tr><td>deep", "deep"),
+])
+def test_html_shows_what_a_reader_sees(page, text):
+    assert html_text.visible(page) == text
+
+
+def words_shown(source):
+    """Words of a page by the standard library's tokenizer and plain rules, in no order."""
+    from html.parser import HTMLParser
+
+    class Reader(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.open, self.words = [], collections.Counter()
+
+        def handle_starttag(self, tag, attrs):
+            own = dict(attrs)
+            if tag == "img":
+                self.words.update((own.get("alt") or "").split())
+            if tag in html_text.VOID:
+                return
+            gone = tag in html_text.UNSEEN or "hidden" in own or "display:none" in (own.get("style") or "").replace(" ", "")
+            self.open.append((tag, gone))
+
+        def handle_endtag(self, tag):
+            at = max((i for i, (t, _) in enumerate(self.open) if t == tag), default=None)
+            if at is not None:
+                del self.open[at:]
+
+        def handle_data(self, data):
+            if not any(gone for _, gone in self.open):
+                self.words.update(data.replace("\xa0", " ").split())
+
+    r = Reader()
+    r.feed(source)
+    r.close()
+    return r.words
+
+
+def test_html_against_another_reader(spark):
+    """Every page: the same words, but for those that only marks, or a word cut by a tag, tell apart."""
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("page_id", "html").collect()
+    got = {r.page_id: r.text for r in entries.op8(spark, "/root/testdata/sf0.01").collect()}
+    assert len(got) == len(pages)
+    letters = lambda words: collections.Counter("".join(w * n for w, n in words.items()))
+    for r in pages:
+        if r.html is None:
+            assert got[r.page_id] is None
+            continue
+        want = words_shown(r.html)
+        ours = collections.Counter(w for line in got[r.page_id].split("\n") for w in __import__("re").sub(r"^( *(-|[0-9]+\.) )+", "", line).replace("\xa0", " ").split())
+        assert letters(ours) == letters(want), r.page_id
+
+
 def test_html_table(spark):
-    df = spark.createDataFrame([(1, "u", "<p>a"), (1, "u", "<p>a"), (2, None, None), (None, "", ""), (3, "u", "<p>x" * 20_000)], "page_id long, url string, html string").withColumn("text", F.lit("old"))
+    df = spark.createDataFrame([(1, "u", "<p>a"), (1, "u", "<p>a"), (2, None, None), (None, "", ""), (3, "u", "<p>x" * 20_000)], "page_id long, url string, html string").withColumns({"text": F.lit("old"), "_html": F.lit("x"), "seen": F.lit(1)})
     rows = html_text.extract(df).collect()
     by = {r.page_id: r.text for r in rows}
     assert len(rows) == 5 and by[1] == "a" and by[2] is None and by[None] == "" and by[3].count("x") == 20_000
