@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import time
+
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from rankscope.operators import selection
 from rankscope.pipeline import Preset, Run, grid, grow
 
 
@@ -29,6 +33,32 @@ def linear_fit(times: DataFrame, stage: str = "stage1") -> DataFrame:
     return times.where(F.col("stage") == stage).agg(F.regr_slope("ms", "matches").alias("slope"), F.regr_intercept("ms", "matches").alias("intercept"), F.regr_r2("ms", "matches").alias("r2"))
 
 
+def polynomial_fit(rows: DataFrame, x: str, y: str, degrees: tuple[int, ...] = (1, 2)) -> DataFrame:
+    """(degree, r2, lead): least squares of y over x by degree, from the few points of a sweep; lead is the highest coefficient."""
+    points = [(float(r[x]), float(r[y])) for r in rows.select(x, y).collect()]  # one a setting
+    a = np.array(points or [(0.0, 0.0)])
+    out = []
+    for d in degrees:
+        c = np.polyfit(a[:, 0], a[:, 1], d) if len(points) > d else np.zeros(d + 1)
+        left, whole = ((a[:, 1] - np.polyval(c, a[:, 0])) ** 2).sum(), ((a[:, 1] - a[:, 1].mean()) ** 2).sum()
+        out.append((d, float(1 - left / whole) if whole else 1.0, float(c[0])))
+    return rows.sparkSession.createDataFrame(out, "degree int, r2 double, lead double")
+
+
+def selection_times(run: Run, clusters: DataFrame) -> DataFrame:
+    """(way, clusters, picked, iterations, ms) of each way to choose among clusters."""
+    out, n = [], clusters.count()
+    for way in ("score", "disjoint", "diverse"):
+        began, turns = time.perf_counter(), 0
+        if way == "diverse":
+            picked, turns = selection.select_diverse(clusters, run.domains)
+        else:
+            picked = selection.select_by_score(clusters) if way == "score" else selection.select_disjoint(clusters)
+        m = picked.count()
+        out.append((way, n, m, m if way == "disjoint" else turns, 1000 * (time.perf_counter() - began)))
+    return clusters.sparkSession.createDataFrame(out, "way string, clusters long, picked long, iterations int, ms double")
+
+
 def stage_counts(run: Run) -> DataFrame:
     """(stage, level, n): buckets, intervals by width, subspaces by dimension; free of any machine."""
     spark = run.present.sparkSession

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from rankscope import pipeline
 from rankscope.functions import quality, scoring
-from rankscope.operators import buckets, density, intervals, measures, selection, study, subspaces, top, treatments
+from rankscope.operators import batch, buckets, density, intervals, measures, selection, study, subspaces, top, treatments
 from rankscope.pipeline import COMPARE, PERF, STUDY, Preset
 from rankscope.plans import sql
 from rankscope.plans.staging import staged
@@ -53,8 +53,13 @@ def profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     return catalog.order_profile(spark, sf_dir)
 
 
+def spread(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The profile, written once in parts for all cores; a join of five tables is planned and run once a session."""
+    return held(spark, sf_dir, "profile", lambda: staged(profile(spark, sf_dir).repartition(2 * spark.sparkContext.defaultParallelism), "profile"))
+
+
 def by_ext(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return scoring.with_score(profile(spark, sf_dir), scoring.by_attribute("ext"))
+    return scoring.with_score(spread(spark, sf_dir), scoring.by_attribute("ext"))
 
 
 def tasted(spark: SparkSession, sf_dir: str, taste=TASTE) -> DataFrame:
@@ -91,7 +96,7 @@ def target_rows(spark, sf_dir):
     return targets.target_table(profile(spark, sf_dir)).drop("required", "desirable")
 
 
-@query("target_sizes")
+@query("target_sizes", f"WITH {sql.matches()} SELECT CAST(t AS INTEGER) AS target_id, count(item_id) AS matches FROM range(100) r(t) LEFT JOIN hit ON target_id = t GROUP BY t")
 def target_sizes(spark, sf_dir):
     return targets.target_sizes(profile(spark, sf_dir))
 
@@ -186,13 +191,26 @@ query("bucket_top_floors", f"WITH {G} {BT}")(lists_with(floors=True))
 query("bucket_top_salted", f"WITH {G} {BT}")(lists_with(salts=8))
 
 
-@query("bucket_top_multi_target", f"WITH {sql.PROFILE}, x AS (SELECT item_id, ext AS score, segment, unnest([0, 1, 2]) AS target_id, nlines, prio FROM profile) SELECT CAST(target_id AS INTEGER) AS target_id, pos, item_id, score, CAST(rk AS INTEGER) AS rk FROM (SELECT target_id, prio - 1 AS pos, item_id, score, rank() OVER (PARTITION BY target_id, prio ORDER BY score DESC) AS rk FROM x WHERE nlines > target_id) WHERE rk <= 100")
+
+
+def batch_of(spark: SparkSession, sf_dir: str) -> batch.Lists:
+    """Stage 1 of all hundred targets."""
+    return held(spark, sf_dir, "batch", lambda: batch.many_lists(spread(spark, sf_dir), PROFILE_KINDS, targets.targets()))
+
+
+@query("bucket_top_multi_target", f"WITH {sql.target_lists()} SELECT CAST(target_id AS INTEGER) AS target_id, attr, pos, count(*) AS items, CAST(sum(item_id * rk) AS BIGINT) AS ranked, round(min(score), 6) AS least, round(max(score), 6) AS most FROM bt GROUP BY target_id, attr, pos")
 def bucket_top_multi_target(spark, sf_dir):
-    """Lists of several targets in one pass: a row carries the targets it matches."""
-    p = by_ext(spark, sf_dir)
-    dom = buckets.attr_domains(p, {"prio": "ordered"})
-    rows = p.withColumn("target_id", F.explode(F.array_compact(F.array(*[F.when(F.col("nlines") > t, F.lit(t)) for t in range(3)]))))
-    return buckets.bucket_top_lists(rows, dom, 100, by=["target_id"]).select("target_id", "pos", "item_id", "score", "rk")
+    """The lists of the hundred targets in one pass, a row a list."""
+    rows = batch.with_positions(batch_of(spark, sf_dir).lists)
+    ends = [F.round(F.min("score"), 6).alias("least"), F.round(F.max("score"), 6).alias("most")]
+    return rows.groupBy("target_id", "attr", F.col("pos").cast("int").alias("pos")).agg(F.count("*").alias("items"), F.sum(F.col("item_id") * F.col("rk")).alias("ranked"), *ends)
+
+
+@query("subspaces_multi_target")
+def subspaces_multi_target(spark, sf_dir):
+    """Subspaces of every target by dimension, grown side by side until none is left."""
+    rows = batch.many_subspaces(batch_of(spark, sf_dir), PROFILE_KINDS).where("kind = 'subspace'")
+    return rows.groupBy("target_id", "dim").agg(F.count("*").alias("n"), F.max("hits").alias("most_hits"))
 
 
 # Stage 2
@@ -515,19 +533,53 @@ def combination_example(spark, sf_dir):
 
 @query("stage_times")
 def stage_times(spark, sf_dir):
-    """Milliseconds of the stages over all targets with matches; bench.py times the first BENCH_TARGETS with enough."""
-    p = staged(profile(spark, sf_dir), "profile")
-    return measures.summary(measures.stage_times(spark, timed_targets(p)))
-
-
-def timed_targets(p: DataFrame, n: int | None = None, least: int = 1) -> list[tuple[int, int, pipeline.Run]]:
-    """(target, matches, run) of the first n targets with at least so many matches, all of them without n; growth has no limit of dimensions."""
-    stats, out = targets.attribute_values(p), []
-    for t in targets.targets():
-        if len(out) == n:
-            break
-        df = staged(scoring.attribute_rank(targets.apply_target(p, t, stats), t.desirable), "target")
-        m = df.count()
-        if m >= least:
-            out.append((t.target_id, m, pipeline.grow(pipeline.grid(df, PROFILE_KINDS, PERF))))
+    """Milliseconds of the stages over the hundred targets, all dimensions. Stage 1 runs for all at once and is shared out by targets."""
+    found = batch_of(spark, sf_dir)
+    return measures.summary(staged(batch.batch_times(found, batch.many_subspaces(found, PROFILE_KINDS)), "times"))
+
+
+@query("completion_curve")
+def completion_curve(spark, sf_dir):
+    """Share of targets done within each total."""
+    found = batch_of(spark, sf_dir)
+    return measures.completion_curve(batch.batch_times(found, batch.many_subspaces(found, PROFILE_KINDS, rows=False)))
+
+
+def swept(settings: list[batch.Setting]) -> Query:
+    return lambda s, d: batch.sweep(batch.narrowed(batch_of(s, d)), PROFILE_KINDS, settings)
+
+
+#: Stage 3 as thresholds move and as attributes are added, over the targets with at least 1,107 matches.
+query("theta_dom_times")(swept([s for s in batch.threshold_settings() if not s.whole]))
+query("theta_q_times")(swept([s for s in batch.threshold_settings() if s.whole]))
+query("dimension_times")(swept(batch.dimension_settings(PROFILE_KINDS)))
+
+
+@query("dimension_fit")
+def dimension_fit(spark, sf_dir):
+    """How well a line and a parabola over the number of attributes describe stage 3: r2 of each."""
+    return measures.polynomial_fit(batch.sweep(batch.narrowed(batch_of(spark, sf_dir)), PROFILE_KINDS, batch.dimension_settings(PROFILE_KINDS)), "dims", "ms3")
+
+
+@query("stage1_fit")
+def stage1_fit(spark, sf_dir):
+    """Stage 1 over matches, each target on its own: slope, intercept and r2 over ten targets of spread sizes."""
+    return measures.linear_fit(spark.createDataFrame(single_targets(spark, sf_dir, 10), "target_id int, matches long, stage string, ms double"))
+
+
+def single_targets(spark: SparkSession, sf_dir: str, n: int) -> list[tuple[int, int, str, float]]:
+    """Stage times of n targets, spread over the sizes there are, each run alone through the same code."""
+    p = spread(spark, sf_dir)
+    sizes = sorted((r.matches, r.target_id) for r in targets.target_sizes(p).where("matches > 0").collect())  # one row a target
+    chosen, values = {sizes[i * (len(sizes) - 1) // max(n - 1, 1)][1] for i in range(n)}, targets.attribute_values(p)
+    out = []
+    for t in (t for t in targets.targets() if t.target_id in chosen):
+        found = batch.many_lists(p, PROFILE_KINDS, [t], values=values)
+        out += [(r.target_id, r.matches, r.stage, r.ms) for r in batch.batch_times(found, batch.many_subspaces(found, PROFILE_KINDS, rows=False)).collect()]
     return out
+
+
+@query("selection_times")
+def selection_times(spark, sf_dir):
+    """Stage 4: milliseconds and iterations of the choice among clusters, by way of choosing."""
+    return measures.selection_times(*clusters_of(spark, sf_dir, PERF))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from rankscope.functions.quality import need
 from rankscope.sources.catalog import ORDERED, PROFILE_KINDS, RATINGS, RESTAURANT_KINDS
+from rankscope.sources.targets import CONTINUOUS, FILTERS, Target, place, targets
 
 PROFILE = """profile AS (
     SELECT o_orderkey AS item_id, o_totalprice AS totalprice, CAST(year(o_orderdate) AS INTEGER) AS oyear, CAST(month(o_orderdate) AS INTEGER) AS omonth, o_orderstatus AS status,
@@ -144,3 +145,45 @@ w{k} AS (SELECT a.item_id, h.attr AS last, a.key || '&' || h.unit AS key FROM m{
 u{k} AS (SELECT key, {k} AS dim, count(*) AS support FROM w{k} GROUP BY key HAVING count(*) >= (SELECT least_n FROM lim)),
 m{k} AS (SELECT * FROM w{k} WHERE key IN (SELECT key FROM u{k}))"""
     return out + ",\nunits AS (" + " UNION ALL ".join(f"SELECT * FROM u{k}" for k in range(1, max_dim + 1)) + ")"
+
+
+QUANTILES = "[" + ", ".join(f"{i / 100}" for i in range(101)) + "]"
+VALUES = f"""vals AS MATERIALIZED (SELECT {', '.join(f'quantile_disc({a}, {QUANTILES}) AS q_{a}' if a in CONTINUOUS else f'list_sort(list(DISTINCT {a})) AS q_{a}' for a in FILTERS)} FROM profile)"""
+
+
+def required(target: Target) -> str:
+    """A target's requirements over `profile` and `vals`; which value stands there depends on how many an attribute has."""
+    parts = []
+    for attr, share, side in target.required:
+        cases = []
+        for n in (range(101, 102) if attr in CONTINUOUS else range(0, 64)):
+            kind, at = place(attr, share, side, n)
+            cases.append((n, f"{attr} IS NOT NULL" if kind == "any" else f"{attr} {kind} q_{attr}[{at + 1}]"))
+        if len(cases) == 1:
+            parts.append(cases[0][1])
+        else:
+            by: dict[str, list[int]] = {}
+            for n, text in cases:
+                by.setdefault(text, []).append(n)
+            parts.append("CASE " + " ".join(f"WHEN len(q_{attr}) IN ({', '.join(map(str, ns))}) THEN {text}" for text, ns in by.items()) + " END")
+    return " AND ".join(parts)
+
+
+def matches() -> str:
+    """`hit`: the items of every target with their scores."""
+    one = [f"SELECT {t.target_id} AS target_id, *, {components('m', t.desirable)} AS score FROM (SELECT p.* FROM profile p, vals WHERE {required(t)}) m" for t in targets()]
+    return f"{PROFILE.replace('profile AS (', 'profile AS MATERIALIZED (', 1)},\n{VALUES},\nhit AS (" + "\nUNION ALL ".join(one) + ")"
+
+
+def target_lists(n: int = 100) -> str:
+    """`bt` of every target: positions are those of buckets that hold items, of attributes with more than one."""
+    long = " UNION ALL ".join(
+        f"SELECT target_id, item_id, score, '{a}' AS attr, {'CAST(' + a + ' AS DOUBLE)' if k == ORDERED else 'CAST(NULL AS DOUBLE)'} AS v, {'CAST(NULL AS VARCHAR)' if k == ORDERED else a} AS t, {int(k == ORDERED)} AS ord FROM hit WHERE {a} IS NOT NULL"
+        for a, k in PROFILE_KINDS.items()
+    )
+    return f"""{matches()},
+long AS ({long}),
+st AS (SELECT target_id, attr, min(v) AS mn, max(v) AS mx, count(DISTINCT v) AS nd FROM long GROUP BY ALL),
+raw AS (SELECT l.*, CASE WHEN ord = 0 THEN NULL WHEN nd > 5 THEN least(4.0, floor((v - mn) * 5 / (mx - mn))) ELSE v END AS b FROM long l JOIN st USING (target_id, attr)),
+coded AS (SELECT *, CAST(dense_rank() OVER (PARTITION BY target_id, attr ORDER BY b, t) - 1 AS INTEGER) AS pos FROM raw),
+bt AS (SELECT * FROM (SELECT *, rank() OVER (PARTITION BY target_id, attr, pos ORDER BY score DESC) AS rk, max(pos) OVER (PARTITION BY target_id, attr) AS top FROM coded) WHERE rk <= {n} AND top > 0)"""

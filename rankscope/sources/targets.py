@@ -13,6 +13,8 @@ FILTERS = [*PROFILE_KINDS, "has_return", "is_open"]
 RANKED = ["totalprice", "acctbal", "qty", "ext", "nlines", "prio"]
 SHARES = (1.0, 0.6, 0.3, 0.1, 0.03)
 CONTINUOUS = {"totalprice", "acctbal", "qty", "ext"}
+#: Counts whose first value holds about half of the items: the last one is left out.
+LOPSIDED = {"nret", "nopen"}
 
 
 @dataclass
@@ -34,36 +36,51 @@ def targets(n: int = 100) -> list[Target]:
             while any(RANKED[i] == w[0] for w in wanted):
                 i = (i + 1) % 6
             wanted.append((RANKED[i], "desc" if (t + j) % 2 == 0 else "asc", 1.0))
-        out.append(Target(t, required, wanted, t % 25))
+        out.append(Target(t, required, sorted(wanted, key=lambda w: RANKED.index(w[0])), t % 25))
     return out
 
 
 def apply_target(df: DataFrame, target: Target, stats: dict[str, list]) -> DataFrame:
     """D of a target: its requirements as one conjunction that the optimiser can push down."""
-    cond: Column = F.lit(True)
-    for attr, share, side in target.required:
-        cond = cond & requirement(attr, share, side, stats[attr])
-    return df.where(cond)
+    return df.where(condition(target, stats))
 
 
-def requirement(attr: str, share: float, side: int, values: list) -> Column:
-    """A range of the sorted sample of values, or all values of a discrete attribute but one; a single one for small shares."""
-    c = F.col(attr)
-    if share == 1.0:
-        return c.isNotNull()
+def condition(target: Target, values: dict[str, list]) -> Column:
+    """A target's requirements as one predicate."""
+    return F.expr(predicate(target, values))
+
+
+def predicate(target: Target, values: dict[str, list]) -> str:
+    return " and ".join(requirement(attr, share, side, values[attr]) for attr, share, side in target.required) or "true"
+
+
+def requirement(attr: str, share: float, side: int, values: list) -> str:
+    """What a required attribute must be, by its quantiles or sorted values; every one leaves something out where there are values to leave out."""
+    kind, at = place(attr, share, side, len(values))
+    return f"{attr} is not null" if kind == "any" else f"{attr} {kind} {literal(values[at])}"
+
+
+def literal(v) -> str:
+    return f"{v!r}D" if isinstance(v, float) else str(v).lower() if isinstance(v, bool) else str(v) if isinstance(v, int) else "'" + str(v).replace("\\", "\\\\").replace("'", "\\'") + "'"
+
+
+def place(attr: str, share: float, side: int, n: int) -> tuple[str, int]:
+    """Comparison and index among n quantiles or sorted values. Continuous: a range of the share, of 0.98 where all is asked
+    for. Discrete: a single value for small shares, half of two values, else all but the last or one of five and more."""
     if attr in CONTINUOUS:
-        cut = values[min(len(values) - 1, int((1 - share) * len(values)))] if side != 0 else values[min(len(values) - 1, int(share * len(values)))]
-        return c >= cut if side != 0 else c <= cut
-    kinds = sorted(set(values))
-    if share <= 0.3:
-        return c == kinds[side % len(kinds)]
-    return c != kinds[-1] if side == 0 and len(kinds) > 2 else c >= kinds[0]
+        share = min(share, 0.98)
+        return (">=", min(n - 1, int((1 - share) * n))) if side else ("<=", min(n - 1, int(share * n)))
+    if n < 2:
+        return "any", 0
+    if share <= 0.3 or n == 2:
+        return "=", side % n
+    return "<>", side % n if n >= 5 and attr not in LOPSIDED else n - 1
 
 
 def attribute_values(df: DataFrame) -> dict[str, list]:
     """By filter attribute: 101 quantiles of continuous ones, the values of the others (few)."""
     cont = sorted(CONTINUOUS)
-    row = df.agg(*[F.percentile_approx(a, [i / 100 for i in range(101)], 10_000).alias(a) for a in cont]).first()
+    row = df.agg(*[F.percentile_approx(a, [i / 100 for i in range(101)], 1_000_000).alias(a) for a in cont]).first()
     out = {a: list(row[a]) for a in cont}
     rest = [a for a in FILTERS if a not in CONTINUOUS]
     found = df.agg(*[F.sort_array(F.collect_set(a)).alias(a) for a in rest]).first()
@@ -79,12 +96,7 @@ def target_table(df: DataFrame, chosen: list[Target] | None = None) -> DataFrame
 def target_sizes(df: DataFrame) -> DataFrame:
     """(target_id, matches) of all targets in one pass over the profile."""
     stats = attribute_values(df)
-    conds = []
-    for t in targets():
-        cond: Column = F.lit(True)
-        for attr, share, side in t.required:
-            cond = cond & requirement(attr, share, side, stats[attr])
-        conds.append(F.when(cond, F.lit(t.target_id)))
+    conds = [F.when(condition(t, stats), F.lit(t.target_id)) for t in targets()]
     matched = df.select(F.explode(F.array_compact(F.array(*conds))).alias("target_id"))
     every = target_table(df).select("target_id")
     return every.join(matched.groupBy("target_id").agg(F.count("*").alias("matches")), "target_id", "left").select("target_id", F.coalesce("matches", F.lit(0)).alias("matches"))
