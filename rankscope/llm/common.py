@@ -1,17 +1,15 @@
-"""What several training-data operators share: word hashing, staged tables and connected components."""
+"""What several training-data operators share: word hashing and connected components."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 import numpy as np
 import xxhash
 from pyspark import cloudpickle
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 import rankscope
+from rankscope.plans.staging import discard, shared_dir, staged  # noqa: F401
 
 # Kernels travel with the task, so executors need no copy of this package.
 cloudpickle.register_pickle_by_value(rankscope)
@@ -22,23 +20,6 @@ MIX = np.uint64(0xBF58476D1CE4E5B9)
 CACHE = 250_000
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or one of our own where that is unset."""
-    held = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not held:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="rankscope-"))
-        held = spark.sparkContext.getCheckpointDir()
-    return held
-
-
-def staged(df: DataFrame, name: str) -> DataFrame:
-    """df written to the shared folder and read again; cuts the lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 class WordIds(dict):
     """Word bytes -> 64-bit hash, kept as long as the cache is small."""
 
@@ -94,11 +75,6 @@ def binaries(column) -> list[bytes | None]:
     return column.cast(pa.binary()).to_pylist()
 
 
-def whole_rows(df: DataFrame, *names: str) -> DataFrame:
-    """Only the columns an operator reads, whatever else the table holds."""
-    return df.select(*[df[n] for n in names])
-
-
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, component): the smallest node reachable over undirected links, for each node of a link.
 
@@ -115,8 +91,11 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         near = staged(labels.join(passed, "node", "left").select("node", "label", F.least("label", "near").alias("near")), "near")
         step = near.select(F.col("node").alias("near"), F.col("near").alias("far"))
         moved = staged(near.join(step, "near", "left").select("node", F.least("near", "far").alias("label"), (F.least("near", "far") < F.col("label")).alias("moved")), "moved")
+        discard(near, labels)
         labels = moved.select("node", "label")
+        labels._staged_path = moved._staged_path
         if moved.where("moved").isEmpty():
+            discard(both)
             return labels.withColumnRenamed("label", "component")
 
 
@@ -138,13 +117,3 @@ class Forest:
             return False
         self.up[max(i, j)] = min(i, j)
         return True
-
-
-
-
-def release(spark: SparkSession) -> None:
-    """Lets Spark drop the shuffle files of plans that nothing refers to any more."""
-    import gc
-
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()

@@ -3,10 +3,10 @@
 Unit vectors are projected on the leading principal dimensions, which keeps or shortens
 distances. Cells of width epsilon on these dimensions, compared one after the other, give the
 grid order. The ordered vectors are cut into blocks; blocks meet where their cells on the first
-two dimensions are equal or neighbours and their boxes are not farther apart than epsilon. A
-task joins two blocks by halving their sequences, skips halves that are provably distant, and
-computes cosines in double precision at the bottom. It returns link counts and the links that
-join something, never the pairs.
+two dimensions are equal or neighbours and their boxes on all projected dimensions are not farther
+apart than epsilon, which is decided on the boxes before any vector moves. A task joins two blocks
+by halving their sequences, skips halves that are provably distant, and computes cosines in double
+precision at the bottom. It returns link counts and the links that join something, never the pairs.
 """
 
 from __future__ import annotations
@@ -19,11 +19,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankscope.llm.common import Forest, components, release, staged
+from rankscope.llm.common import Forest, components, discard, staged
 
 COSINE = 0.98
-DIMENSIONS, GRID = 12, 4  # projected ones, and those whose cells order the vectors
-BLOCK = 384
+DIMENSIONS, GRID = 12, 8  # projected ones, and those whose cells order the vectors
+#: Vectors of a block; a task holds two. A vector moves once for each block near its own, so larger blocks move less.
+BLOCK = 1536
 BOTTOM = 64
 
 
@@ -94,7 +95,7 @@ def placed_kernel(v: np.ndarray, width: float):
             if len(same):
                 p[same, : v.shape[1]] = unit(batch.column(4).take(pa.array(same)).to_pylist()) @ v
             cells = np.floor(p[:, :GRID] / width).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(np.ascontiguousarray(cells[:, i])) for i in range(GRID)], pa.array([r.tobytes() for r in p], pa.binary())], [*batch.schema.names, *[f"c{i}" for i in range(GRID)], "place"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(np.ascontiguousarray(cells[:, i])) for i in range(GRID)], pa.array([r.tobytes() for r in p], pa.binary()), pa.FixedSizeListArray.from_arrays(pa.array(p.ravel()), DIMENSIONS).cast(pa.list_(pa.float64()))], [*batch.schema.names, *[f"c{i}" for i in range(GRID)], "place", "point"])
 
     return kernel
 
@@ -189,33 +190,34 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE) -> DataFrame:
     null or non-finite components, and those without label or id, link with nothing. Repeated
     rows count as other vectors. Equal vectors are joined once, with their number as weight.
     """
-    spark = vectors.sparkSession
     width = math.sqrt(2 - 2 * cosine) + 1e-9
     read = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.col("label").cast("string").alias("label"))
     named = staged(read.mapInArrow(named_kernel, "vec_id long, label string, size long, h1 long, h2 long, vector binary"), "named")
     good = named.where("size is not null and vec_id is not null")
     groups = staged(good.groupBy("label", "size", "h1", "h2").agg(F.min("vec_id").alias("rep"), F.count("*").alias("m")), "groups")
-    ones = staged(good.select("label", "size", "h1", "h2", F.col("vec_id").alias("rep"), "vector").join(groups, ["label", "size", "h1", "h2", "rep"]).dropDuplicates(["rep", "h1", "h2"]).select("label", "size", "rep", "m", "vector"), "ones")
+    ones = staged(good.select("label", "size", "h1", "h2", F.col("vec_id").alias("rep"), "vector").join(groups, ["label", "size", "h1", "h2", "rep"]).dropDuplicates(["label", "size", "rep", "h1", "h2"]).select("label", "size", "rep", "m", "vector"), "ones")
     common = ones.groupBy("size").count().orderBy(F.desc("count"), "size").limit(1).collect()
     size = common[0]["size"] if common else 1
     cells = [f"c{i}" for i in range(GRID)]
-    fields = "label string, size long, rep long, m long, vector binary, " + ", ".join(f"{c} int" for c in cells) + ", place binary"
+    fields = "label string, size long, rep long, m long, vector binary, " + ", ".join(f"{c} int" for c in cells) + ", place binary, point array<double>"
     placed = staged(ones.mapInArrow(placed_kernel(principal(ones, size), width), fields), "placed")
     n = placed.count()
     order = ["label", "size", *cells, "place", "rep"]
-    ordered = placed.repartitionByRange(max(1, min(20_000, n // (8 * BLOCK))), *order).sortWithinPartitions(*order)
+    ordered = placed.repartitionByRange(max(1, min(20_000, n // (2 * BLOCK))), *order).sortWithinPartitions(*order)
     blocks = staged(ordered.mapInArrow(block_kernel, f"{fields}, seq long").withColumn("block", F.spark_partition_id().cast("long") * (1 << 32) + F.col("seq")).drop("seq"), "blocks")
-    release(spark)
-    at = staged(blocks.groupBy("label", "size", "block", "c0", "c1").agg(*[f(c).alias(f"{name}{c}") for c in cells[2:] for name, f in (("l", F.min), ("h", F.max))]), "at")
-    x, around = at.alias("x"), F.explode(F.array(*[F.struct((F.col("c0") + i).alias("c0"), (F.col("c1") + j).alias("c1")) for i in (-1, 0, 1) for j in (-1, 0, 1)]))
-    y = at.withColumn("to", around).select("label", "size", F.col("to.c0").alias("c0"), F.col("to.c1").alias("c1"), F.col("block").alias("q"), *[F.col(f"{s}{c}").alias(f"{s}{c}q") for c in cells[2:] for s in "lh"])
-    meets = x.join(y, ["label", "size", "c0", "c1"]).where(F.col("block") <= F.col("q"))
-    for c in cells[2:]:
-        meets = meets.where((F.col(f"l{c}") <= F.col(f"h{c}q") + 1) & (F.col(f"l{c}q") <= F.col(f"h{c}") + 1))
-    pairs = staged(meets.select(F.col("block").alias("p"), "q").distinct().withColumn("task", F.xxhash64("p", "q")), "pairs")
-    sides = pairs.select("task", F.lit(1).alias("side"), F.col("p").alias("block")).unionByName(pairs.where("p <> q").select("task", F.lit(2).alias("side"), F.col("q").alias("block")))
-    found = staged(sides.join(blocks, "block").select("task", "side", "rep", "m", "vector", "place", *cells).groupBy("task").applyInArrow(task_kernel(cosine, width), "rep long, more long, other long"), "found")
-    release(spark)
+    discard(ones, placed)
+    box = [f(F.col("point")[i]).alias(f"{name}{i}") for i in range(DIMENSIONS) for name, f in (("l", F.min), ("h", F.max))]
+    boxes = staged(blocks.groupBy("label", "size", "block").agg(*box), "boxes")
+    at = staged(blocks.select("label", "size", "block", "c0", "c1").distinct(), "at")
+    around = F.explode(F.array(*[F.struct((F.col("c0") + i).alias("c0"), (F.col("c1") + j).alias("c1")) for i in (-1, 0, 1) for j in (-1, 0, 1)]))
+    near = at.withColumn("to", around).select("label", "size", F.col("to.c0").alias("c0"), F.col("to.c1").alias("c1"), F.col("block").alias("q"))
+    met = at.withColumnRenamed("block", "p").join(near, ["label", "size", "c0", "c1"]).where("p <= q").select("p", "q").distinct()
+    sides = [boxes.select(F.col("block").alias(x), *[F.col(f"{s}{i}").alias(f"{x}{s}{i}") for i in range(DIMENSIONS) for s in "lh"]) for x in "pq"]
+    gap = sum((F.pow(F.greatest(F.col(f"pl{i}") - F.col(f"qh{i}"), F.col(f"ql{i}") - F.col(f"ph{i}"), F.lit(0.0)), 2) for i in range(DIMENSIONS)), F.lit(0.0))
+    pairs = staged(met.join(sides[0], "p").join(sides[1], "q").where(gap <= width * width).select("p", "q"), "pairs")
+    rows = pairs.select("p", "q", F.lit(1).alias("side"), F.col("p").alias("block")).unionByName(pairs.where("p <> q").select("p", "q", F.lit(2).alias("side"), F.col("q").alias("block")))
+    found = staged(rows.join(blocks.drop("point"), "block").select("p", "q", "side", "rep", "m", "vector", "place", *cells).groupBy("p", "q").applyInArrow(task_kernel(cosine, width), "rep long, more long, other long"), "found")
+    discard(blocks, boxes, at, pairs)
     label = components(found.where("other is not null"), "rep", "other").select(F.col("node").alias("rep"), "component")
     counts = found.groupBy("rep").agg(F.sum("more").alias("more"))
     by = staged(groups.join(counts, "rep", "left").join(label, "rep", "left").select("label", "size", "h1", "h2", (F.coalesce("more", F.lit(0)) + F.col("m") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component")), "by")

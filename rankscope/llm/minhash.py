@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankscope.llm.common import Forest, WordIds, binaries, components, hashed, release, staged, windows
+from rankscope.llm.common import Forest, WordIds, binaries, components, discard, hashed, staged, windows
 
 WORDS, PERCENT = 5, 80
 ROWS, BANDS = 6, 40
@@ -161,7 +161,6 @@ def links_kernel(k: int, percent: int):
 
 def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
     """(rep, label): components of the sets that have a link, by the smallest rep. reps: (rep, k1, k2), one for each set."""
-    spark = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.xxhash64("text").alias("t"), "text").where("rep is not null and text is not null")
     own = texts.join(reps, "rep").select("rep", "t", "k1", "k2", "text")
     signed = staged(own.mapInArrow(signature_kernel(k), "rep long, t long, n long, sig binary, bands array<long>"), "signed")
@@ -169,10 +168,10 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
     # a bucket goes by its smallest set; a set joins the smallest of its buckets
     buckets = staged(filed.groupBy("band").agg(F.min("rep").alias("least"), F.max("rep").alias("most")).where("least < most").select("band", "least"), "buckets")
     member = staged(filed.join(buckets, "band").select("rep", "band", "least"), "member")
-    release(spark)
+    discard(buckets)
     heads = staged(member.groupBy("rep").agg(F.min("least").alias("head")), "heads")
     held = staged(signed.select("rep", "t", "n", "sig").join(heads, "rep").join(texts, ["rep", "t"]), "held")
-    release(spark)
+    discard(signed, heads)
 
     def blocks(label: DataFrame | None) -> DataFrame:
         """(rep, head, n, label, block): sets of one component apart where they fill a block of their own."""
@@ -181,9 +180,10 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
         sizes = staged(rows.groupBy("head", "tier", "label").agg(F.count("*").alias("m")), "sizes")
         large = sizes.where(F.col("m") >= BLOCK // 2).select("head", "tier", "label", "m")
         rest = sizes.where(F.col("m") < BLOCK // 2).groupBy("head", "tier").agg(F.sum("m").alias("rest"))
-        placed = staged(rows, "rows").join(large, ["head", "tier", "label"], "left").join(rest, ["head", "tier"], "left")
+        placed_rows = staged(rows, "rows")
+        placed = placed_rows.join(large, ["head", "tier", "label"], "left").join(rest, ["head", "tier"], "left")
         parts = lambda c: F.ceil(F.col(c) / float(BLOCK))
-        return staged(
+        out = staged(
             placed.select(
                 "rep",
                 "label",
@@ -195,6 +195,8 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
             ),
             "blocks",
         )
+        discard(sizes, placed_rows)
+        return out
 
     def compared(tasks: DataFrame, name: str) -> DataFrame:
         """tasks: (task, side, rep, label)."""
@@ -205,7 +207,7 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
     alone = first.select(F.col("block").alias("task"), F.lit(2).alias("side"), "rep", "label")
     heading = first.where("rep <> head").select(F.col("block").alias("task"), F.col("head").alias("rep")).distinct().select("task", F.lit(1).alias("side"), "rep", F.col("rep").alias("label"))
     found = compared(alone.unionByName(heading), "links")
-    release(spark)
+    discard(first)
     label = components(found).select(F.col("node").alias("rep"), F.col("component").alias("label"))
     # sets in buckets of more than one component have pairs left to compare
     second = blocks(label)
@@ -221,7 +223,7 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
     inner = open_.where("low <> high").select("block").distinct().select(F.col("block").alias("task"), F.lit(2).alias("side"), "block")
     sides = pairs.select("task", F.lit(1).alias("side"), F.col("p").alias("block")).union(pairs.select("task", F.lit(2).alias("side"), F.col("q").alias("block"))).union(inner)
     more = compared(sides.join(second.select("block", "rep", "label"), "block").select("task", "side", "rep", "label"), "more")
-    release(spark)
+    discard(held, member, second, at, mixed, open_, pairs)
     return components(found.unionByName(more)).select(F.col("node").alias("rep"), F.col("component").alias("label"))
 
 
@@ -237,7 +239,6 @@ def near_duplicates(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) ->
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     named = staged(rows.mapInArrow(sets_kernel(k), "doc_id long, n_shingles long, k1 long, k2 long"), "sets")
     reps = staged(named.where("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep")).where("rep is not null"), "reps")
-    release(docs.sparkSession)
     label = links(rows, reps, k, percent)
     names = staged(reps.join(label, "rep", "left").select("k1", "k2", F.coalesce("label", "rep").alias("label")), "names")
     both = named.join(names, ["k1", "k2"], "left")

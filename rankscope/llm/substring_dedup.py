@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rankscope.llm.common import WordIds, binaries, hashed, release, staged, windows, within
+from rankscope.llm.common import WordIds, binaries, discard, hashed, staged, windows, within
 
 WINDOW, ANCHOR = 35, 10
 LEAST = -(1 << 63)
@@ -92,22 +92,20 @@ def window_kernel(window: int, k: int):
 
 def index_of(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(texts in several rows, runs that can repeat by text, index of the repeated runs)."""
-    spark = docs.sparkSession
     rows = keyed(docs.select("doc_id", "text").where("text is not null"))
     texts = staged(rows.groupBy("_k1", "_k2").agg(F.count("*").alias("copies"), F.min("_id").alias("least"), F.max("_id").alias("most")), "texts")
     anchors = rows.select("_k1", "_k2", "text").mapInArrow(anchor_kernel(window, k), "_k1 long, _k2 long, anchor long, n long")
     anchors = staged(anchors.groupBy("_k1", "_k2", "anchor").agg(F.max("n").alias("n")), "anchors")
     repeated = staged(anchors.groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor"), "repeated")
-    release(spark)
     ours = staged(anchors.select("_k1", "_k2", "anchor").join(repeated, "anchor", "left_semi").groupBy("_k1", "_k2").agg(F.collect_list("anchor").alias("anchors")), "ours")
+    discard(anchors, repeated)
     wanted = staged(ours.join(texts, ["_k1", "_k2"]), "wanted")
-    release(spark)
+    discard(ours)
     one = rows.withColumnRenamed("_id", "least").join(wanted, ["_k1", "_k2", "least"]).select("_k1", "_k2", "copies", "least", "most", "anchors", "text")
     runs = staged(one.mapInArrow(window_kernel(window, k), "_k1 long, _k2 long, copies long, least long, most long, starts array<int>, hashes array<long>"), "runs")
-    release(spark)
+    discard(wanted)
     every = runs.select(F.least("copies", F.lit(2)).alias("copies"), "least", "most", F.explode("hashes").alias("hash"))
     index = staged(every.groupBy("hash").agg(F.sum("copies").alias("n"), F.min("least").alias("first"), F.max("most").alias("last")).where("n > 1").select("hash", "first", "last"), "index")
-    release(spark)
     return texts.where("copies > 1"), runs, index
 
 
