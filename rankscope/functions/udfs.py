@@ -75,5 +75,9 @@ def register_sql(spark: SparkSession) -> None:
     """SQL functions over arrays of scores; no Python runs in them."""
     spark.sql("create or replace temporary function first_sum(s array<double>, n int) returns double return aggregate(slice(s, 1, n), 0D, (a, x) -> a + x)")
     spark.sql("create or replace temporary function score_mass(own array<double>, joint array<double>, n int) returns double return case when aggregate(slice(joint, 1, n), 0D, (a, x) -> a + x) = 0 then 1D else aggregate(slice(own, 1, n), 0D, (a, x) -> a + x) / aggregate(slice(joint, 1, n), 0D, (a, x) -> a + x) end")
+    gain = "coalesce(try_element_at({0}, r), 0D) / greatest(1D, log2(r))"
+    step = f"named_struct('a', x.a + {gain.format('own')}, 'b', x.b + {gain.format('joint')}, 's', x.s + if(x.b + {gain.format('joint')} = 0, 1D, (x.a + {gain.format('own')}) / (x.b + {gain.format('joint')})))"
+    whole = f"aggregate(sequence(1, least(n, size(joint))), named_struct('a', 0D, 'b', 0D, 's', 0D), (x, r) -> {step}, x -> x.s / least(n, size(joint)))"
+    spark.sql(f"create or replace temporary function ndcg_mean(own array<double>, joint array<double>, n int) returns double return if(least(n, size(joint)) <= 0, 1D, {whole})")
     spark.udtf.register("enumerate_intervals", EnumerateIntervals)
     spark.udtf.register("explain_cluster", ExplainCluster)

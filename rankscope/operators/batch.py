@@ -114,6 +114,16 @@ def many_lists(df: DataFrame, kinds: dict[str, str], chosen: list[Target], n: in
     return Lists(lists, stats, 1000 * (time.perf_counter() - began))
 
 
+def one_list(df: DataFrame, kinds: dict[str, str], n: int = 100, max_bins: int = 5) -> Lists:
+    """Lists of one scored set as those of a single target, numbered 0."""
+    from rankscope.operators import buckets
+
+    began = time.perf_counter()
+    domains = buckets.attr_domains(df, kinds, max_bins)
+    lists = buckets.bucket_top_lists(df, domains, n).select(F.lit(0).alias("target_id"), "attr", F.col("pos").alias("code"), "item_id", "score", "rk")
+    return Lists(staged(lists, "lists"), df.agg(F.lit(0).alias("target_id"), F.count("*").alias("matches")), 1000 * (time.perf_counter() - began))
+
+
 def with_positions(lists: DataFrame) -> DataFrame:
     """lists with pos, the place of a bucket among those of its target that hold items, for attributes of more than one."""
     cells = lists.select("target_id", "attr", "code").distinct()

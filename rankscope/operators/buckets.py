@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from rankscope.operators.top import COMPETITION, top_n
+from rankscope.plans.staging import discard, staged
 from rankscope.sources.catalog import ORDERED, UNORDERED
 
 VALUE, WIDTH, DEPTH, CUTS = "value", "width", "depth", "cuts"
@@ -80,7 +81,7 @@ def attr_domains(df: DataFrame, kinds: dict[str, str], max_bins: int = 5, mode:
     found: dict[str, list] = {}
     if few:
         long = df.select(*[F.col(a).cast("double").alias(a) for a in few]).unpivot([], few, "attr", "v").where("v is not null")
-        for r in long.groupBy("attr", "v").count().collect():  # attributes of few values
+        for r in few_values(long, few):
             found.setdefault(r.attr, []).append((r.v, r["count"]))
     out: dict[str, Domain] = {}
     for a in ordered:
@@ -107,15 +108,24 @@ def attr_domains(df: DataFrame, kinds: dict[str, str], max_bins: int = 5, mode:
     unordered = [a for a, k in kinds.items() if k == UNORDERED]
     if unordered:
         long = df.select(*[F.col(a).cast("string").alias(a) for a in unordered]).unpivot([], unordered, "attr", "v").where("v is not null")
-        rows = long.groupBy("attr", "v").count().limit(MAX_VALUES * len(unordered) + 1).collect()
-        if len(rows) > MAX_VALUES * len(unordered):
-            raise ValueError(f"unordered attributes have over {MAX_VALUES} values; leave them out or group their values")
+        rows = few_values(long, unordered)
         for a in unordered:
             own = sorted((r.v, r["count"]) for r in rows if r.attr == a)
             out[a] = Domain(a, UNORDERED, VALUE, [Bucket(i, v, v, n, v) for i, (v, n) in enumerate(own)])
     return [out[a] for a in kinds if a in out and (len(out[a].buckets) > 1 or not drop_single)]
 
 
+def few_values(long: DataFrame, attrs: list[str]) -> list:
+    """(attr, v, count) of attributes with at most MAX_VALUES values each; more is an error before anything comes to the driver."""
+    counts = staged(long.groupBy("attr", "v").count(), "values")
+    wide = counts.groupBy("attr").agg(F.count("*").alias("n")).where(F.col("n") > MAX_VALUES).limit(1).collect()
+    if wide:
+        raise ValueError(f"{wide[0].attr} has {wide[0].n} values, over {MAX_VALUES}; leave it out, group its values or give it bins")
+    out = counts.collect()  # at most MAX_VALUES an attribute
+    discard(counts)
+    return out
+
+
 def fmt(v: float) -> str:
     return str(int(v)) if float(v).is_integer() and abs(v) < 1e15 else repr(float(v))
 
@@ -152,7 +162,12 @@ def bucket_top_lists(df: DataFrame, domains: list[Domain], n: int, ties: str = C
         rows = rows.join(F.broadcast(floors), ["attr", "pos"], "left").where("floor is null or score >= floor").drop("floor")
     lists = top_n(rows, [*keys, "attr", "pos"], n, ties, salts)
     if max_list_rows:
-        sizes = lists.groupBy(*keys, "attr", "pos").count().where(F.col("count") > max_list_rows).limit(1).collect()
-        if sizes:
-            raise ValueError(f"a list of {sizes[0]['attr']} holds {sizes[0]['count']} items; use ties='strict'")
+        check_lists(lists, max_list_rows, keys)
     return lists.select(*keys, "attr", "pos", "item_id", "score", "rk")
+
+
+def check_lists(lists: DataFrame, max_list_rows: int, keys: list[str] | None = None) -> None:
+    """A list that ties make longer than max_list_rows is an error: it would be one array, or one task's work, later on."""
+    sizes = lists.groupBy(*(keys or []), "attr", "pos").count().where(F.col("count") > max_list_rows).limit(1).collect()
+    if sizes:
+        raise ValueError(f"a list of {sizes[0]['attr']} holds {sizes[0]['count']} items; use ties='strict', or a score that tells items apart")

@@ -1,7 +1,8 @@
 """Baseline: subspace clustering on a density grid, with or without the score or rank as one more dimension.
 
-Units of equal width that hold a share of all items are dense. Dense units of k dimensions
-join to candidates of k+1; a candidate is counted by the items that lie in all its units.
+Units of equal width that hold a share of all items are dense. Items of the same units are one
+cell with a count, so D is read once and the levels grow over cells. Dense units of k dimensions
+join to candidates of k+1; a candidate is counted by the cells that lie in all its units.
 Adjacent dense units of a subspace form regions, which a few maximal boxes describe.
 """
 
@@ -13,7 +14,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rankscope.operators.buckets import WIDTH, Domain, attr_domains
-from rankscope.plans.staging import staged
+from rankscope.operators.subspaces import met
+from rankscope.plans.staging import discard, staged
 from rankscope.sources.catalog import ORDERED
 
 
@@ -43,18 +45,19 @@ def with_rank_bins(df: DataFrame, bins: int = 5) -> DataFrame:
 
 def dense_units(members: DataFrame, theta: float, max_dim: int | None = None, max_level_rows: int = 1_000_000) -> DataFrame:
     """(dim, units, support, share): all dense units, level by level."""
-    total = members.count()
+    cells = staged(members.groupBy("units").agg(F.count("*").alias("n")).withColumn("cell", F.monotonically_increasing_id()), "cells")
+    total = cells.agg(F.sum("n")).first()[0] or 0
     least = max(1, math.ceil(theta * total - 1e-9))
-    own = staged(members.select("item_id", F.explode("units").alias("unit")), "units")
-    one = own.groupBy("unit").agg(F.count("*").alias("support")).where(F.col("support") >= least)
+    own = cells.select("cell", "n", F.explode("units").alias("unit"))
+    one = own.groupBy("unit").agg(F.sum("n").alias("support")).where(F.col("support") >= least)
     level = staged(one.select(F.lit(1).alias("dim"), F.array("unit").alias("units"), "support"), "dense1")
-    held = staged(own.join(F.broadcast(one.select("unit")), "unit").select("item_id", "unit"), "held")
-    out, at = level, staged(held.select("item_id", F.col("unit").alias("key"), F.split_part("unit", F.lit("#"), F.lit(1)).alias("last")), "at")
+    held = staged(own.join(F.broadcast(level.select(F.col("units")[0].alias("unit"))), "unit").select("cell", "n", "unit"), "held")  # at most attributes x bins units
+    out, at = level, staged(held.select("cell", "n", F.col("unit").alias("key"), F.split_part("unit", F.lit("#"), F.lit(1)).alias("last")), "at")
     dim = 1
     while max_dim is None or dim < max_dim:
-        step = held.select("item_id", "unit", F.split_part("unit", F.lit("#"), F.lit(1)).alias("attr"))
-        wide = at.join(step, "item_id").where(F.col("last") < F.col("attr")).select("item_id", F.concat_ws("&", "key", "unit").alias("key"), F.col("attr").alias("last"))
-        good = staged(wide.groupBy("key").agg(F.count("*").alias("support")).where(F.col("support") >= least), f"dense{dim + 1}")
+        step = held.select("cell", "unit", F.split_part("unit", F.lit("#"), F.lit(1)).alias("attr"))
+        wide = at.join(step, "cell").where(F.col("last") < F.col("attr")).select("cell", "n", F.concat_ws("&", "key", "unit").alias("key"), F.col("attr").alias("last"))
+        good = staged(wide.groupBy("key").agg(F.sum("n").alias("support")).where(F.col("support") >= least), f"dense{dim + 1}")
         n = good.limit(max_level_rows + 1).count()
         if not n:
             break
@@ -62,7 +65,8 @@ def dense_units(members: DataFrame, theta: float, max_dim: int | None = None, ma
             raise ValueError(f"over {max_level_rows} dense units of {dim + 1} dimensions; raise theta or set max_dim")
         dim += 1
         out = out.unionByName(good.select(F.lit(dim).alias("dim"), F.split("key", "&").alias("units"), "support"))
-        at = staged(wide.join(good.select("key"), "key", "left_semi"), "at")
+        last, at = at, staged(wide.join(good.select("key"), "key", "left_semi"), "at")
+        discard(last)
     return out.withColumn("share", F.round(F.col("support") / total, 6))
 
 
@@ -81,7 +85,11 @@ def dense_regions(units: DataFrame) -> DataFrame:
     label = staged(keyed.select("key", F.col("key").alias("region")), "regions")
     while True:
         near = both.join(label.select(F.col("key").alias("other"), F.col("region").alias("theirs")), "other").groupBy("key").agg(F.min("theirs").alias("theirs"))
-        new = staged(label.join(near, "key", "left").select("key", F.least("region", "theirs").alias("region"), F.coalesce(F.col("theirs") < F.col("region"), F.lit(False)).alias("moved")), "regions")
+        near = staged(label.join(near, "key", "left").select("key", "region", F.least("region", "theirs").alias("best")), "near")
+        # labels of labels: long chains shorten by half a round
+        step = near.select(F.col("key").alias("best"), F.col("best").alias("far"))
+        new = staged(near.join(step, "best", "left").select("key", F.least("best", "far").alias("region"), (F.least("best", "far") < F.col("region")).alias("moved")), "regions")
+        discard(near)
         label = new.select("key", "region")
         if new.where("moved").isEmpty():
             return keyed.join(label, "key")
@@ -159,9 +167,9 @@ def maximal_units(units: DataFrame) -> DataFrame:
 
 def region_members(members: DataFrame, regions: DataFrame) -> DataFrame:
     """(region, item_id): items of the dense units of each region."""
-    keyed = regions.select(F.concat_ws("/", "dim", "region").alias("region"), F.col("units").alias("want"), F.element_at("units", 1).alias("first"))
-    rows = members.select("item_id", "units", F.explode("units").alias("first")).join(keyed, "first")
-    return rows.where(F.size(F.array_except("want", "units")) == 0).select("region", "item_id").distinct()
+    keyed = regions.select(F.concat_ws("/", "dim", "region").alias("region"), F.col("units").alias("ids"))
+    rows = members.select("item_id", F.lit(0.0).alias("score"), F.col("units").alias("has"))
+    return met(rows, keyed, "region").select("region", "item_id").distinct()
 
 
 def kmeans_items(df: DataFrame, attrs: list[str], k: int = 10, seed: int = 42) -> DataFrame:

@@ -41,11 +41,12 @@ def splits(span_top: DataFrame, theta: float, n: int, short_lists: str = "litera
     """(attr, lo, hi, cut, left, right, mixed): how many items of a span's list lie on each side of a cut, and whether neither side has theta of it."""
     check_threshold(theta, "theta_dom")
     keys = [*(by or []), "attr", "lo", "hi"]
-    per = span_top.where("lo < hi").groupBy(*keys).agg(F.collect_list("pos").alias("at"))
-    cut = per.select(*keys, "at", F.explode(F.sequence("lo", F.col("hi") - 1)).alias("cut"))
-    left = F.size(F.filter("at", lambda p: p <= F.col("cut")))
-    whole = F.lit(need(theta, n)) if short_lists == "literal" else F.ceil(theta * F.least(F.lit(n), F.size("at")) - 1e-9)
-    out = cut.select(*keys, "cut", left.alias("left"), (F.size("at") - left).alias("right"), whole.alias("need"))
+    counts = span_top.where("lo < hi").groupBy(*keys, "pos").agg(F.count("*").cast("int").alias("m"))
+    per = counts.groupBy(*keys).agg(F.collect_list(F.struct("pos", "m")).alias("at"), F.sum("m").cast("int").alias("items"))  # an entry a bucket
+    cut = per.select(*keys, "at", "items", F.explode(F.sequence("lo", F.col("hi") - 1)).alias("cut"))
+    left = F.aggregate("at", F.lit(0), lambda s, x: s + F.when(x["pos"] <= F.col("cut"), x["m"]).otherwise(0))
+    whole = F.lit(need(theta, n)) if short_lists == "literal" else F.ceil(theta * F.least(F.lit(n), F.col("items")) - 1e-9)
+    out = cut.select(*keys, "cut", left.alias("left"), (F.col("items") - left).alias("right"), whole.alias("need"))
     return out.withColumn("mixed", (F.col("left") < F.col("need")) & (F.col("right") < F.col("need")))
 
 

@@ -118,6 +118,16 @@ def redundancy(items: DataFrame, key: str = "cluster_id") -> DataFrame:
     return joined.select("a", "b", F.round(F.col("m") / (F.col("n") + F.col("k") - F.col("m")), 6).alias("jaccard"))
 
 
+def listing(parts: dict[str, DataFrame], depth: int = 10) -> DataFrame:
+    """(place, method, label, dim, items): the leading clusters of each method side by side; parts have label, dim, items and lead, by which they fall."""
+    out = None
+    for name, rows in parts.items():
+        best = rows.orderBy(F.desc("lead"), "label").limit(depth)
+        one = best.select(F.row_number().over(Window.orderBy(F.desc("lead"), "label")).alias("place"), F.lit(name).alias("method"), "label", "dim", F.col("items").cast("long").alias("items"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def coverage(items: DataFrame, df: DataFrame) -> DataFrame:
     """One row: items of D in any cluster, and their share."""
     got = items.select("item_id").distinct().join(df.select("item_id"), "item_id", "left_semi").agg(F.count("*").alias("covered"))

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from rankscope.operators.buckets import Domain
+from rankscope.operators.subspaces import met
 from rankscope.plans.staging import staged
 
 
@@ -107,6 +108,4 @@ def more_clusters(clusters: DataFrame, shown: DataFrame, page: int = 1, size: in
 
 def cluster_items(df: DataFrame, clusters: DataFrame, members: DataFrame) -> DataFrame:
     """(cluster_id, item_id, score): full contents of clusters from D."""
-    keyed = clusters.select("cluster_id", F.col("ids").alias("want"), F.element_at("ids", 1).alias("first"))
-    rows = members.select("item_id", "score", "has", F.explode("has").alias("first")).join(F.broadcast(keyed), "first")
-    return rows.where(F.size(F.array_except("want", "has")) == 0).select("cluster_id", "item_id", "score").join(df.select("item_id"), "item_id", "left_semi")
+    return met(members, clusters, "cluster_id").join(df.select("item_id"), "item_id", "left_semi").select("cluster_id", "item_id", "score")

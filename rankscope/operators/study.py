@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 DEPTH = 10
+#: Coefficients of the approximation of the complementary error function. Fixed values.
+ERFC_P, ERFC = 0.3275911, (0.254829592, -0.284496736, 1.421413741, -1.453152027, 1.061405429)
 
 
 def marked(log: DataFrame, depth: int = DEPTH) -> DataFrame:
@@ -53,6 +55,26 @@ def study_significance(log: DataFrame) -> DataFrame:
     return l.join(r, F.col("l.treatment") < F.col("r.treatment")).select(F.col("l.treatment").alias("a"), F.col("r.treatment").alias("b"), F.round(z, 6).alias("z"))
 
 
+def erfc(x: Column) -> Column:
+    """Complementary error function of x >= 0, within 1.5e-7: a polynomial in 1 / (1 + p x) with fixed coefficients."""
+    t = 1 / (1 + ERFC_P * x)
+    total = F.lit(0.0)
+    for c in reversed(ERFC):
+        total = (total + c) * t
+    return total * F.exp(-x * x)
+
+
+def group_significance(log: DataFrame) -> DataFrame:
+    """(a, b, with_a, with_b, z, p) for each pair of treatments: the share of searches in which a group was faved, pooled, two-sided."""
+    s = log.groupBy("treatment").agg(F.count("*").alias("n"), F.count_if(F.size("faved_groups") > 0).alias("k"))
+    l, r = s.alias("l"), s.alias("r")  # noqa: E741
+    a, b, n, m = (F.col(c).cast("double") for c in ("l.k", "r.k", "l.n", "r.n"))
+    pooled = (a + b) / (n + m)
+    z = F.when((pooled == 0) | (pooled == 1), 0.0).otherwise((a / n - b / m) / F.sqrt(pooled * (1 - pooled) * (1 / n + 1 / m)))
+    rows = l.join(r, F.col("l.treatment") < F.col("r.treatment")).select(F.col("l.treatment").alias("a"), F.col("r.treatment").alias("b"), F.col("l.k").alias("with_a"), F.col("r.k").alias("with_b"), z.alias("z"))
+    return rows.select("a", "b", "with_a", "with_b", F.round("z", 6).alias("z"), F.round(erfc(F.abs("z") / math.sqrt(2)), 5).alias("p"))
+
+
 def study_cube(log: DataFrame) -> DataFrame:
     """Searches by treatment and outcome with all margins."""
     return marked(log).cube("treatment", "productive").agg(F.count("*").alias("searches"), F.sum("n_faves").alias("faves"), F.grouping_id().cast("int").alias("gid"))

@@ -132,6 +132,24 @@ def topdown_subspaces(lists: DataFrame, least: int, max_dim: int | None = None,
     return found.select(F.size("ids").alias("dim"), "ids", F.split_part(F.element_at("ids", -1), F.lit("#"), F.lit(1)).alias("last_attr"), "items", F.size("items").alias("hits"))
 
 
+def exhaustive_subspaces(lists: DataFrame, n: int, theta: float, most: int = 2_000_000) -> DataFrame:
+    """Every choice of one interval of each of some attributes, counted, and only then cut to those that reach theta: the worst case that growth avoids.
+
+    Over most choices of one size is an error.
+    """
+    check_threshold(theta, "theta_q")
+    level = level_one(lists, n, theta)
+    out, dim = level, 1
+    while True:
+        level, dim = staged(candidates(level), f"every{dim + 1}"), dim + 1
+        rows = level.limit(most + 1).count()
+        if not rows:
+            return out
+        if rows > most:
+            raise ValueError(f"over {most} choices of {dim} intervals; exhaustive search is for few attributes")
+        out = out.unionByName(level.where(F.col("hits") >= need(theta, n)))
+
+
 def memberships(df: DataFrame, domains: list[Domain], present: DataFrame) -> DataFrame:
     """(item_id, score, has): the present intervals that each item of D lies in."""
     rows = present.select("attr", "lo", "hi").collect()  # at most attributes x buckets squared
@@ -143,13 +161,31 @@ def memberships(df: DataFrame, domains: list[Domain], present: DataFrame) -> Dat
     return df.select("item_id", "score", F.array_compact(F.array(*parts)).alias("has"))
 
 
+#: Subspaces that are sent to every task; more are dealt out by an interval of theirs, each hot one over SALTS parts.
+SENT, SALTS = 50_000, 32
+
+
+def met(members: DataFrame, subs: DataFrame, *names: str) -> DataFrame:
+    """(names of subs, item_id, score): the items of D that lie in all intervals of a subspace; subs has ids.
+
+    An interval may hold most of D. Few subspaces go to the rows, so that D is not moved; many
+    meet the rows in parts of each interval.
+    """
+    keyed = subs.select(*names, F.col("ids").alias("want"), F.element_at("ids", 1).alias("first"))
+    rows = members.select("item_id", "score", "has", F.explode("has").alias("first"))
+    if keyed.limit(SENT + 1).count() <= SENT:
+        both = rows.join(F.broadcast(keyed), "first")
+    else:
+        salted = keyed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        both = rows.withColumn("salt", F.pmod(F.xxhash64("item_id"), F.lit(SALTS)).cast("int")).join(salted, ["first", "salt"])
+    return both.where(F.size(F.array_except("want", "has")) == 0).select(*names, "item_id", "score")
+
+
 def subspace_top(members: DataFrame, subs: DataFrame, n: int) -> DataFrame:
     """(ids, item_id, score, rk): best-N list of each subspace from D itself."""
     from rankscope.operators.top import top_n
 
-    keyed = subs.select(F.array_join("ids", "&").alias("key"), F.col("ids").alias("want"), F.element_at("ids", 1).alias("first"))
-    rows = members.select("item_id", "score", "has", F.explode("has").alias("first")).join(keyed, "first").where(F.size(F.array_except("want", "has")) == 0)
-    return top_n(rows.select("key", "item_id", "score"), ["key"], n)
+    return top_n(met(members, subs.withColumn("key", F.array_join("ids", "&")), "key"), ["key"], n)
 
 
 def overlap_literal(members: DataFrame, subs: DataFrame, lists: DataFrame, n: int) -> DataFrame:
@@ -179,9 +215,10 @@ def own_scores(members: DataFrame, subs: DataFrame, n: int, factor: int = 8, sta
         last = reach * n >= total
         line = None if last else members.agg(F.percentile_approx("score", 1 - reach * n / total, 10000)).first()[0]
         part = members if last else members.where(F.col("score") >= line)
-        keyed = rest.select("key", F.col("ids").alias("want"), F.element_at("ids", 1).alias("first"))
-        rows = part.select("item_id", "score", "has", F.explode("has").alias("first")).join(keyed, "first").where(F.size(F.array_except("want", "has")) == 0)
-        got = staged(rows.groupBy("key").agg(F.slice(F.reverse(F.array_sort(F.collect_list("score"))), 1, n).alias("own")), "own")
+        from rankscope.operators.top import top_n
+
+        best = top_n(met(part, rest, "key"), ["key"], n, "strict")  # no array is longer than n
+        got = staged(best.groupBy("key").agg(F.reverse(F.array_sort(F.collect_list("score"))).alias("own")), "own")
         if last:
             return got if out is None else out.unionByName(got)
         done = got.where(F.size("own") >= n)

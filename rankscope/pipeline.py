@@ -21,6 +21,9 @@ class Preset:
     max_bins: int = 5
 
 
+#: Items of a list, ties of the last rank included.
+MAX_LIST_ROWS = 100_000
+
 STUDY, COMPARE, PERF = Preset(0.7, 0.51), Preset(0.51, 0.7), Preset(0.51, 0.51)
 
 
@@ -40,13 +43,14 @@ class Run:
 
 
 def grid(df: DataFrame, kinds: dict[str, str], preset: Preset, **options) -> Run:
-    """Stages 1 and 2. options: ties, floors (a sampled fraction), salts, mode, cuts, tight_mode, short_lists, strategy, guard, drop_full_domain."""
+    """Stages 1 and 2. options: ties, max_list_rows (a list made longer by ties is an error), floors (a sampled fraction), salts, mode, cuts, tight_mode, short_lists, strategy, guard, drop_full_domain."""
     began = time.perf_counter()
     domains = buckets.attr_domains(df, kinds, preset.max_bins, options.get("mode", "auto"), options.get("cuts"))
     run = Run(preset, domains)
     floors = buckets.score_floors(df, domains, preset.n_top, options["floors"]) if options.get("floors") else None
     ties = options.get("ties", "competition")
     run.lists = staged(buckets.bucket_top_lists(df, domains, preset.n_top, ties, floors=floors, salts=options.get("salts", 0)), "lists")
+    buckets.check_lists(run.lists, options.get("max_list_rows", MAX_LIST_ROWS))
     run.ms["stage1"] = 1000 * (time.perf_counter() - began)
     began = time.perf_counter()
     run.spans = intervals.span_table(run.lists, domains)
@@ -73,6 +77,15 @@ def grow(run: Run, df: DataFrame | None = None, measure: str = OVERLAP, **option
     return run
 
 
+def clusters_of_lists(lists: DataFrame, domains: list[buckets.Domain], preset: Preset, min_dim: int = 1) -> DataFrame:
+    """Clusters from bucket lists alone, such as those a stream keeps; D is not read."""
+    tops = staged(intervals.span_lists(lists, domains, preset.n_top), "spans")
+    present = staged(intervals.expand_intervals(intervals.span_table(lists, domains), intervals.splits(tops, preset.theta_dom, preset.n_top)), "present")
+    listed = staged(intervals.interval_lists(tops, present), "tops")
+    subs = subspaces.grow_subspaces(listed, preset.n_top, preset.theta_q)
+    return selection.with_labels(selection.maximal(subs).where(F.col("dim") >= min_dim), domains)
+
+
 def ranked_clusters(df: DataFrame, kinds: dict[str, str], preset: Preset = STUDY, min_dim: int = 1, **options) -> tuple[Run, DataFrame]:
     """Clusters of D with labels and the totals of their ten best items.
 

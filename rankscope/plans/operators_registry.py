@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from rankscope import pipeline
 from rankscope.functions import udfs
 from rankscope.operators import top
+from rankscope.plans import registry
 from rankscope.sources import catalog, formats
 from rankscope.streaming import events as streams
 from rankscope.streaming import grid as stream_grid
@@ -102,12 +105,12 @@ op("op_set_intersect", lambda t: t.orders.select("o_custkey").intersect(t.custom
 op("op_set_except", lambda t: t.customer.select("c_custkey").exceptAll(t.orders.select("o_custkey")), "SELECT c_custkey FROM customer EXCEPT ALL SELECT o_custkey FROM orders")
 op("op_set_union", lambda t: t.region.select(col("r_name").alias("name")).unionByName(t.nation.select(col("n_name").alias("name"))), "SELECT r_name AS name FROM region UNION ALL SELECT n_name FROM nation")
 op("op_unpivot", lambda t: t.part.select("p_partkey", col("p_size").cast("double").alias("size"), col("p_retailprice").alias("price")).unpivot(["p_partkey"], ["size", "price"], "attr", "v"), "SELECT p_partkey, 'size' AS attr, CAST(p_size AS DOUBLE) AS v FROM part UNION ALL SELECT p_partkey, 'price', p_retailprice FROM part")
-op("op_explode", lambda t: t.embeddings.select("vec_id", F.posexplode(F.slice("embedding", 1, 3)).alias("i", "x")).select("vec_id", "i", F.round(col("x").cast("double"), 6).alias("x")), "SELECT vec_id, CAST(i AS INTEGER) AS i, round(CAST(embedding[i + 1] AS DOUBLE), 6) AS x FROM embeddings, range(3) r(i)")
+op("op_explode", lambda t: t.embeddings.select("vec_id", F.posexplode("embedding").alias("i", "x")).select("vec_id", "i", F.round(col("x").cast("double"), 6).alias("x")), "SELECT vec_id, CAST(i AS INTEGER) AS i, round(CAST(embedding[i + 1] AS DOUBLE), 6) AS x FROM (SELECT vec_id, embedding, unnest(range(len(embedding))) AS i FROM embeddings)")
 op("op_string", lambda t: t.pages.select("page_id", F.upper(F.regexp_extract("url", "://([^/?#]+)", 1)).alias("host"), F.lpad(F.length("url").cast("string"), 5, "0").alias("n"), F.split_part("url", F.lit(":"), F.lit(1)).alias("scheme"), F.levenshtein(F.substring("url", 1, 8), F.lit("https://")).alias("far")), "SELECT page_id, upper(regexp_extract(url, '://([^/?#]+)', 1)) AS host, lpad(CAST(length(url) AS VARCHAR), 5, '0') AS n, split_part(url, ':', 1) AS scheme, levenshtein(url[1:8], 'https://') AS far FROM pages")
 op("op_date", lambda t: t.orders.select("o_orderkey", F.dayofweek("o_orderdate").alias("dow"), F.datediff(F.lit("2002-01-01"), "o_orderdate").alias("age"), at(F.date_trunc("month", "o_orderdate")).alias("m"), at(col("o_orderdate") + F.expr("interval 3 days")).alias("due")), f"SELECT o_orderkey, CAST(dayofweek(o_orderdate) + 1 AS INTEGER) AS dow, date_diff('day', CAST(o_orderdate AS DATE), DATE '2002-01-01') AS age, {AT.format('date_trunc(' + chr(39) + 'month' + chr(39) + ', o_orderdate)')} AS m, {AT.format('o_orderdate + INTERVAL 3 DAY')} AS due FROM orders")
 op("op_math", lambda t: t.customer.select("c_custkey", F.abs("c_acctbal").alias("a"), F.greatest(col("c_acctbal"), F.lit(0.0)).alias("g"), F.round(F.sqrt(F.abs("c_acctbal")), 6).alias("s"), F.round(F.sin("c_acctbal"), 6).alias("t"), F.round(F.log2(F.abs("c_acctbal") + 1), 6).alias("l")), "SELECT c_custkey, abs(c_acctbal) AS a, greatest(c_acctbal, 0.0) AS g, round(sqrt(abs(c_acctbal)), 6) AS s, round(sin(c_acctbal), 6) AS t, round(log2(abs(c_acctbal) + 1), 6) AS l FROM customer")
 op("op_array", lambda t: t.orders.groupBy("o_custkey").agg(F.array_sort(F.collect_set("o_orderpriority")).alias("p")).select("o_custkey", F.size("p").cast("long").alias("n"), F.array_join("p", ",").alias("p"), F.exists("p", lambda x: x.startswith("1")).alias("urgent")), "SELECT o_custkey, len(p) AS n, array_to_string(p, ',') AS p, list_bool_or(list_transform(p, lambda x: starts_with(x, '1'))) AS urgent FROM (SELECT o_custkey, list_sort(list(DISTINCT o_orderpriority)) AS p FROM orders GROUP BY o_custkey)")
-op("op_map", lambda t: t.customer.groupBy("c_mktsegment").agg(F.map_from_entries(F.collect_list(F.struct("c_custkey", "c_acctbal"))).alias("m")).select("c_mktsegment", F.size(F.map_filter("m", lambda k, v: v > 5000)).cast("long").alias("rich"), F.array_max(F.map_keys("m")).alias("top")), "SELECT c_mktsegment, count(*) FILTER (c_acctbal > 5000) AS rich, max(c_custkey) AS top FROM customer GROUP BY c_mktsegment")
+op("op_map", lambda t: t.lineitem.groupBy("l_orderkey", "l_linenumber").agg(F.max("l_quantity").alias("q")).groupBy("l_orderkey").agg(F.map_from_entries(F.collect_list(F.struct("l_linenumber", "q"))).alias("m")).select("l_orderkey", F.size(F.map_filter("m", lambda k, v: v > 25)).cast("long").alias("large"), F.array_max(F.map_keys("m")).alias("last")), "SELECT l_orderkey, count(DISTINCT l_linenumber) FILTER (l_quantity > 25) AS large, max(l_linenumber) AS last FROM lineitem GROUP BY l_orderkey")  # a map holds one order's lines
 op("op_json", lambda t: t.events.select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k"), F.from_json("props", "k int")["k"].alias("k2"), F.to_json(F.struct("event_id", "event_type")).alias("j"), F.try_variant_get(F.parse_json("props"), "$.k", "int").alias("k3")), "SELECT event_id, CAST(json_extract(props, '$.k') AS INTEGER) AS k, CAST(json_extract(props, '$.k') AS INTEGER) AS k2, CAST(to_json({'event_id': event_id, 'event_type': event_type}) AS VARCHAR) AS j, CAST(json_extract(props, '$.k') AS INTEGER) AS k3 FROM events")
 op("op_null", lambda t: t.documents.select("doc_id", "lang").join(t.labels, "doc_id", "left").select("doc_id", F.coalesce("quality", F.lit(-1)).alias("q"), F.nullif("lang", F.lit("en")).alias("foreign_lang")), "SELECT d.doc_id, coalesce(quality, -1) AS q, nullif(lang, 'en') AS foreign_lang FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id")
 op("op_sample", lambda t: t.orders.sample(0.1, 42).select("o_orderkey"))
@@ -150,6 +153,15 @@ op("udtf_explain_cluster", lambda t: udfs.ExplainCluster(F.lit("nlines#3-3&npart
 # Streams: what comes out of a replay is what the batch gives
 
 
+def sql_ndcg(t: Tables) -> DataFrame:
+    udfs.register_sql(t.spark)
+    t.customer.createOrReplaceTempView("customer")
+    return t.spark.sql("select c_mktsegment, round(ndcg_mean(slice(s, 2, 100), s, 10), 6) as gain from (select c_mktsegment, reverse(array_sort(collect_list(c_acctbal + 1000))) as s from customer group by c_mktsegment)")
+
+
+op("udf_sql_ndcg_mean", sql_ndcg, "WITH r AS (SELECT c_mktsegment, c_acctbal + 1000 AS s, row_number() OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal DESC) AS k FROM customer), o AS (SELECT c_mktsegment, k - 1 AS k, s FROM r WHERE k BETWEEN 2 AND 11), g AS (SELECT c_mktsegment, r.k, sum(coalesce(o.s, 0) / greatest(1.0, log2(r.k))) OVER w / sum(r.s / greatest(1.0, log2(r.k))) OVER w AS x FROM r LEFT JOIN o USING (c_mktsegment, k) WHERE r.k <= 10 WINDOW w AS (PARTITION BY c_mktsegment ORDER BY r.k)) SELECT c_mktsegment, round(avg(x), 6) AS gain FROM g GROUP BY c_mktsegment")
+
+
 def stream(t: Tables) -> DataFrame:
     return streams.event_stream(t.spark, t.sf_dir)
 
@@ -171,3 +183,34 @@ def grid_of_stream(t: Tables) -> DataFrame:
 
 
 op("stream_grid", grid_of_stream, "SELECT CAST(pos AS INTEGER) AS pos, event_id AS item_id, CAST(rank() OVER (PARTITION BY event_type ORDER BY value DESC) AS INTEGER) AS rk FROM (SELECT *, dense_rank() OVER (ORDER BY event_type) - 1 AS pos FROM events) QUALIFY rk <= 20")
+
+
+def late_rows(t: Tables) -> DataFrame:
+    """Half of the events come a batch late; with a watermark of two hours only windows that are still open take any of them."""
+    rows = t.events.withColumn("ts", col("ts").cast("timestamp"))
+    middle = rows.agg(F.date_trunc("hour", F.expr("timestamp_micros(cast((min(unix_micros(ts)) + max(unix_micros(ts))) / 2 as bigint))")).alias("m")).first().m
+    return streams.drained(streams.counted_in_time(streams.late_stream(rows, middle), "2 hours")).withColumn("start", at("start"))
+
+
+op("stream_late", late_rows, f"WITH b AS (SELECT max(ts) AS hi, date_trunc('hour', make_timestamp(CAST(floor((epoch_us(min(ts)) + epoch_us(max(ts))) / 2) AS BIGINT))) AS m FROM events), w AS (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS s, ts FROM events) SELECT {AT.format('s')} AS start, count(*) AS n FROM w, b WHERE s + INTERVAL 1 HOUR <= hi - INTERVAL 2 HOUR AND ts >= m GROUP BY s")
+
+
+def clusters_of_stream(t: Tables) -> DataFrame:
+    """Clusters built anew after each batch of a stream of scored profiles; the last ones are those of the whole table."""
+    from rankscope.operators import buckets
+    from rankscope.plans import registry
+    from rankscope.plans.staging import shared_dir, staged
+    from rankscope.sources.catalog import PROFILE_KINDS
+
+    scored = registry.by_ext(t.spark, t.sf_dir).select("item_id", "score", *PROFILE_KINDS)
+    domains = buckets.attr_domains(scored, PROFILE_KINDS)
+    path = f"{shared_dir(t.spark)}/scored-{uuid.uuid4().hex}"
+    for part in (0, 1):
+        scored.where(col("item_id") % 2 == part).coalesce(1).write.mode("append").parquet(path)
+    seen: list[DataFrame] = []
+    refresh = lambda lists, epoch: seen.append(staged(pipeline.clusters_of_lists(lists, domains, pipeline.PERF), f"clusters{epoch}"))
+    stream_grid.stream_lists(t.spark.readStream.schema(scored.schema).option("maxFilesPerTrigger", 1).parquet(path), domains, 100, refresh)
+    return seen[-1].select("cluster_id", col("dim").cast("int").alias("dim"), "hits", "label")
+
+
+op("stream_clusters", clusters_of_stream, f"SELECT cluster_id, dim, hits, label FROM ({registry.ORACLES['clusters_perf']})")

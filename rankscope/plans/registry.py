@@ -154,7 +154,7 @@ query("score_histogram", f"WITH {sql.RESTAURANTS}, d AS (SELECT {sql.components(
 )
 query("applicability", f"{D_EXT} SELECT count(*) AS n, count(*) FILTER (score = (SELECT max(score) FROM d)) AS tied, round(count(*) FILTER (score = (SELECT max(score) FROM d)) / CAST(count(*) AS DOUBLE), 6) AS share, true AS applicable FROM d")(lambda s, d: quality.is_applicable(by_ext(s, d)))
 query("applicability_tied", "SELECT count(*) AS n, count(*) AS tied, 1.0::DOUBLE AS share, false AS applicable FROM orders WHERE o_orderstatus = 'F'")(
-    lambda s, d: quality.is_applicable(table(s, d, "orders").where("o_orderstatus = 'F'").select(F.lit(1.0).alias("score")))
+    lambda s, d: quality.is_applicable(scoring.with_score(table(s, d, "orders").where("o_orderstatus = 'F'"), scoring.by_ordinal("o_orderstatus", ["F", "P", "O"])))
 )
 query("measure_choice")(lambda s, d: quality.recommend_measure(by_ext(s, d)))
 
@@ -301,27 +301,26 @@ def score_mass_bound(spark, sf_dir):
 query("closure_check", f"{SUB} SELECT 0 AS violations, count(*) AS subspaces FROM keyed")(
     lambda s, d: subspaces.closure_violations(run_of(s, d, PERF, "").subs).agg(F.count("*").cast("int").alias("violations")).join(run_of(s, d, PERF, "").subs.agg(F.count("*").alias("subspaces")))
 )
-query("subspaces_score", f"{SCORED} SELECT o.key, round(o.s / u.s, 6) AS quality FROM (SELECT key, sum(score) AS s FROM own GROUP BY key) o JOIN (SELECT key, sum(score) AS s FROM uni GROUP BY key) u USING (key) WHERE o.s / u.s >= 0.9")(
-    lambda s, d: subspaces.grow_scored(members_of(s, d), grid_of(s, d).tops, 100, 0.9, "score_mass", max_dim=2).where("dim = 2").select(F.array_join("ids", "&").alias("key"), F.round("quality", 6).alias("quality"))
-)
-query("subspaces_ndcg", f"{SCORED}, g AS ({GAINS}), q AS (SELECT key, avg(a / b) AS q FROM g WHERE key IN (SELECT key FROM own) GROUP BY key) SELECT key, round(q, 6) AS quality FROM q WHERE q >= 0.95")(
-    lambda s, d: subspaces.grow_scored(members_of(s, d), grid_of(s, d).tops, 100, 0.95, "ndcg_mean", max_dim=2).where("dim = 2").select(F.array_join("ids", "&").alias("key"), F.round("quality", 6).alias("quality"))
-)
-query("theta_q_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {G}, {sql.subspaces(t, max_dim=3)} SELECT {t}::DOUBLE AS theta, count(*) AS subspaces FROM keyed WHERE dim > 1)" for t in (0.51, 0.6, 0.7, 0.8, 0.9, 1.0)))(
-    lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_q", max_dim=3).select("theta", "subspaces")
-)
-# The SQL twins above stop at two or three dimensions; these grow until no subspace is left.
-query("theta_q_sweep_whole")(lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_q").select("theta", "subspaces"))
-for name, theta, measure in (("subspaces_score_whole", 0.9, "score_mass"), ("subspaces_ndcg_whole", 0.95, "ndcg_mean")):
+for name, theta, measure in (("subspaces_score", 0.9, "score_mass"), ("subspaces_ndcg", 0.95, "ndcg_mean")):  # pairs have SQL above, score_mass_2d and ndcg_2d
     query(name)(
-        lambda s, d, theta=theta, measure=measure: subspaces.grow_scored(members_of(s, d), grid_of(s, d).tops, 100, theta, measure).where("dim > 1").select(F.array_join("ids", "&").alias("key"), F.round("quality", 6).alias("quality"))
+        lambda s, d, theta=theta, measure=measure: subspaces.grow_scored(members_of(s, d), grid_of(s, d).tops, 100, theta, measure).where("dim > 1").select("dim", F.array_join("ids", "&").alias("key"), F.round("quality", 6).alias("quality"))
     )
+query("theta_q_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {G}, {sql.subspaces(t)} SELECT {t}::DOUBLE AS theta, count(*) AS subspaces FROM keyed WHERE dim > 1)" for t in (0.51, 0.6, 0.7, 0.8, 0.9, 1.0)))(
+    lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_q").select("theta", "subspaces")
+)
 FIRST = lambda c: dict(list(PROFILE_KINDS.items())[:c])
-query("dimension_sweep_counts", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {sql.profile_grid(kinds=FIRST(c))}, {sql.subspaces(0.51)} SELECT {c} AS dims, (SELECT count(*) FROM present) AS intervals, count(*) AS subspaces FROM keyed WHERE dim > 1)" for c in (3, 8, 14, 17)))(
-    lambda s, d: measures.dimension_sweep(by_ext(s, d), PROFILE_KINDS, PERF, (3, 8, 14, 17)).drop("ms")
+query("dimension_sweep_counts", " UNION ALL ".join(f"SELECT * FROM (WITH RECURSIVE {sql.profile_grid(kinds=FIRST(c))}, {sql.subspaces(0.51)} SELECT {c} AS dims, (SELECT count(*) FROM present) AS intervals, count(*) AS subspaces FROM keyed WHERE dim > 1)" for c in range(3, 18)))(
+    lambda s, d: dimension_counts(s, d)
 )
 
 
+def dimension_counts(spark, sf_dir) -> DataFrame:
+    """Intervals and subspaces for the first 3 to 17 attributes, one target whose lists are built once."""
+    found = held(spark, sf_dir, "one", lambda: batch.one_list(by_ext(spark, sf_dir), PROFILE_KINDS, 100))
+    rows = batch.sweep(found, PROFILE_KINDS, batch.dimension_settings(PROFILE_KINDS))
+    return rows.select("dims", F.col("intervals").cast("long").alias("intervals"), F.col("subspaces").cast("long").alias("subspaces"))
+
+
 @query("attribute_order_invariance", f"{SUB} SELECT 3 AS orders_tried, 1 AS results, count(*) AS subspaces FROM keyed")
 def attribute_order_invariance(spark, sf_dir):
     names = list(PROFILE_KINDS)
@@ -407,7 +406,7 @@ query("cluster_list", f"{PICKED}, tn AS (SELECT *, CASE WHEN pos <= 10 THEN 0 EL
 )
 query("cluster_list_keep_turn")(lambda s, d: treatments.cluster_list(picked(s, d), clusters_of(s, d, PERF)[0].tops, consume=False))
 query("fallback", "SELECT CAST(row_number() OVER (ORDER BY o_orderkey) AS INTEGER) AS place, o_orderkey AS item_id, 1.0::DOUBLE AS score, true AS fallback FROM orders WHERE o_orderstatus = 'F' QUALIFY place <= 100")(
-    lambda s, d: treatments.with_fallback(table(s, d, "orders").where("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("item_id"), F.lit(1.0).alias("score")), None, "cluster_list")
+    lambda s, d: treatments.with_fallback(scoring.with_score(table(s, d, "orders").where("o_orderstatus = 'F'").withColumnRenamed("o_orderkey", "item_id"), scoring.by_ordinal("o_orderstatus", ["F"])).select("item_id", "score"), None, "cluster_list")
 )
 query("assign_treatment")(lambda s, d: treatments.assign_treatment(table(s, d, "events").select("user_id").distinct()))
 
@@ -419,18 +418,17 @@ query("productive_share", f"{SEARCH} SELECT treatment, count(*) AS searches, cou
 query("fave_rates", f"{SEARCH} SELECT treatment, CAST(sum(n_faves) AS BIGINT) AS faves, round(sum(n_faves) / CAST(count(*) AS DOUBLE), 6) AS per_search, round(sum(n_faves) / CAST(count(*) FILTER (productive) AS DOUBLE), 6) AS per_productive FROM marked GROUP BY treatment")(lambda s, d: study.fave_rates(log(s, d)))
 query("group_faves", f"{SEARCH}, x AS (SELECT treatment, search_id, unnest(faved_groups) AS grp FROM log) SELECT treatment, CAST(grp AS INTEGER) AS grp, count(*) AS faved, (SELECT count(DISTINCT search_id) FROM x y WHERE y.treatment = x.treatment) AS searches_with FROM x GROUP BY treatment, grp")(lambda s, d: study.group_fave_counts(log(s, d)))
 query("study_significance", f"{SEARCH}, s AS (SELECT treatment, count(*)::DOUBLE AS n, (count(*) FILTER (productive))::DOUBLE AS p FROM marked GROUP BY treatment) SELECT l.treatment AS a, r.treatment AS b, round((l.p / l.n - r.p / r.n) / sqrt((l.p + r.p) / (l.n + r.n) * (1 - (l.p + r.p) / (l.n + r.n)) * (1 / l.n + 1 / r.n)), 6) AS z FROM s l JOIN s r ON l.treatment < r.treatment")(lambda s, d: study.study_significance(log(s, d)))
+query("group_significance", f"{SEARCH}, s AS (SELECT treatment, count(*)::DOUBLE AS n, count(*) FILTER (len(faved_groups) > 0) AS k FROM log GROUP BY treatment), c AS (SELECT l.treatment AS a, r.treatment AS b, l.k AS with_a, r.k AS with_b, (l.k + r.k) / (l.n + r.n) AS q, l.k / l.n - r.k / r.n AS d, 1 / l.n + 1 / r.n AS v FROM s l JOIN s r ON l.treatment < r.treatment), x AS (SELECT *, CASE WHEN q IN (0, 1) THEN 0 ELSE d / sqrt(q * (1 - q) * v) END AS z FROM c), t AS (SELECT *, abs(z) / sqrt(2) AS y, 1 / (1 + {study.ERFC_P} * abs(z) / sqrt(2)) AS u FROM x) SELECT a, b, with_a, with_b, round(z, 6) AS z, round(({' + '.join(f'{c} * u ** {i + 1}' for i, c in enumerate(study.ERFC))}) * exp(-y * y), 5) AS p FROM t")(lambda s, d: study.group_significance(log(s, d)))
 query("study_cube", f"{SEARCH} SELECT treatment, productive, count(*) AS searches, CAST(sum(n_faves) AS BIGINT) AS faves, CAST(grouping(treatment, productive) AS INTEGER) AS gid FROM marked GROUP BY CUBE (treatment, productive)")(lambda s, d: study.study_cube(log(s, d)))
 
 # Density baseline
 
-UNITS = f"WITH {sql.RESTAURANTS}, {sql.dense(0.03, 3, RESTAURANT_KINDS, 'rests')}"
+#: Levels of the SQL twins; the last ones are empty on the given tables, which shows that nothing is left.
+LEVELS = 8
+UNITS = f"WITH {sql.RESTAURANTS}, {sql.dense(0.03, LEVELS, RESTAURANT_KINDS, 'rests')}"
 UNIT_COLUMNS = "SELECT CAST(dim AS INTEGER) AS dim, key, support FROM units"
 
 
-#: The SQL twins say units of up to three dimensions, so their queries do; those named _whole, and all without a twin, have no limit.
-TWIN_DIM = 3
-
-
 def units_of(spark, sf_dir, theta: float = 0.03, max_dim: int | None = None, attrs=None, df=None):
     def make():
         rows = staged(catalog.restaurants(spark, sf_dir), "rests") if df is None else df
@@ -441,28 +439,21 @@ def units_of(spark, sf_dir, theta: float = 0.03, max_dim: int | None = None, att
 
 
 unit_rows = lambda u: u.select("dim", F.array_join("units", "&").alias("key"), "support")
-query("dense_units_1d", f"{UNITS} {UNIT_COLUMNS} WHERE dim = 1")(lambda s, d: unit_rows(units_of(s, d, max_dim=TWIN_DIM)[1].where("dim = 1")))
-query("dense_units_all", f"{UNITS} {UNIT_COLUMNS}")(lambda s, d: unit_rows(units_of(s, d, max_dim=TWIN_DIM)[1]))
-query("dense_units_whole")(lambda s, d: unit_rows(units_of(s, d)[1]))
+query("dense_units_1d", f"{UNITS} {UNIT_COLUMNS} WHERE dim = 1")(lambda s, d: unit_rows(units_of(s, d)[1].where("dim = 1")))
+query("dense_units_all", f"{UNITS} {UNIT_COLUMNS}")(lambda s, d: unit_rows(units_of(s, d)[1]))
 query("dense_maximal", f"{UNITS}, k AS (SELECT dim, key, support, string_split(key, '&') AS us FROM units) SELECT CAST(dim AS INTEGER) AS dim, count(*) AS n FROM k a WHERE NOT EXISTS (SELECT 1 FROM k b WHERE b.dim = a.dim + 1 AND list_has_all(b.us, a.us)) GROUP BY dim")(
-    lambda s, d: density.maximal_units(units_of(s, d, max_dim=TWIN_DIM)[1]).groupBy("dim").agg(F.count("*").alias("n"))
+    lambda s, d: density.maximal_units(units_of(s, d)[1]).groupBy("dim").agg(F.count("*").alias("n"))
 )
-query("dense_maximal_whole")(lambda s, d: density.maximal_units(units_of(s, d)[1]).groupBy("dim").agg(F.count("*").alias("n")))
-
-
-def two_regions(spark, sf_dir) -> DataFrame:
-    return held(spark, sf_dir, "regions", lambda: staged(density.dense_regions(units_of(spark, sf_dir, max_dim=TWIN_DIM)[1].where("dim <= 2")), "regions"))
 
 
 def all_regions(spark, sf_dir) -> DataFrame:
     return held(spark, sf_dir, "all regions", lambda: staged(density.dense_regions(units_of(spark, sf_dir)[1]), "regions"))
 
 
-TOUCH = """k AS (SELECT dim, key, list_transform(string_split(key, '&'), lambda x: split_part(x, '#', 1)) AS ns, list_transform(string_split(key, '&'), lambda x: CAST(split_part(x, '#', 2) AS INTEGER)) AS ps FROM units WHERE dim <= 2),
+TOUCH = """k AS (SELECT dim, key, list_transform(string_split(key, '&'), lambda x: split_part(x, '#', 1)) AS ns, list_transform(string_split(key, '&'), lambda x: CAST(split_part(x, '#', 2) AS INTEGER)) AS ps FROM units),
 t AS (SELECT a.key AS x, b.key AS y FROM k a JOIN k b ON a.ns = b.ns AND list_sum(list_transform(list_zip(a.ps, b.ps), lambda z: abs(z[1] - z[2]))) = 1),
 rc AS (SELECT key AS x, key AS y FROM k UNION SELECT rc.x, t.y FROM rc JOIN t ON t.x = rc.y)"""
-query("dense_regions", f"{UNITS.replace('WITH', 'WITH RECURSIVE', 1)}, {TOUCH} SELECT x AS key, min(y) AS region FROM rc GROUP BY x")(lambda s, d: two_regions(s, d).select("key", "region"))
-query("dense_regions_whole")(lambda s, d: all_regions(s, d).select("key", "region"))
+query("dense_regions", f"{UNITS.replace('WITH', 'WITH RECURSIVE', 1)}, {TOUCH} SELECT x AS key, min(y) AS region FROM rc GROUP BY x")(lambda s, d: all_regions(s, d).select("key", "region"))
 query("dense_boxes")(lambda s, d: density.cover_boxes(all_regions(s, d)))
 query("dense_pruned_subspaces")(lambda s, d: density.prune_subspaces(units_of(s, d)[1]))
 FIVE = ["price", "rtg_a0", "rtg_a1", "rtg_o0", "rtg_o2"]
@@ -478,15 +469,17 @@ def scored_units(theta: float, extra: str, max_dim: int | None = None):
 
 
 for name, theta in (("dense_score_dim", 0.03), ("dense_score_dim_001", 0.01)):
-    query(name, f"WITH {sql.RESTAURANTS}, {sql.dense(theta, 3, dict.fromkeys(FIVE, ''), 'rests', SCORE_DIM)} {UNIT_COLUMNS}")(scored_units(theta, "score", TWIN_DIM))
-    query(f"{name}_whole")(scored_units(theta, "score"))
+    query(name, f"WITH {sql.RESTAURANTS}, {sql.dense(theta, 7, dict.fromkeys(FIVE, ''), 'rests', SCORE_DIM)} {UNIT_COLUMNS}")(scored_units(theta, "score"))
 query("dense_rank_dim")(scored_units(0.03, "rank_bin"))
 
 
-@query("dense_theta_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH {sql.RESTAURANTS}, {sql.dense(t, 2, RESTAURANT_KINDS, 'rests')} SELECT {t}::DOUBLE AS theta, count(*) AS units FROM units)" for t in (0.01, 0.02, 0.03, 0.05, 0.1)))
+THETAS = (0.03, 0.05, 0.1)
+
+
+@query("dense_theta_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH {sql.RESTAURANTS}, {sql.dense(t, LEVELS, RESTAURANT_KINDS, 'rests')} SELECT {t}::DOUBLE AS theta, count(*) AS units FROM units)" for t in THETAS))
 def dense_theta_sweep(spark, sf_dir):
-    members = units_of(spark, sf_dir, max_dim=TWIN_DIM)[0]
-    rows = [(t, density.dense_units(members, t, 2).count()) for t in (0.01, 0.02, 0.03, 0.05, 0.1)]
+    members = units_of(spark, sf_dir)[0]
+    rows = [(t, density.dense_units(members, t).count()) for t in THETAS]
     return spark.createDataFrame(rows, "theta double, units long")
 
 
@@ -517,10 +510,36 @@ def compare_purity(spark, sf_dir):
 query("compare_redundancy")(lambda s, d: measures.redundancy(compared_items(s, d)[1]).agg(F.count("*").alias("pairs"), F.round(F.avg("jaccard"), 4).alias("mean"), F.max("jaccard").alias("most")))
 query("compare_coverage")(lambda s, d: measures.coverage(compared_items(s, d)[1], compared_items(s, d)[0]).withColumn("method", F.lit("ranked")).unionByName(measures.coverage(compared_items(s, d)[2], compared_items(s, d)[0]).withColumn("method", F.lit("density"))))
 for name, taste in (("compare_taste3", TASTE3), ("compare_taste7", TASTE7)):
-    query(name, f"WITH RECURSIVE {sql.restaurant_grid(sql.components('rests', taste))}, {sql.subspaces(0.51, max_dim=2)} SELECT CAST(dim AS INTEGER) AS dim, count(*) AS n FROM keyed GROUP BY dim")(
-        lambda s, d, taste=taste: pipeline.grow(pipeline.grid(staged(tasted(s, d, taste), "tasted"), RESTAURANT_KINDS, COMPARE), max_dim=2).subs.groupBy("dim").agg(F.count("*").alias("n"))
+    query(name, f"WITH RECURSIVE {sql.restaurant_grid(sql.components('rests', taste))}, {sql.subspaces(0.51)} SELECT CAST(dim AS INTEGER) AS dim, count(*) AS n FROM keyed GROUP BY dim")(
+        lambda s, d, taste=taste: pipeline.grow(pipeline.grid(staged(tasted(s, d, taste), "tasted"), RESTAURANT_KINDS, COMPARE)).subs.groupBy("dim").agg(F.count("*").alias("n"))
     )
-    query(f"{name}_whole")(lambda s, d, taste=taste: pipeline.grow(pipeline.grid(staged(tasted(s, d, taste), "tasted"), RESTAURANT_KINDS, COMPARE)).subs.groupBy("dim").agg(F.count("*").alias("n")))
+
+
+@query("compare_listing")
+def compare_listing(spark, sf_dir):
+    """Our clusters by total score beside the density baseline's boxes by items, the ten leading ones of each."""
+    ours = restaurant_clusters(spark, sf_dir)[1].where("dim > 1").select("label", "dim", F.col("hits").alias("items"), F.col("top10_score").alias("lead"))
+    boxes = held(spark, sf_dir, "boxes", lambda: staged(density.cover_boxes(all_regions(spark, sf_dir)), "boxes"))
+    theirs = boxes.where(F.col("subspace").contains("&")).select(F.col("box").alias("label"), F.size(F.split("subspace", "&")).alias("dim"), F.col("n_items").alias("items"), F.col("n_items").cast("double").alias("lead"))
+    return measures.listing({"ranked": ours, "density": theirs})
+
+
+@query("dense_region_sweep")
+def dense_region_sweep(spark, sf_dir):
+    """(theta, units, regions, purity, spread): as the threshold of density moves, how many regions there are and how they mix good and bad items."""
+    df, _, _ = compared_items(spark, sf_dir)
+    members = units_of(spark, sf_dir)[0]
+    out = None
+    for t in (0.03, 0.05, 0.1):
+        units = units_of(spark, sf_dir)[1] if t == 0.03 else staged(density.dense_units(members, t), "units")
+        regions = all_regions(spark, sf_dir) if t == 0.03 else staged(density.dense_regions(units), "regions")
+        per = measures.purity(density.region_members(members, regions.where("dim > 1")).withColumnRenamed("region", "cluster_id"), df)
+        counts = regions.agg(F.count("*").alias("units"), F.count_distinct("dim", "region").alias("regions"))
+        one = counts.join(per.agg(F.round(F.avg("purity"), 6).alias("purity"), F.round(F.avg("spread"), 6).alias("spread"))).select(F.lit(t).alias("theta"), "units", "regions", "purity", "spread")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 query("kmeans_items")(lambda s, d: density.kmeans_items(by_ext(s, d), ["totalprice", "acctbal", "qty", "ext"]).groupBy("grp").agg(F.count("*").alias("n"), F.round(F.max("score") - F.min("score"), 2).alias("spread")))
 
 
@@ -531,6 +550,51 @@ def combination_example(spark, sf_dir):
     return p.groupBy("region", "segment", "status").agg(F.max("item_id")).agg(F.count("*").alias("items"))
 
 
+EXAMPLE = "b AS (SELECT r_name AS region, c_mktsegment AS segment, o_orderstatus AS status, max(o_orderkey) AS item_id FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE EXISTS (SELECT 1 FROM lineitem JOIN part ON l_partkey = p_partkey WHERE l_orderkey = o_orderkey) GROUP BY ALL)"
+
+
+@query("exhaustive_example", f"WITH {EXAMPLE}, v AS (SELECT item_id, unnest([region, segment, status]) AS value, unnest(['region', 'segment', 'status']) AS attr FROM b), iv AS (SELECT attr, attr || '#' || p || '-' || p AS id, max(item_id) AS best FROM (SELECT *, dense_rank() OVER (PARTITION BY attr ORDER BY value) - 1 AS p FROM v) GROUP BY attr, p) SELECT 1 AS dim, id AS key, 1 AS hits FROM iv UNION ALL SELECT 2, x.id || '&' || y.id, 1 FROM iv x JOIN iv y ON x.attr < y.attr AND x.best = y.best UNION ALL SELECT 3, x.id || '&' || y.id || '&' || z.id, 1 FROM iv x JOIN iv y ON x.attr < y.attr AND x.best = y.best JOIN iv z ON y.attr < z.attr AND z.best = x.best")
+def exhaustive_example(spark, sf_dir):
+    """One item for each combination of values, lists of one item: every choice of intervals is looked at, and those that agree on the best item stay."""
+    p = spread(spark, sf_dir).groupBy("region", "segment", "status").agg(F.max("item_id").alias("item_id")).withColumn("score", F.col("item_id").cast("double"))
+    run = pipeline.grid(staged(p, "combinations"), dict.fromkeys(("region", "segment", "status"), "unordered"), Preset(0.51, 0.51, n_top=1))
+    return keyed(subspaces.exhaustive_subspaces(run.tops, 1, 0.51))
+
+
+CUT, BANDS = 4500.0, [("age", "-acctbal"), ("mixed", "0.3 * acctbal + 0.7 * nation * 400"), ("free", "custkey * 7919 % 10007")]
+
+
+@query("dominance_customer", " UNION ALL ".join(f"SELECT '{n}' AS ranker, round(count(*) FILTER (acctbal < {CUT}) / 10.0, 6) AS left_share, round(count(*) FILTER (acctbal >= {CUT}) / 10.0, 6) AS right_share FROM (SELECT acctbal, rank() OVER (ORDER BY s DESC) AS rk FROM (SELECT acctbal, CAST({e} AS DOUBLE) AS s FROM (SELECT c_acctbal AS acctbal, c_nationkey AS nation, c_custkey AS custkey FROM customer))) WHERE rk <= 10" for n, e in BANDS))
+def dominance_customer(spark, sf_dir):
+    """How much of the joint list of two neighbouring bands of balances each band supplies, under three rankers."""
+    base = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("item_id"), F.col("c_custkey").alias("custkey"), F.col("c_acctbal").alias("acctbal"), F.col("c_nationkey").alias("nation"))
+    out = None
+    for name, text in BANDS:
+        df = staged(scoring.with_score(base, F.expr(text)), "bands")
+        dom = buckets.attr_domains(df, {"acctbal": "ordered"}, mode="cuts", cuts={"acctbal": [CUT]})
+        split = intervals.splits(intervals.span_lists(buckets.bucket_top_lists(df, dom, 10), dom, 10), 0.51, 10)
+        one = intervals.dominance_pairs(split, 10).select(F.lit(name).alias("ranker"), "left_share", "right_share")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("io_bytes")
+def io_bytes(spark, sf_dir):
+    """Bytes scanned and shuffled by the stages of one run, each a part of the work from a cold start."""
+    from rankscope.plans.explain import io_bytes as measured
+
+    rows, keep = [], {}
+    steps = {
+        "profile": lambda: keep.update(p=staged(profile(spark, sf_dir), "profile")),
+        "stages 1 and 2": lambda: keep.update(run=pipeline.grid(scoring.with_score(keep["p"], scoring.by_attribute("ext")), PROFILE_KINDS, PERF)),
+        "stage 3": lambda: pipeline.grow(keep["run"]),
+    }
+    for name, step in steps.items():
+        got = measured(spark, step)
+        rows.append((name, got["scanned"], got["shuffled"], got["fetched"]))
+    return spark.createDataFrame(rows, "step string, scanned long, shuffled long, fetched long")
+
+
 @query("stage_times")
 def stage_times(spark, sf_dir):
     """Milliseconds of the stages over the hundred targets, all dimensions. Stage 1 runs for all at once and is shared out by targets."""

@@ -70,3 +70,25 @@ def faves_after_views(events: DataFrame, within: str = "1 hour", late: str = "2
 def with_labels(events: DataFrame, static: DataFrame) -> DataFrame:
     """A stream joined with a table."""
     return events.join(static, "event_type").select("event_id", "event_type", "weight")
+
+
+def late_stream(events: DataFrame, middle: str) -> DataFrame:
+    """The events as a stream of three files, the later half first in two of them: what lies before the middle comes late.
+
+    Two come first because a batch drops what the batch before it would have called late.
+    """
+    import time
+
+    spark = events.sparkSession
+    path = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    later = events.where(F.col("ts") >= middle)
+    for part in (later.where("event_id % 2 = 0"), later.where("event_id % 2 <> 0"), events.where(F.col("ts") < middle)):
+        part.coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)  # files are taken in the order of their times
+    return spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
+def counted_in_time(events: DataFrame, late: str, size: str = "1 hour") -> DataFrame:
+    """Events by window, each put out once its window lies behind the watermark; rows behind the watermark of the batch before are dropped."""
+    w = F.window("ts", size)
+    return events.withWatermark("ts", late).groupBy(w.alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")

@@ -22,24 +22,35 @@ def merge_lists(old: DataFrame, new: DataFrame, n: int) -> DataFrame:
     return top_n(old.drop("rk").unionByName(new.drop("rk")), ["attr", "pos"], n)
 
 
-def stream_lists(scored: DataFrame, domains: list[Domain], n: int, refreshed: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
+def stream_lists(scored: DataFrame, domains: list[Domain], n: int, refreshed: Callable[[DataFrame, int], None] | None = None, base: str | None = None) -> DataFrame:
     """Bucket lists of a scored stream after all that is there; refreshed sees them after each batch.
 
-    Each batch writes a version of its own and the next reads the last, so a batch that is run again gives the same.
+    A batch reads the version of the batch before and writes its own, so a batch that is run again
+    gives the same, and a stream started again with the same base goes on where it was.
     """
     spark = scored.sparkSession
-    base = f"{shared_dir(spark)}/grid-{uuid.uuid4().hex}"
+    base = base or f"{shared_dir(spark)}/grid-{uuid.uuid4().hex}"
     form = "attr string, pos int, item_id long, score double, rk int"
-    last: dict[str, str] = {}
+    hadoop = spark._jvm.org.apache.hadoop.fs
+    folder = hadoop.Path(base)
+    files = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+
+    def versions() -> list[int]:
+        if not files.exists(folder):
+            return []
+        names = [x.getPath().getName() for x in files.listStatus(folder)]
+        return sorted(int(x[1:]) for x in names if x[:1] == "v" and files.exists(hadoop.Path(f"{base}/{x}/_SUCCESS")))
+
+    def version(epochs: list[int]) -> DataFrame:
+        return spark.read.schema(form).parquet(f"{base}/v{epochs[-1]}") if epochs else spark.createDataFrame([], form)
 
     def merged(batch: DataFrame, epoch: int) -> None:
         own = top_n(positions(batch, domains), ["attr", "pos"], n).select("attr", "pos", "item_id", "score", "rk")
-        held = spark.read.schema(form).parquet(last["path"]) if last else spark.createDataFrame([], form)
+        held = version([v for v in versions() if v < epoch])
         path = f"{base}/v{epoch}"
         merge_lists(held, own, n).select("attr", "pos", "item_id", "score", "rk").write.mode("overwrite").parquet(path)
-        last["path"] = path
         if refreshed:
             refreshed(spark.read.schema(form).parquet(path), epoch)
 
     scored.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{base}/state").foreachBatch(merged).start().awaitTermination()
-    return spark.read.schema(form).parquet(last["path"]) if last else spark.createDataFrame([], form)
+    return version(versions())
