@@ -15,7 +15,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -24,7 +24,7 @@ from rankscope.llm.common import CACHE, ODD, scramble
 ORDER = 5
 START, END = 1, 2
 DISCOUNT = 0.75
-#: Bound of the labelled sample: characters a language and languages, whatever the corpus holds.
+#: Bounds of the labelled sample, whatever the corpus holds: characters a language, and languages, more of which are an error.
 SAMPLE_CHARS, LANGUAGES = 1_200_000, 256
 
 
@@ -63,10 +63,10 @@ class Model:
     backs: list[np.ndarray]  # by order of the longer gram: log weight of the shorter one
     floor: np.ndarray
     limit: float = math.inf
+    sharpness: float = 4.0  # of the score, fitted on the calibration share
 
-    def score(self, runs: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """By run: the log probability under each language, and the number of predicted symbols."""
-        text, place = stream(runs)
+    def symbols(self, text: np.ndarray, place: np.ndarray) -> np.ndarray:
+        """By symbol: its log probability after those before it under each language; 0 for start marks."""
         total = np.zeros((len(text), len(self.languages)))
         open_ = np.flatnonzero(place > 0)
         for k in range(ORDER, 0, -1):
@@ -85,6 +85,12 @@ class Model:
                 total[miss[seen]] += self.backs[k - 1][at[seen]]
             open_ = open_[~done[open_]]
         total[open_] += self.floor
+        return total
+
+    def score(self, runs: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """By run: the log probability under each language, and the number of predicted symbols."""
+        text, place = stream(runs)
+        total = self.symbols(text, place)
         starts = np.flatnonzero(place == 0)
         if not len(starts):
             return np.zeros((0, len(self.languages))), np.zeros(0, np.int64)
@@ -162,17 +168,24 @@ def entropy(model: Model, text: str) -> np.ndarray | None:
 def fit(docs: DataFrame, sample_chars: int = SAMPLE_CHARS) -> Model:
     """Models from the text and lang of docs, a sample of at most about sample_chars characters a language.
 
-    A document is in the sample by the hash of its text, so equal inputs give equal models. A
-    fifth of it only calibrates the limit: the largest cross-entropy seen there, widened by a
-    quarter. Rows without text or lang are not used. No usable row gives a model of no language.
+    A document is in the sample by the hash of its text, so equal inputs give equal models; of a
+    longer text only its first sample_chars characters are learned from. The three lowest hashes
+    of a language always are, so no language is left out. A fifth of the sample only calibrates:
+    the limit is the largest cross-entropy seen there, widened by a quarter, and the sharpness of
+    the score is the one of least log loss. Rows without text or lang are not used. No usable row
+    gives a model of no language; more than LANGUAGES values of lang are an error.
     """
-    known = docs.select("text", "lang").where("text is not null and lang is not null")
-    sizes = {r.lang: r.n for r in known.groupBy("lang").agg(F.sum(F.length("text")).alias("n")).orderBy(F.desc("n"), "lang").limit(LANGUAGES).collect()}
+    known = docs.select(F.substring("text", 1, sample_chars).alias("text"), "lang", F.xxhash64("text").alias("h")).where("text is not null and lang is not null")
+    sizes = {r.lang: r.n for r in known.groupBy("lang").agg(F.sum(F.length("text")).alias("n")).limit(LANGUAGES + 1).collect()}
+    if len(sizes) > LANGUAGES:
+        raise ValueError(f"over {LANGUAGES} values of lang; the models of all lie side by side in memory")
     if not sizes:
         return Model([], *[[np.zeros(0, np.uint64)] * ORDER] * 4, np.zeros(0))
-    share = F.pmod(F.xxhash64("text"), F.lit(1 << 20)) / float(1 << 20)
+    share = F.pmod("h", F.lit(1 << 20)) / float(1 << 20)
     rate = F.create_map(*[F.lit(x) for k, n in sizes.items() for x in (k, min(1.0, sample_chars / max(n, 1)))])
-    rows = known.where(F.length("text") <= sample_chars).where(share < rate[F.col("lang")]).select("lang", "text", F.pmod(F.xxhash64(F.lit(7), "text"), F.lit(5)).alias("part")).collect()
+    lowest = Window.partitionBy("lang").orderBy("h", "text")
+    drawn_rows = known.where(share < rate[F.col("lang")]).unionByName(known.withColumn("k", F.row_number().over(lowest)).where("k <= 3").drop("k")).distinct()
+    rows = drawn_rows.select("lang", "text", F.pmod(F.xxhash64(F.lit(7), "h"), F.lit(5)).alias("part")).collect()
     rows.sort(key=lambda r: (r.lang, r.text))
     learn: dict[str, list[str]] = {}
     drawn = Counter(r.lang for r in rows)
@@ -180,8 +193,11 @@ def fit(docs: DataFrame, sample_chars: int = SAMPLE_CHARS) -> Model:
         if r.part or drawn[r.lang] < 10:
             learn.setdefault(r.lang, []).append(r.text)
     model = train(learn or {k: [""] for k in sizes})
-    held = [e.min() for r in rows if not r.part and len(r.text) >= 40 and (e := entropy(model, r.text)) is not None]
-    model.limit = 1.25 * max(held) if held else math.inf
+    held = [(r.lang, e) for r in rows if not r.part and len(r.text) >= 40 and (e := entropy(model, r.text)) is not None]
+    model.limit = 1.25 * max(e.min() for _, e in held) if held else math.inf
+    known_ones = [(model.languages.index(x), e) for x, e in held if x in model.languages]
+    if known_ones:
+        model.sharpness = min((0.5 * 2**i for i in range(9)), key=lambda s: sum(np.log(np.exp(-s * (e - e[j])).sum()) for j, e in known_ones))
     return model
 
 
@@ -231,7 +247,7 @@ def scorer(held, batch_columns: tuple[str, ...], names: tuple[str, ...]):
                     continue
                 e = -total[:-1] / total[-1]
                 j = int(e.argmin())
-                yield model.languages[j], float(1 / np.exp(-4 * (e - e[j])).sum()), float(e[j]), bool(e[j] > model.limit)
+                yield model.languages[j], float(1 / np.exp(-model.sharpness * (e - e[j])).sum()), float(e[j]), bool(e[j] > model.limit)
 
         for batch in batches:
             column, rows = batch.column(batch.schema.get_field_index("text")), []

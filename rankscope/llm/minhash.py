@@ -84,7 +84,7 @@ def sets_kernel(k: int):
 
 
 def signature_kernel(k: int):
-    """rep, t, k1, k2, text -> rep, t, n, sig, bands, for the rows whose set has that name."""
+    """rep, doc, t, k1, k2, text -> rep, doc, t, n, sig, bands, for the rows whose set has that name."""
 
     def kernel(batches: Iterator):
         import pyarrow as pa
@@ -92,8 +92,8 @@ def signature_kernel(k: int):
         ids, (turn, factor) = WordIds(), constants()
         for batch in batches:
             n, sigs, bands, mine = [], [], [], []
-            wanted = np.column_stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (2, 3)]) if batch.num_rows else np.zeros((0, 2), np.int64)
-            for name, t in zip(wanted, binaries(batch.column(4)), strict=True):
+            wanted = np.column_stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (3, 4)]) if batch.num_rows else np.zeros((0, 2), np.int64)
+            for name, t in zip(wanted, binaries(batch.column(5)), strict=True):
                 s = shingle_set(t, ids, k)
                 mine.append(xxhash.xxh3_128_digest(s.tobytes()) == name.tobytes())
                 if not mine[-1]:
@@ -104,7 +104,7 @@ def signature_kernel(k: int):
                 bands += [xxhash.xxh3_64_intdigest(m[ROWS * b : ROWS * (b + 1)].tobytes(), b) for b in range(BANDS)]
             ends = pa.array(np.arange(len(n) + 1) * BANDS, pa.int32())
             own = batch.filter(pa.array(mine, pa.bool_()))
-            yield pa.RecordBatch.from_arrays([own.column(0), own.column(1), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.ListArray.from_arrays(ends, pa.array(np.array(bands, np.uint64).view(np.int64)))], ["rep", "t", "n", "sig", "bands"])
+            yield pa.RecordBatch.from_arrays([own.column(0), own.column(1), own.column(2), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.ListArray.from_arrays(ends, pa.array(np.array(bands, np.uint64).view(np.int64)))], ["rep", "doc", "t", "n", "sig", "bands"])
 
     return kernel
 
@@ -160,17 +160,17 @@ def links_kernel(k: int, percent: int):
 
 
 def links(docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
-    """(rep, label): components of the sets that have a link, by the smallest rep. reps: (rep, k1, k2), one for each set."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.xxhash64("text").alias("t"), "text").where("rep is not null and text is not null")
-    own = texts.join(reps, "rep").select("rep", "t", "k1", "k2", "text")
-    signed = staged(own.mapInArrow(signature_kernel(k), "rep long, t long, n long, sig binary, bands array<long>"), "signed")
+    """(rep, label): components of the sets that have a link, by the smallest rep. reps: (rep, doc, k1, k2), one for each set, rep being its number and doc a document that has it."""
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc"), F.xxhash64("text").alias("t"), "text").where("doc is not null and text is not null")
+    own = texts.join(reps, "doc").select("rep", "doc", "t", "k1", "k2", "text")
+    signed = staged(own.mapInArrow(signature_kernel(k), "rep long, doc long, t long, n long, sig binary, bands array<long>"), "signed")
     filed = signed.select("rep", F.explode("bands").alias("band"))
     # a bucket goes by its smallest set; a set joins the smallest of its buckets
     buckets = staged(filed.groupBy("band").agg(F.min("rep").alias("least"), F.max("rep").alias("most")).where("least < most").select("band", "least"), "buckets")
     member = staged(filed.join(buckets, "band").select("rep", "band", "least"), "member")
     discard(buckets)
     heads = staged(member.groupBy("rep").agg(F.min("least").alias("head")), "heads")
-    held = staged(signed.select("rep", "t", "n", "sig").join(heads, "rep").join(texts, ["rep", "t"]), "held")
+    held = staged(signed.select("rep", "doc", "t", "n", "sig").join(heads, "rep").join(texts, ["doc", "t"]), "held")
     discard(signed, heads)
 
     def blocks(label: DataFrame | None) -> DataFrame:
@@ -238,9 +238,14 @@ def near_duplicates(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) ->
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     named = staged(rows.mapInArrow(sets_kernel(k), "doc_id long, n_shingles long, k1 long, k2 long"), "sets")
-    reps = staged(named.where("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep")).where("rep is not null"), "reps")
+    # sets are numbered, as several may share a repeated doc_id
+    reps = named.where("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("doc")).where("doc is not null")
+    reps = staged(reps.withColumn("rep", F.monotonically_increasing_id()), "reps")
     label = links(rows, reps, k, percent)
-    names = staged(reps.join(label, "rep", "left").select("k1", "k2", F.coalesce("label", "rep").alias("label")), "names")
+    grouped = staged(reps.join(label, "rep", "left").select("k1", "k2", "doc", F.coalesce("label", "rep").alias("group")), "grouped")
+    least = grouped.groupBy("group").agg(F.min("doc").alias("label"))
+    names = staged(grouped.join(least, "group").select("k1", "k2", "label"), "names")
+    discard(grouped)
     both = named.join(names, ["k1", "k2"], "left")
     component = F.when(F.col("n_shingles") > 0, F.col("label")).otherwise(F.col("doc_id"))
     component = F.when(F.col("doc_id").isNotNull(), component)

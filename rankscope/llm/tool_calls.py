@@ -6,6 +6,8 @@ DataFrame operations only. Calls: conv_id, turn, call_id, name, arguments (JSON
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -25,7 +27,7 @@ def conforms(name: Column, arguments: Column, schemas: Schemas) -> Column:
     whole = F.schema_of_variant(arguments)
     for tool, fields in sorted(schemas.items()):
         # OBJECT<a: STRING, b: BIGINT>; keys are sorted, so the parts stand in the order of field names
-        parts = [f"({f}: ({KINDS[k]})(, |>$)){'' if need else '?'}" for f, (k, need) in sorted(fields.items())]
+        parts = [f"({re.escape(f)}: ({KINDS[k]})(, |>$)){'' if need else '?'}" for f, (k, need) in sorted(fields.items())]
         out = F.when(name == tool, whole.rlike(f"^OBJECT<{''.join(parts)}{'' if parts else '>'}$")).otherwise(out)
     return F.coalesce(out, F.lit(False))
 

@@ -216,7 +216,29 @@ def test_language_edges(spark):
     assert {r.lang_pred for r in language_id.identify(df, none).collect()} == {"und"}
 
 
-def test_model_sums_to_one():
+def test_languages_of_few_or_long_texts_are_learned(spark):
+    rows = [(i, f"the cat and the dog number {i} went to the house " * 20, "en") for i in range(200)] + [(500, "der hund und die katze gehen in das haus " * 2000, "de"), (501, "ett litet hus vid sjön med en röd dörr och en båt", "sv")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language_id.fit(df, 3000)
+    assert model.languages == ["de", "en", "sv"] and model.sharpness > 0
+    with pytest.raises(ValueError, match="values of lang"):
+        language_id.fit(spark.range(300).select(F.lit("some text").alias("text"), F.col("id").cast("string").alias("lang")))
+
+
+def test_probabilities_of_a_context_sum_to_one():
+    """All symbols after a context; those never seen share what is left at the floor."""
+    model = language_id.train({"x": ["abc abd bcd abcabc ba cab dab"]})
+
+    def after(run):
+        return float(np.exp(model.symbols(*language_id.stream([run]))[-2, 0]))  # of the last letter, the end mark standing behind it
+
+    for run in ("ab", "ca", "b", "dabc"):
+        total = sum(after(run + c) for c in "abcd") + float(np.exp(model.symbols(*language_id.stream([run]))[-1, 0]))
+        unseen = after(run + "q")
+        assert 0.9 < total < 1 and total + 1000 * unseen == pytest.approx(1, abs=0.1)
+
+
+def test_model_prefers_its_own_words():
     model = language_id.train({"x": ["abc abd bcd abcabc"], "y": ["xyz zyx"]})
     text, place = language_id.stream(["ab"])
     logs, n = model.score(["ab", "zz", "q"])
@@ -459,6 +481,14 @@ def test_near_duplicates_edges(spark):
     assert minhash.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_near_duplicates_of_texts_that_share_an_id(spark):
+    r = random.Random(3)
+    a, b = words(r, 60), words(r, 60)
+    df = docs_of(spark, [(1, " ".join(a)), (1, " ".join(b)), (7, " ".join([*a[:-1], "x"])), (8, " ".join([*b[:-1], "x"])), (9, " ".join(words(r, 100_000)))])
+    got = {(x.doc_id, x.n_shingles): x.component_id for x in minhash.near_duplicates(df, 4).collect()}
+    assert got[7, 57] == 1 and got[8, 57] == 1 and got[9, max(n for d, n in got if d == 9)] == 9
+
+
 def test_estimates_follow_similarity():
     r = np.random.default_rng(2)
     turn, factor = minhash.constants()
