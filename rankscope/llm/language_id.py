@@ -84,7 +84,7 @@ class Model:
                 at, seen = find(self.contexts[k - 1], c[miss - 1])
                 total[miss[seen]] += self.backs[k - 1][at[seen]]
             open_ = open_[~done[open_]]
-        total[open_] += self.floor
+        total[open_] += self.floor + (self.backs[0][0] if len(self.backs[0]) else 0.0)  # what single letters leave to unseen ones
         return total
 
     def score(self, runs: list[str]) -> tuple[np.ndarray, np.ndarray]:
