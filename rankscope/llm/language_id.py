@@ -50,7 +50,7 @@ def grams(text: np.ndarray, place: np.ndarray, k: int) -> tuple[np.ndarray, np.n
     with np.errstate(over="ignore"):
         for back in range(k - 1, -1, -1):
             h = h * ODD
-            h[back:] += text[: len(text) - back] + np.uint64(1)
+            h[back:] += text[: max(len(text) - back, 0)] + np.uint64(1)
     return scramble(h ^ np.uint64(k)), place >= k - 1
 
 

@@ -212,6 +212,8 @@ def test_language_edges(spark):
     assert got[3].rejected and got[5].rejected
     kept = language_id.accepted(df, model)
     assert kept.columns == df.columns and kept.where("doc_id in (3, 4, 5)").count() == 0
+    one = language_id.identify(spark.createDataFrame([(1, "a")], "doc_id long, text string"), model).collect()
+    assert one[0].lang_pred in model.languages  # a single letter is shorter than any context
     none = language_id.fit(df.limit(0))
     assert {r.lang_pred for r in language_id.identify(df, none).collect()} == {"und"}
 
