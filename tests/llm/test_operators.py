@@ -237,7 +237,7 @@ def test_probabilities_of_a_context_sum_to_one():
     for run in ("ab", "ca", "b", "dabc"):
         total = sum(after(run + c) for c in "abcd") + float(np.exp(model.symbols(*language_id.stream([run]))[-1, 0]))
         unseen = after(run + "q")
-        assert 0.9 < total < 1 and total + 1000 * unseen == pytest.approx(1, abs=0.1)
+        assert total < 1 and total + 1000 * unseen == pytest.approx(1, abs=0.01)
 
 
 def test_model_prefers_its_own_words():
