@@ -1,16 +1,18 @@
 """Substring dedup by relative Lempel-Ziv parsing.
 
-The reference blocks are the documents themselves. Their index holds the hash of each run of
-WINDOW words that stands in more than one place, with the blocks it stands in. A document is
-parsed greedily against it: a factor starts at a run found in another place and grows as long
-as the runs that follow are found in the same block. At the boundary of two factors each run
-that crosses it is looked up on its own, so the spans are exactly the words that repeated runs
-cover, whichever blocks the greedy choice took.
+The reference is the corpus itself, its texts cut into blocks of BLOCK words. The index of seeds
+holds every run of WINDOW words that stands in more than one place, with two of its places in
+different texts (or the two ends within one). A document is parsed greedily from left to right:
+at a seed, each place of it, and each that the stretch of seeds has met before, is followed in its
+reference blocks word by word, and the longest agreement is the next factor, whichever blocks it
+runs over. The next factor starts at the first seed that reaches behind the boundary, so that
+runs over a boundary are looked up too. Factors of WINDOW words and more are duplicate spans;
+being compared on words, none rests on a hash.
 
 Only runs that can repeat are ever sent: in each run the smallest hash of ANCHOR words is its
 anchor, equal runs have equal anchors, and runs whose anchor stands in one place are left out
-before anything is shuffled by run. Texts that stand in several rows are duplicates as a whole;
-one of them stands for all in the index.
+before anything is shuffled by run. Texts that stand in several rows are duplicates as a whole,
+told by 128 bits; one of them stands for all in the index.
 """
 
 from __future__ import annotations
@@ -25,6 +27,8 @@ from pyspark.sql import types as T
 from rankscope.llm.common import WordIds, binaries, discard, hashed, staged, windows, within
 
 WINDOW, ANCHOR = 35, 10
+#: Words of a reference block.
+BLOCK = 128
 LEAST = -(1 << 63)
 
 
@@ -90,8 +94,12 @@ def window_kernel(window: int, k: int):
     return kernel
 
 
-def index_of(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(texts in several rows, runs that can repeat by text, index of the repeated runs)."""
+def index_of(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """(rows of docs by text, texts in several rows, runs that can repeat by text, index of the seeds).
+
+    A text with such runs has a number t. A seed has the least and the greatest t that hold it,
+    a place in each, and its first and last place in any.
+    """
     rows = keyed(docs.select("doc_id", "text").where("text is not null"))
     texts = staged(rows.groupBy("_k1", "_k2").agg(F.count("*").alias("copies"), F.min("_id").alias("least"), F.max("_id").alias("most")), "texts")
     anchors = rows.select("_k1", "_k2", "text").mapInArrow(anchor_kernel(window, k), "_k1 long, _k2 long, anchor long, n long")
@@ -101,39 +109,136 @@ def index_of(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> tuple[Da
     discard(anchors, repeated)
     wanted = staged(ours.join(texts, ["_k1", "_k2"]), "wanted")
     discard(ours)
-    one = rows.withColumnRenamed("_id", "least").join(wanted, ["_k1", "_k2", "least"]).select("_k1", "_k2", "copies", "least", "most", "anchors", "text")
-    runs = staged(one.mapInArrow(window_kernel(window, k), "_k1 long, _k2 long, copies long, least long, most long, starts array<int>, hashes array<long>"), "runs")
+    one = rows.withColumnRenamed("_id", "least").join(wanted, ["_k1", "_k2", "least"]).dropDuplicates(["_k1", "_k2"]).select("_k1", "_k2", "copies", "least", "most", "anchors", "text")
+    runs = one.mapInArrow(window_kernel(window, k), "_k1 long, _k2 long, copies long, least long, most long, starts array<int>, hashes array<long>")
+    runs = staged(runs.withColumn("t", F.monotonically_increasing_id()), "runs")
     discard(wanted)
-    every = runs.select(F.least("copies", F.lit(2)).alias("copies"), "least", "most", F.explode("hashes").alias("hash"))
-    index = staged(every.groupBy("hash").agg(F.sum("copies").alias("n"), F.min("least").alias("first"), F.max("most").alias("last")).where("n > 1").select("hash", "first", "last"), "index")
-    return texts.where("copies > 1"), runs, index
+    every = runs.select(F.least("copies", F.lit(2)).alias("copies"), "t", F.explode(F.arrays_zip("starts", "hashes")).alias("x")).select("copies", "t", F.col("x.starts").alias("at"), F.col("x.hashes").alias("hash"))
+    seen = [F.sum("copies").alias("n"), F.min("t").alias("t0"), F.max("t").alias("t1"), F.min_by("at", "t").alias("q0"), F.max_by("at", "t").alias("q1"), F.min("at").alias("lo"), F.max("at").alias("hi")]
+    index = staged(every.groupBy("hash").agg(*seen).where("n > 1").drop("n"), "index")
+    return rows, texts.where("copies > 1"), runs, index
+
+
+def request_kernel(window: int):
+    """t, seeds (start, other, at) -> t, other, shift, start, n_words: each diagonal of a stretch of seeds from its first place to the stretch's end."""
+
+    def kernel(batches: Iterator):
+        import pyarrow as pa
+
+        for batch in batches:
+            out = [np.zeros((5, 0), np.int64)]
+            seeds = batch.column(1)
+            for t, x in zip(batch.column(0).to_pylist(), seeds, strict=True):
+                start, other, at = (x.values.field(f).to_numpy().astype(np.int64) for f in ("start", "other", "at"))
+                order = np.lexsort((at, other, start))
+                start, other, at = start[order], other[order], at[order]
+                stretch = np.cumsum(np.concatenate([[0], np.diff(start) > 1]))
+                end = np.zeros(stretch[-1] + 1, np.int64)
+                np.maximum.at(end, stretch, start + window)
+                key = np.stack([stretch, other, at - start])
+                _, first = np.unique(key, axis=1, return_index=True)
+                out.append(np.stack([np.full(len(first), t), other[first], (at - start)[first], start[first], end[stretch[first]] - start[first]]))
+            flat = np.concatenate(out, 1)
+            yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x)) for x in flat], ["t", "other", "shift", "start", "n_words"])
+
+    return kernel
+
+
+def block_kernel(size: int):
+    """other, text -> other, block, words: a text's words in blocks of size, joined by spaces."""
+
+    def kernel(batches: Iterator):
+        import pyarrow as pa
+
+        for batch in batches:
+            other, block, words = [], [], []
+            for t, text in zip(batch.column(0).to_pylist(), binaries(batch.column(1)), strict=True):
+                w = text.split()
+                for b in range(0, len(w), size):
+                    other.append(t)
+                    block.append(b // size)
+                    words.append(b" ".join(w[b : b + size]))
+            yield pa.RecordBatch.from_arrays([pa.array(other, pa.int64()), pa.array(block, pa.int64()), pa.array(words, pa.binary())], ["other", "block", "words"])
+
+    return kernel
 
 
 def found_runs(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> DataFrame:
-    """(_k1, _k2, copies, other, starts, refs) by text: for a text in several rows another of its rows,
-    else the places of its repeated runs and for each the block it was found in."""
-    copied, runs, index = index_of(docs, window, k)
-    single = runs.where("copies = 1").select("_k1", "_k2", F.col("least").alias("own"), F.explode(F.arrays_zip("starts", "hashes")).alias("x")).select("_k1", "_k2", "own", F.col("x.starts").alias("start"), F.col("x.hashes").alias("hash"))
-    hit = single.join(index, "hash").select("_k1", "_k2", "start", F.when(F.col("first") == F.col("own"), F.col("last")).otherwise(F.col("first")).alias("ref"))
-    hits = hit.groupBy("_k1", "_k2").agg(F.collect_list(F.struct("start", "ref")).alias("hits"))
-    none = F.array().cast("array<struct<start:int,ref:bigint>>")
-    both = copied.select("_k1", "_k2", "copies", "least", "most", none.alias("hits")).unionByName(hits.select("_k1", "_k2", F.lit(1).cast("long").alias("copies"), F.lit(0).cast("long").alias("least"), F.lit(0).cast("long").alias("most"), "hits"))
-    return staged(both, "found")
-
-
-def parse(n: int, hits: list[tuple[int, int]], window: int = WINDOW) -> list[tuple[int, int, int]]:
-    """(start, words, block) of the factors of a document of n words, from its repeated runs.
-
-    Greedy: a factor goes on as long as the next run lies in its block. Where the block changes,
-    the next factor starts at the first run that is found in the new one, so factors may overlap
-    by the words of the runs over their boundary.
+    """(_k1, _k2, copies, least, most, seeds, refs) by text: for a text in several rows the ids of two of them,
+    else its seeds with their other places, and the reference blocks that these lead to."""
+    rows, copied, runs, index = index_of(docs, window, k)
+    single = runs.where("copies = 1").select("t", F.explode(F.arrays_zip("starts", "hashes")).alias("x")).select("t", F.col("x.starts").alias("start"), F.col("x.hashes").alias("hash"))
+    place = lambda t, q: F.struct(F.col(t).alias("other"), F.col(q).alias("at"))
+    alone = (F.col("t0") == F.col("t")) & (F.col("t1") == F.col("t"))  # the seed repeats within this text only
+    places = F.array_distinct(
+        F.array_compact(
+            F.array(
+                F.when(alone & (F.col("lo") != F.col("start")), place("t", "lo")),
+                F.when(alone & (F.col("hi") != F.col("start")), place("t", "hi")),
+                F.when(F.col("t0") != F.col("t"), place("t0", "q0")),
+                F.when(F.col("t1") != F.col("t"), place("t1", "q1")),
+            )
+        )
+    )
+    seeds = single.join(index, "hash").select("t", "start", F.explode(places).alias("p")).groupBy("t").agg(F.collect_list(F.struct("start", "p.other", "p.at")).alias("seeds"))
+    seeds = staged(seeds, "seeds")
+    discard(index)
+    asked = staged(seeds.mapInArrow(request_kernel(window), "t long, other long, shift long, start long, n_words long"), "asked")
+    held = runs.select("_k1", "_k2", "least", F.col("t").alias("other")).join(asked.select("other").distinct(), "other", "left_semi")
+    texts = rows.withColumnRenamed("_id", "least").join(held, ["_k1", "_k2", "least"]).dropDuplicates(["other"]).select("other", "text")
+    blocks = staged(texts.mapInArrow(block_kernel(BLOCK), "other long, block long, words binary"), "blocks")
+    number = lambda c: F.floor(c / BLOCK).cast("long")
+    first = F.col("start") + F.col("shift")
+    wanted = asked.select("t", "other", "shift", F.col("start").alias("since"), F.explode(F.sequence(number(first), number(first + F.col("n_words") - 1))).alias("block"))
+    names = runs.select(F.col("t").alias("other"), F.col("least").alias("doc"))
+    refs = wanted.join(blocks, ["other", "block"]).groupBy("t", "other", "shift", "since").agg(F.collect_list(F.struct("block", "words")).alias("blocks"))
+    refs = refs.join(names, "other").groupBy("t").agg(F.collect_list(F.struct("other", "shift", "since", "doc", "blocks")).alias("refs"))
+    both = staged(seeds.join(refs, "t").join(runs.select("t", "_k1", "_k2"), "t").select("_k1", "_k2", "seeds", "refs"), "parsed")
+    discard(seeds, asked, blocks)
+    one = F.lit(1).cast("long")
+    none = [F.lit(None).cast(both.schema[c].dataType).alias(c) for c in ("seeds", "refs")]
+    out = staged(copied.select("_k1", "_k2", "copies", "least", "most", *none).unionByName(both.select("_k1", "_k2", one.alias("copies"), F.lit(0).cast("long").alias("least"), F.lit(0).cast("long").alias("most"), "seeds", "refs")), "found")
+    discard(both, runs, copied)
+    return out
+
+
+def parse(words: list[bytes], seeds: list[int], refs: list[tuple[int, int, int, dict[int, list[bytes]]]], window: int = WINDOW) -> list[tuple[int, int, int]]:
+    """(start, words, document) of the factors of a document, greedily.
+
+    seeds: starts of the runs that may repeat, rising. refs: the document, shift and first start of
+    each diagonal, with its reference blocks by number; a word at i is compared with the one at i + shift.
     """
     out: list[tuple[int, int, int]] = []
-    for start, ref in sorted(hits):
-        if out and out[-1][2] == ref and out[-1][0] + out[-1][1] - window + 1 == start:
-            out[-1] = (out[-1][0], out[-1][1] + 1, ref)
-        else:
-            out.append((start, window, ref))
+    n, reach = len(words), 0
+    for p in seeds:
+        if p + window <= reach:  # inside the last factor
+            continue
+        best, where = 0, 0
+        for doc, shift, since, blocks in refs:
+            if since > p:
+                continue
+            i = p
+            while i < n:
+                block = blocks.get((i + shift) // BLOCK)
+                if block is None:
+                    break
+                lo = (i + shift) % BLOCK
+                m = min(len(block) - lo, n - i)
+                if m <= 0:
+                    break
+                if words[i : i + m] == block[lo : lo + m]:
+                    i += m
+                    if lo + m < BLOCK:
+                        break
+                    continue
+                while words[i] == block[lo]:
+                    i, lo = i + 1, lo + 1
+                break
+            if i - p > best:
+                best, where = i - p, doc
+        if best >= window:
+            out.append((p, best, where))
+            reach = p + best
     return out
 
 
@@ -141,8 +246,8 @@ def factored(docs: DataFrame, make, schema: T.StructType, columns: tuple[str, ..
     """columns of docs and what make(words, factors) gives, a row for each row of docs; words is None for a null text."""
     rows = keyed(docs.select(*dict.fromkeys([*columns, "doc_id", "text"])))
     found = found_runs(docs, window, k)
-    found = found.select("_k1", "_k2", *[F.col(c).alias(f"_{c}") for c in ("copies", "least", "most", "hits")])
-    both = rows.join(found, ["_k1", "_k2"], "left").select(*columns, F.col("text").alias("_text"), "_id", "_copies", "_least", "_most", "_hits")
+    found = found.select("_k1", "_k2", *[F.col(c).alias(f"_{c}") for c in ("copies", "least", "most", "seeds", "refs")])
+    both = rows.join(found, ["_k1", "_k2"], "left").select(*columns, F.col("text").alias("_text"), "_id", "_copies", "_least", "_most", "_seeds", "_refs")
 
     def kernel(batches: Iterator):
         import pyarrow as pa
@@ -151,15 +256,16 @@ def factored(docs: DataFrame, make, schema: T.StructType, columns: tuple[str, ..
             n = len(columns)
             texts = binaries(batch.column(n))
             own, copies, least, most = (batch.column(n + i).to_pylist() for i in (1, 2, 3, 4))
-            hits, made = batch.column(n + 5), []
+            seeds, refs, made = batch.column(n + 5), batch.column(n + 6), []
             for i, t in enumerate(texts):
                 words, factors = None if t is None else t.split(), []
                 if words and copies[i] is not None:
                     if copies[i] > 1:
                         factors = [(0, len(words), most[i] if own[i] == least[i] else least[i])] if len(words) >= window else []
                     else:
-                        x = hits[i].values
-                        factors = parse(len(words), list(zip(x.field("start").to_pylist(), x.field("ref").to_pylist(), strict=True)), window)
+                        starts = np.unique(seeds[i].values.field("start").to_numpy()).tolist()
+                        held = [(r["doc"], r["shift"], r["since"], {b["block"]: b["words"].split() for b in r["blocks"]}) for r in refs[i].as_py()]
+                        factors = parse(words, starts, held, window)
                 made.append(make(words, factors))
             out = [pa.array([m[j] for m in made], arrow_type(f.dataType)) for j, f in enumerate(schema.fields)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], *out], [*columns, *schema.names])
