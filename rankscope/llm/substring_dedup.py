@@ -120,7 +120,12 @@ def index_of(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> tuple[Da
 
 
 def request_kernel(window: int):
-    """t, seeds (start, other, at) -> t, other, shift, start, n_words: each diagonal of a stretch of seeds from its first place to the stretch's end."""
+    """t, seeds (start, other, at) -> t, other, shift, start, n_words: where each diagonal of a stretch of seeds is to be followed.
+
+    A diagonal is followed from its first seed, over as many words again as its seeds span and a
+    block more, but not behind the stretch; seeds on it that lie more than a block apart make
+    requests of their own. So what a text asks for grows with its seeds alone.
+    """
 
     def kernel(batches: Iterator):
         import pyarrow as pa
@@ -130,14 +135,15 @@ def request_kernel(window: int):
             seeds = batch.column(1)
             for t, x in zip(batch.column(0).to_pylist(), seeds, strict=True):
                 start, other, at = (x.values.field(f).to_numpy().astype(np.int64) for f in ("start", "other", "at"))
-                order = np.lexsort((at, other, start))
-                start, other, at = start[order], other[order], at[order]
-                stretch = np.cumsum(np.concatenate([[0], np.diff(start) > 1]))
-                end = np.zeros(stretch[-1] + 1, np.int64)
-                np.maximum.at(end, stretch, start + window)
-                key = np.stack([stretch, other, at - start])
-                _, first = np.unique(key, axis=1, return_index=True)
-                out.append(np.stack([np.full(len(first), t), other[first], (at - start)[first], start[first], end[stretch[first]] - start[first]]))
+                rising = np.sort(start)
+                ends = rising[np.append(np.diff(rising) > 1, True)] + window  # of the stretches
+                order = np.lexsort((start, at - start, other))
+                start, other, shift = start[order], other[order], (at - start)[order]
+                new = np.concatenate([[True], (np.diff(other) != 0) | (np.diff(shift) != 0) | (np.diff(start) > BLOCK)])
+                first = np.flatnonzero(new)
+                last = np.append(first[1:], len(start)) - 1
+                n = np.minimum(ends[np.searchsorted(ends, start[first] + window)] - start[first], 2 * (start[last] - start[first] + 1) + window + BLOCK)
+                out.append(np.stack([np.full(len(first), t), other[first], shift[first], start[first], n]))
             flat = np.concatenate(out, 1)
             yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x)) for x in flat], ["t", "other", "shift", "start", "n_words"])
 
@@ -189,10 +195,10 @@ def found_runs(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> DataFr
     blocks = staged(texts.mapInArrow(block_kernel(BLOCK), "other long, block long, words binary"), "blocks")
     number = lambda c: F.floor(c / BLOCK).cast("long")
     first = F.col("start") + F.col("shift")
-    wanted = asked.select("t", "other", "shift", F.col("start").alias("since"), F.explode(F.sequence(number(first), number(first + F.col("n_words") - 1))).alias("block"))
+    wanted = asked.select("t", "other", "shift", F.col("start").alias("since"), (F.col("start") + F.col("n_words")).alias("until"), F.explode(F.sequence(number(first), number(first + F.col("n_words") - 1))).alias("block"))
     names = runs.select(F.col("t").alias("other"), F.col("least").alias("doc"))
-    refs = wanted.join(blocks, ["other", "block"]).groupBy("t", "other", "shift", "since").agg(F.collect_list(F.struct("block", "words")).alias("blocks"))
-    refs = refs.join(names, "other").groupBy("t").agg(F.collect_list(F.struct("other", "shift", "since", "doc", "blocks")).alias("refs"))
+    refs = wanted.join(blocks, ["other", "block"]).select("t", "other", "shift", "since", "until", "block", "words")
+    refs = refs.join(names, "other").groupBy("t").agg(F.collect_list(F.struct("other", "shift", "since", "until", "doc", "block", "words")).alias("refs"))
     both = staged(seeds.join(refs, "t").join(runs.select("t", "_k1", "_k2"), "t").select("_k1", "_k2", "seeds", "refs"), "parsed")
     discard(seeds, asked, blocks)
     one = F.lit(1).cast("long")
@@ -202,21 +208,40 @@ def found_runs(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> DataFr
     return out
 
 
-def parse(words: list[bytes], seeds: list[int], refs: list[tuple[int, int, int, dict[int, list[bytes]]]], window: int = WINDOW) -> list[tuple[int, int, int]]:
+Ref = tuple[int, int, int, int, dict[int, list[bytes]]]
+
+
+def references(rows: list[dict]) -> list[Ref]:
+    """The diagonals of a text, by their first place: document, shift, first place, end, and the words of their blocks by number."""
+    words: dict[tuple[int, int], list[bytes]] = {}
+    found: dict[tuple[int, int, int], Ref] = {}
+    for r in rows:
+        key = r["other"], r["block"]
+        if key not in words:
+            words[key] = r["words"].split()
+        ref = found.setdefault((r["other"], r["shift"], r["since"]), (r["doc"], r["shift"], r["since"], r["until"], {}))
+        ref[4][r["block"]] = words[key]
+    return sorted(found.values(), key=lambda r: r[2])
+
+
+def parse(words: list[bytes], seeds: list[int], refs: list[Ref], window: int = WINDOW) -> list[tuple[int, int, int]]:
     """(start, words, document) of the factors of a document, greedily.
 
-    seeds: starts of the runs that may repeat, rising. refs: the document, shift and first start of
-    each diagonal, with its reference blocks by number; a word at i is compared with the one at i + shift.
+    seeds: starts of the runs that may repeat, rising. refs: diagonals by their first place, as
+    references() has them; a word at i is compared with the one at i + shift.
     """
     out: list[tuple[int, int, int]] = []
-    n, reach = len(words), 0
+    n, reach, ahead = len(words), 0, 0
+    live: list[Ref] = []
     for p in seeds:
         if p + window <= reach:  # inside the last factor
             continue
+        while ahead < len(refs) and refs[ahead][2] <= p:
+            live.append(refs[ahead])
+            ahead += 1
+        live = [r for r in live if r[3] >= p + window]
         best, where = 0, 0
-        for doc, shift, since, blocks in refs:
-            if since > p:
-                continue
+        for doc, shift, _, _, blocks in live:
             i = p
             while i < n:
                 block = blocks.get((i + shift) // BLOCK)
@@ -264,8 +289,7 @@ def factored(docs: DataFrame, make, schema: T.StructType, columns: tuple[str, ..
                         factors = [(0, len(words), most[i] if own[i] == least[i] else least[i])] if len(words) >= window else []
                     else:
                         starts = np.unique(seeds[i].values.field("start").to_numpy()).tolist()
-                        held = [(r["doc"], r["shift"], r["since"], {b["block"]: b["words"].split() for b in r["blocks"]}) for r in refs[i].as_py()]
-                        factors = parse(words, starts, held, window)
+                        factors = parse(words, starts, references(refs[i].as_py()), window)
                 made.append(make(words, factors))
             out = [pa.array([m[j] for m in made], arrow_type(f.dataType)) for j, f in enumerate(schema.fields)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], *out], [*columns, *schema.names])

@@ -708,11 +708,25 @@ def test_seeds_that_only_share_a_hash_are_no_duplicates(spark, monkeypatch):
     assert all(got[i] == 0 for i in range(20)) and all(got[d] <= len(t.split()) - len(want[d]) for d, t in docs)
 
 
+def test_what_a_text_asks_for_grows_with_its_seeds():
+    """A text of one line over and over, where each seed has other places of its own."""
+    import pyarrow as pa
+
+    kind = pa.list_(pa.struct([("start", pa.int32()), ("other", pa.int64()), ("at", pa.int32())]))
+
+    def asked(n):
+        rows = [{"start": p, "other": 1, "at": p % 20} for p in range(20, n)] + [{"start": p, "other": 1, "at": n - 20 + p % 20} for p in range(n - 20)]
+        batch = pa.RecordBatch.from_arrays([pa.array([1], pa.int64()), pa.array([rows], kind)], ["t", "seeds"])
+        return sum(next(substring_dedup.request_kernel(35)([batch])).column("n_words").to_pylist())
+
+    assert asked(18_000) <= 2.02 * asked(9_000)
+
+
 def test_parse_is_greedy():
     text = [b"w%d" % i for i in range(300)]
     block = lambda w, at: {k: w[k * 128 : (k + 1) * 128] for k in range(-(-len(w) // 128))}
     other = text[10:150] + [b"x"] + text[151:300]
-    refs = [(7, -10, 10, block(other, 0)), (8, 0, 0, block(text[:60], 0))]
+    refs = [(8, 0, 0, 300, block(text[:60], 0)), (7, -10, 10, 300, block(other, 0))]
     assert substring_dedup.parse(text, list(range(0, 266)), refs) == [(0, 60, 8), (26, 124, 7), (151, 149, 7)]
 
 
