@@ -90,7 +90,7 @@ def attr_domains(df: DataFrame, kinds: dict[str, str], max_bins: int = 5, mode:
         elif stats[f"lo_{a}"] is not None:
             lo, hi = stats[f"lo_{a}"], stats[f"hi_{a}"]
             if mode == DEPTH:
-                at = df.agg(F.percentile_approx(F.col(a).cast("double"), [i / max_bins for i in range(1, max_bins)], 10000)).first()[0]
+                at = df.agg(F.percentile_approx(F.col(a).cast("double"), [i / max_bins for i in range(1, max_bins)], 1_000_000)).first()[0]
                 out[a] = Domain(a, ORDERED, DEPTH, bounds=tuple(sorted(set(at))))
             elif cuts and a in cuts:
                 out[a] = Domain(a, ORDERED, CUTS, bounds=tuple(cuts[a]))

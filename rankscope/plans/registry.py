@@ -156,7 +156,8 @@ query("applicability", f"{D_EXT} SELECT count(*) AS n, count(*) FILTER (score =
 query("applicability_tied", "SELECT count(*) AS n, count(*) AS tied, 1.0::DOUBLE AS share, false AS applicable FROM orders WHERE o_orderstatus = 'F'")(
     lambda s, d: quality.is_applicable(scoring.with_score(table(s, d, "orders").where("o_orderstatus = 'F'"), scoring.by_ordinal("o_orderstatus", ["F", "P", "O"])))
 )
-query("measure_choice")(lambda s, d: quality.recommend_measure(by_ext(s, d)))
+SHAPE = "t AS (SELECT score AS s, row_number() OVER (ORDER BY score DESC, item_id) AS rk FROM d QUALIFY rk <= 100), m AS (SELECT (rk - 1) // 10 AS k, avg(s) AS m FROM t GROUP BY 1), e AS (SELECT (arg_min(m, k) - arg_max(m, k)) / abs(arg_min(m, k)) AS fall FROM m), h AS (SELECT count(*) AS heads FROM t, (SELECT (max(s) + min(s)) / 2 AS mid FROM t) WHERE s >= mid), f AS (SELECT count(*) AS falls FROM (SELECT (m - lead(m) OVER (ORDER BY k)) / abs(m) AS x FROM m) WHERE x >= 0.02)"
+query("measure_choice", f"{D_EXT}, {SHAPE} SELECT CASE WHEN fall < 0.1 OR heads < 10 THEN 'overlap' WHEN falls >= 3 THEN 'ndcg_mean' ELSE 'score_mass' END AS measure, round(fall, 6) AS drop_share, heads, falls FROM e, h, f")(lambda s, d: quality.recommend_measure(by_ext(s, d)))
 
 # Stage 1
 
@@ -169,7 +170,9 @@ query("buckets_value", f"WITH {sql.PROFILE} SELECT attr, CAST(dense_rank() OVER
 query("buckets_width", f"WITH {sql.PROFILE}, x AS (SELECT ext AS v, min(ext) OVER () AS a, max(ext) OVER () AS b FROM profile) SELECT CAST(dense_rank() OVER (ORDER BY k) - 1 AS INTEGER) AS pos, count(*) AS n FROM (SELECT least(7, floor((v - a) * 8 / (b - a))) AS k FROM x) GROUP BY k")(
     lambda s, d: buckets.domain_table(p := profile(s, d), buckets.attr_domains(p, {"ext": "ordered"}, 8, mode="width")).select("pos", "n")
 )
-query("buckets_depth")(lambda s, d: buckets.domain_table(p := profile(s, d), buckets.attr_domains(p, {"ext": "ordered", "acctbal": "ordered"}, mode="depth")))
+DEPTH = "x AS (SELECT 'ext' AS attr, ext AS v FROM profile UNION ALL SELECT 'acctbal', acctbal FROM profile), c AS (SELECT attr, list_distinct(quantile_disc(v, [0.2, 0.4, 0.6, 0.8])) AS cs FROM x GROUP BY attr), b AS (SELECT attr, v, len(list_filter(cs, lambda k: v >= k)) AS code FROM x JOIN c USING (attr))"
+TEXT_OF = "CASE WHEN {0} = floor({0}) THEN CAST(CAST({0} AS BIGINT) AS VARCHAR) ELSE CAST({0} AS VARCHAR) END"
+query("buckets_depth", f"WITH {sql.PROFILE}, {DEPTH} SELECT attr, 'ordered' AS kind, CAST(row_number() OVER (PARTITION BY attr ORDER BY code) - 1 AS INTEGER) AS pos, {TEXT_OF.format('min(v)')} AS low, {TEXT_OF.format('max(v)')} AS high, count(*) AS n FROM b GROUP BY attr, code")(lambda s, d: buckets.domain_table(p := profile(s, d), buckets.attr_domains(p, {"ext": "ordered", "acctbal": "ordered"}, mode="depth")))
 query("buckets_cuts", "SELECT CAST(CASE WHEN c_acctbal < 0 THEN 0 WHEN c_acctbal < 2500 THEN 1 WHEN c_acctbal < 7500 THEN 2 ELSE 3 END AS INTEGER) AS pos, count(*) AS n FROM customer GROUP BY 1")(
     lambda s, d: buckets.domain_table(p := table(s, d, "customer"), buckets.attr_domains(p, {"c_acctbal": "ordered"}, mode="cuts", cuts={"c_acctbal": [0.0, 2500.0, 7500.0]})).select("pos", "n")
 )
@@ -223,7 +226,7 @@ query("expand_by_width", f"WITH {G} {PRESENT}")(lambda s, d: grid_of(s, d).prese
 query("expand_fixpoint", f"WITH {G} {PRESENT}")(lambda s, d: intervals.expand_intervals(grid_of(s, d).spans, grid_of(s, d).split, "passes"))
 query("expand_pass1", f"WITH {sql.profile_grid(passes=1)} {PRESENT}")(lambda s, d: intervals.expand_intervals(grid_of(s, d).spans, grid_of(s, d).split, "passes", max_passes=1))
 query("expand_literal_guard", f"WITH {sql.profile_grid(guard='dominated')} {PRESENT}")(lambda s, d: intervals.expand_intervals(grid_of(s, d).spans, grid_of(s, d).split, guard="dominated"))
-query("expand_all_splits")(lambda s, d: intervals.expand_intervals(grid_of(s, d).spans, grid_of(s, d).split, mode="all_splits"))
+query("expand_all_splits", f"WITH {sql.profile_grid(every=True)} {PRESENT}")(lambda s, d: intervals.expand_intervals(grid_of(s, d).spans, grid_of(s, d).split, mode="all_splits"))
 query("tight_violations", f"WITH {G} SELECT 0 AS violations, count(*) AS intervals FROM present")(lambda s, d: intervals.tight_violations(grid_of(s, d).present, grid_of(s, d).split).agg(F.count("*").cast("int").alias("violations")).join(grid_of(s, d).present.agg(F.count("*").alias("intervals"))))
 query("expand_theta_sweep", " UNION ALL ".join(f"SELECT * FROM (WITH {sql.profile_grid(theta_dom=t)} SELECT {t}::DOUBLE AS theta, count(*) AS intervals FROM present)" for t in (0.51, 0.6, 0.7, 0.8, 0.9, 1.0)))(
     lambda s, d: measures.threshold_sweep(by_ext(s, d), PROFILE_KINDS, "theta_dom", base=Preset(1.0, 0.51), max_dim=1).select("theta", "intervals")

@@ -53,7 +53,7 @@ def components(view: str, desirable: list[tuple[str, str, float]]) -> str:
     return " + ".join(parts)
 
 
-def grid(view: str, source: str, kinds: dict[str, str], score: str, theta_dom: float = 0.51, n: int = 100, where: str = "true", guard: str = "mixed", passes: int | None = None) -> str:
+def grid(view: str, source: str, kinds: dict[str, str], score: str, theta_dom: float = 0.51, n: int = 100, where: str = "true", guard: str = "mixed", passes: int | None = None, every: bool = False) -> str:
     """CTEs up to `tops` and `iv` over a view; source is the CTE that defines it."""
     long = " UNION ALL ".join(
         f"SELECT item_id, score, '{a}' AS attr, {'CAST(' + a + ' AS DOUBLE)' if k == ORDERED else 'CAST(NULL AS DOUBLE)'} AS v, {'CAST(NULL AS VARCHAR)' if k == ORDERED else a} AS t, {int(k == ORDERED)} AS ord FROM d WHERE {a} IS NOT NULL"
@@ -78,6 +78,10 @@ a1 AS (SELECT attr, lo, hi FROM spans WHERE lo = hi)"""
     rounds = range(2, 6) if passes is None else range(2, passes + 2)
     for w in rounds:
         width = f"m.hi - m.lo = {w - 1}" if passes is None else "true"
+        if every:  # all cuts with both sides present must be mixed
+            out += f""",
+a{w} AS (SELECT * FROM a{w - 1} UNION SELECT m.attr, m.lo, m.hi FROM splits m JOIN a{w - 1} l ON l.attr = m.attr AND l.lo = m.lo AND l.hi = m.cut JOIN a{w - 1} r ON r.attr = m.attr AND r.lo = m.cut + 1 AND r.hi = m.hi WHERE m.hi - m.lo = {w - 1} GROUP BY m.attr, m.lo, m.hi HAVING bool_and({test}))"""
+            continue
         out += f""",
 a{w} AS (SELECT * FROM a{w - 1} UNION SELECT m.attr, m.lo, m.hi FROM mixed m JOIN a{w - 1} l ON l.attr = m.attr AND l.lo = m.lo AND l.hi = m.cut JOIN a{w - 1} r ON r.attr = m.attr AND r.lo = m.cut + 1 AND r.hi = m.hi WHERE {width})"""
     return (

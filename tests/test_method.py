@@ -14,6 +14,7 @@ from rankscope.operators import buckets, density, intervals, measures, selection
 from rankscope.pipeline import Preset
 from rankscope.plans import registry
 from rankscope.plans.explain import has, plan_text
+from rankscope.plans.staging import staged as staged_table
 from rankscope.sources import catalog, targets
 
 
@@ -301,13 +302,13 @@ def test_density_queries_have_no_limit_of_dimensions(spark, monkeypatch):
     cell = [tuple((n, min(4, (r[k + 1] - 1) * 5 // 4)) for k, n in enumerate(names)) for r in rows]
     count = collections.Counter(c for r in cell for k in range(1, 6) for c in itertools.combinations(r, k))
     want = {"&".join(f"{n}#{b}" for n, b in u): c for u, c in count.items() if c >= 2}
-    assert {r.key: r.support for r in registry.QUERIES["dense_units_whole"](spark, "five").collect()} == want
+    assert {r.key: r.support for r in registry.QUERIES["dense_units_all"](spark, "five").collect()} == want
     sets = [set(k.split("&")) for k in want]
     top = collections.Counter(len(a) for a in sets if not any(a < b for b in sets))
-    assert {r.dim: r.n for r in registry.QUERIES["dense_maximal_whole"](spark, "five").collect()} == dict(top) and top[5]
+    assert {r.dim: r.n for r in registry.QUERIES["dense_maximal"](spark, "five").collect()} == dict(top) and top[5]
     assert registry.QUERIES["dense_pruned_subspaces"](spark, "five").agg(F.max("dim")).first()[0] == 5
     assert any(r.subspace.count("&") == 4 for r in registry.QUERIES["dense_boxes"](spark, "five").collect())
-    assert any(r.key.count("&") == 4 for r in registry.QUERIES["dense_regions_whole"](spark, "five").collect())
+    assert any(r.key.count("&") == 4 for r in registry.QUERIES["dense_regions"](spark, "five").collect())
 
 
 def test_growth_queries_have_no_limit_of_dimensions(spark, monkeypatch):
@@ -323,22 +324,146 @@ def test_growth_queries_have_no_limit_of_dimensions(spark, monkeypatch):
     assert run.subs.where("dim = 4").count() > 0
     sweep = measures.threshold_sweep(df, kinds, "theta_q", (0.51,)).first()
     assert sweep.subspaces == run.subs.where("dim > 1").count()
-    assert {r.dim for r in registry.QUERIES["compare_taste3_whole"](spark, "four").collect()} == {1, 2, 3, 4}
-    assert any(r.key.count("&") == 3 for r in registry.QUERIES["subspaces_score_whole"](spark, "four").collect())
+    assert {r.dim for r in registry.QUERIES["compare_taste3"](spark, "four").collect()} == {1, 2, 3, 4}
+    assert any(r.key.count("&") == 3 for r in registry.QUERIES["subspaces_score"](spark, "four").collect())
 
 
 def test_stage_times_take_every_target_with_matches(spark, monkeypatch):
-    df = spark.createDataFrame([(i, float(i)) for i in range(60)], "item_id long, score double")
-    grown = []
-    monkeypatch.setattr(registry, "profile", lambda s, d: df)
-    monkeypatch.setattr(registry.targets, "attribute_values", lambda p: {})
-    monkeypatch.setattr(registry.targets, "targets", lambda: [targets.Target(t, [], [], 0) for t in range(5)])
-    monkeypatch.setattr(registry.targets, "apply_target", lambda p, t, stats: p.limit([60, 0, 1, 49, 60][t.target_id]))
-    monkeypatch.setattr(registry.scoring, "attribute_rank", lambda p, wanted: p)
-    monkeypatch.setattr(registry.pipeline, "grid", lambda df, kinds, preset: pipeline.Run(preset, [], ms={"stage1": 1.0}))
-    monkeypatch.setattr(registry.pipeline, "grow", lambda run, **options: grown.append(options) or run)
-    seen = []
-    monkeypatch.setattr(registry.measures, "stage_times", lambda s, runs: seen.extend(runs))
-    monkeypatch.setattr(registry.measures, "summary", lambda times: times)
-    registry.QUERIES["stage_times"](spark, "targets")
-    assert [(t, m) for t, m, _ in seen] == [(0, 60), (2, 1), (3, 49), (4, 60)] and grown == [{}] * 4
+    """Five targets, one of which matches nothing: the others are timed, in all four attributes."""
+    kinds = dict.fromkeys("abcd", "ordered")
+    rows = [(i, *[i % 2] * 4, *[float(i)] * 6) for i in range(600)]
+    df = spark.createDataFrame(rows, "item_id long, a int, b int, c int, d int, " + ", ".join(f"{r} double" for r in targets.RANKED))
+    monkeypatch.setattr(registry, "PROFILE_KINDS", kinds)
+    monkeypatch.setattr(registry, "spread", lambda s, d: df)
+    monkeypatch.setattr(registry, "_held", {})
+    made = [targets.Target(t, [("item_id", 0.5, 0)], [("ext", "desc", 1.0)], 0) for t in range(5)]
+    monkeypatch.setattr(registry.targets, "targets", lambda: made)
+    monkeypatch.setattr(registry.batch, "attribute_values", lambda d: {})
+    monkeypatch.setattr(registry.batch, "predicate", lambda t, values: f"item_id < {[600, 0, 500, 301, 600][t.target_id]}")
+    found = registry.batch_of(spark, "targets")
+    assert {r.target_id: r.matches for r in found.stats.collect()} == {0: 600, 2: 500, 3: 301, 4: 600}
+    times = registry.QUERIES["stage_times"](spark, "targets").collect()
+    assert {r.stage for r in times} == {"stage1", "stage2", "stage3", "total"} and all(r.min > 0 for r in times)
+    assert {(r.target_id, r.dim) for r in registry.QUERIES["subspaces_multi_target"](spark, "targets").collect()} == {(t, d) for t in (0, 2, 3, 4) for d in (1, 2, 3, 4)}
+
+
+# Many targets, guards and measures
+
+
+def test_batch_equals_the_single_way(spark):
+    """Lists, intervals and subspaces of each target as the table operators give them for that target alone."""
+    from rankscope.operators import batch
+    from rankscope.sources import catalog, targets
+
+    p = staged_table(catalog.order_profile(spark, DATA), "profile")
+    values, chosen = targets.attribute_values(p), [t for t in targets.targets() if t.target_id in (0, 5, 20)]
+    kinds = {k: catalog.PROFILE_KINDS[k] for k in ("totalprice", "prio", "segment", "nlines", "ext", "status")}
+    preset = pipeline.Preset(0.6, 0.6, n_top=20)
+    for sample in (0.0, 0.3):
+        found = batch.many_lists(p, kinds, chosen, n=20, values=values, sample=sample)
+        got = batch.many_subspaces(found, kinds, [batch.Setting(0.6, 0.6)], n=20).collect()
+        for t in chosen:
+            df = staged_table(scoring.attribute_rank(targets.apply_target(p, t, values), t.desirable), "target")
+            run = pipeline.grow(pipeline.grid(df, kinds, preset))
+            assert {(r.key, r.hits) for r in got if r.target_id == t.target_id and r.kind == "subspace"} == {(r.key, r.hits) for r in run.subs.select(F.array_join("ids", "&").alias("key"), "hits").collect()}
+            assert {r.key for r in got if r.target_id == t.target_id and r.kind == "interval"} == {f"{r.attr}#{r.lo}-{r.hi}" for r in run.present.collect()}
+
+
+def test_targets_leave_something_out(spark):
+    from rankscope.sources import catalog, targets
+
+    p = staged_table(catalog.order_profile(spark, DATA), "profile")
+    values, n = targets.attribute_values(p), p.count()
+    wanted = {(a, s, k) for t in targets.targets() for a, s, k in t.required if len(values[a]) > 1}
+    row = p.agg(*[F.count_if(F.expr(targets.requirement(a, s, k, values[a]))).alias(f"x{i}") for i, (a, s, k) in enumerate(sorted(wanted))]).first()
+    assert all(v < n for v in row)
+
+
+def test_list_made_long_by_ties_is_an_error(spark):
+    df = spark.range(500).select(F.col("id").alias("item_id"), (F.col("id") % 2).alias("x"), F.lit(1.0).alias("score"))
+    with pytest.raises(ValueError, match="holds 250 items"):
+        pipeline.grid(df, {"x": "ordered"}, pipeline.Preset(0.6, 0.6, n_top=10), max_list_rows=100)
+
+
+def test_attribute_of_too_many_values_is_an_error(spark):
+    from rankscope.operators import buckets
+
+    df = spark.range(3000).select(F.col("id").alias("item_id"), F.col("id").alias("x"), F.col("id").cast("string").alias("s"))
+    with pytest.raises(ValueError, match="x has 3000 values"):
+        buckets.attr_domains(df, {"x": "ordered"}, mode="value")
+    with pytest.raises(ValueError, match="s has 3000 values"):
+        buckets.attr_domains(df, {"s": "unordered"})
+
+
+def test_items_of_subspaces_by_either_way(spark, monkeypatch):
+    """An interval that holds every item: subspaces sent to the rows, or met in salted parts."""
+    from rankscope.operators import subspaces
+
+    members = spark.range(2000).select(F.col("id").alias("item_id"), F.col("id").cast("double").alias("score"), F.when(F.col("id") % 3 == 0, F.array(F.lit("a#0-0"), F.lit("b#1-1"))).otherwise(F.array(F.lit("a#0-0"))).alias("has"))
+    subs = spark.createDataFrame([(["a#0-0"], "x"), (["a#0-0", "b#1-1"], "y")], "ids array<string>, key string")
+    sent = {(r.key, r.item_id) for r in subspaces.met(members, subs, "key").collect()}
+    monkeypatch.setattr(subspaces, "SENT", 0)
+    assert {(r.key, r.item_id) for r in subspaces.met(members, subs, "key").collect()} == sent
+    assert len(sent) == 2000 + 667
+
+
+def test_exhaustive_search_finds_what_growth_finds(spark):
+    from rankscope.operators import subspaces
+
+    r = random.Random(3)
+    rows = [(f"{a}#{i}-{i}", a, item, float(-item)) for a in "abc" for i in range(3) for item in r.sample(range(30), 14)]
+    lists = spark.createDataFrame(rows, "id string, attr string, item_id long, score double")
+    found = {k: {(tuple(x.ids), x.hits) for x in f(lists, 10, 0.6).collect()} for k, f in (("all", subspaces.exhaustive_subspaces), ("grown", subspaces.grow_subspaces))}
+    assert {x for x in found["all"] if len(x[0]) > 1} == {x for x in found["grown"] if len(x[0]) > 1} and found["all"]
+    with pytest.raises(ValueError, match="choices"):
+        subspaces.exhaustive_subspaces(lists, 10, 0.6, most=5)
+
+
+def test_complementary_error_function(spark):
+    import math
+
+    from rankscope.operators import study
+
+    xs = [0.0, 0.1, 0.5, 1.0, 1.7, 3.0]
+    got = spark.createDataFrame([(x,) for x in xs], "x double").select(study.erfc(F.col("x")).alias("y")).collect()
+    assert all(abs(r.y - math.erfc(x)) < 2e-7 for x, r in zip(xs, got, strict=True))
+
+
+def test_polynomial_fit(spark):
+    from rankscope.operators import measures
+
+    rows = spark.createDataFrame([(float(i), 2.0 * i * i + 1) for i in range(3, 18)], "x double, y double")
+    got = {r.degree: r for r in measures.polynomial_fit(rows, "x", "y").collect()}
+    assert got[2].r2 == pytest.approx(1) and got[2].lead == pytest.approx(2) and got[1].r2 < 0.99
+
+
+def test_grid_of_a_stream_goes_on_after_a_restart(spark, tmp_path):
+    from rankscope.operators import buckets
+    from rankscope.streaming import grid as grids
+
+    df = spark.range(400).select(F.col("id").alias("item_id"), F.col("id").cast("double").alias("score"), (F.col("id") % 2).alias("x"))
+    domains = buckets.attr_domains(df, {"x": "ordered"})
+    folder, base = f"{tmp_path}/in", f"{tmp_path}/grid"
+    for part in (df.where("item_id < 300"), df.where("item_id >= 300")):
+        part.coalesce(1).write.mode("append").parquet(folder)
+        lists = grids.stream_lists(spark.readStream.schema(df.schema).parquet(folder), domains, 5, base=base)
+    assert {(r.pos, r.item_id) for r in lists.collect()} == {(i % 2, i) for i in range(390, 400)}
+
+
+def test_shared_folder_is_asked_for_on_a_cluster(spark, monkeypatch):
+    from rankscope.plans import staging
+
+    class Far:
+        class conf:
+            get = staticmethod(lambda *a: None)
+
+        class sparkContext:
+            master = "spark://far:7077"
+            getCheckpointDir = staticmethod(lambda: None)
+
+    with pytest.raises(RuntimeError, match="checkpoint"):
+        staging.shared_dir(Far)
+    df = staging.staged(spark.range(3), "x")
+    staging.discard(df)
+    with pytest.raises(Exception, match="PATH_NOT_FOUND|does not exist|FileNotFound"):
+        df.sparkSession.read.parquet(df._staged_path).count()
