@@ -169,9 +169,46 @@ def block_kernel(size: int):
     return kernel
 
 
+def parse_kernel(window: int):
+    """Rows of texts, sorted: the text with its seeds (kind 0), its diagonals (1) and their blocks (2) -> t, factors."""
+
+    def kernel(batches: Iterator):
+        import pyarrow as pa
+
+        t, text, starts, diagonals, blocks = None, b"", [], [], {}
+
+        def done() -> dict:
+            refs = sorted((doc, shift, since, until, blocks.get(other, {})) for other, shift, since, until, doc in diagonals)
+            return {"t": t, "factors": [{"start": s, "n_words": n, "block": d} for s, n, d in parse(text.split(), starts, sorted(refs, key=lambda r: r[2]), window)]}
+
+        form = pa.schema([("t", pa.int64()), ("factors", pa.list_(pa.struct([("start", pa.int64()), ("n_words", pa.int64()), ("block", pa.int64())])))])
+        for batch in batches:
+            out = []
+            own, kind, other, x, since, until, doc = (batch.column(i).to_pylist() for i in range(7))
+            for i in range(batch.num_rows):
+                if own[i] != t:
+                    if t is not None:
+                        out.append(done())
+                    t, diagonals, blocks = own[i], [], {}
+                if kind[i] == 0:
+                    starts, text = sorted(set(batch.column(7)[i].as_py())), batch.column(8)[i].as_py()
+                elif kind[i] == 1:
+                    diagonals.append((other[i], x[i], since[i], until[i], doc[i]))
+                else:
+                    blocks.setdefault(other[i], {})[x[i]] = batch.column(8)[i].as_py().split()
+            if out:
+                yield from pa.Table.from_pylist(out, form).to_batches()
+        if t is not None:
+            yield from pa.Table.from_pylist([done()], form).to_batches()
+
+    return kernel
+
+
+FACTOR = "array<struct<start: bigint, n_words: bigint, block: bigint>>"
+
+
 def found_runs(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> DataFrame:
-    """(_k1, _k2, copies, least, most, seeds, refs) by text: for a text in several rows the ids of two of them,
-    else its seeds with their other places, and the reference blocks that these lead to."""
+    """(_k1, _k2, copies, least, most, factors) by text: for a text in several rows the ids of two of them, else the factors of its parse."""
     rows, copied, runs, index = index_of(docs, window, k)
     single = runs.where("copies = 1").select("t", F.explode(F.arrays_zip("starts", "hashes")).alias("x")).select("t", F.col("x.starts").alias("start"), F.col("x.hashes").alias("hash"))
     place = lambda t, q: F.struct(F.col(t).alias("other"), F.col(q).alias("at"))
@@ -190,45 +227,39 @@ def found_runs(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR) -> DataFr
     seeds = staged(seeds, "seeds")
     discard(index)
     asked = staged(seeds.mapInArrow(request_kernel(window), "t long, other long, shift long, start long, n_words long"), "asked")
-    held = runs.select("_k1", "_k2", "least", F.col("t").alias("other")).join(asked.select("other").distinct(), "other", "left_semi")
-    texts = rows.withColumnRenamed("_id", "least").join(held, ["_k1", "_k2", "least"]).dropDuplicates(["other"]).select("other", "text")
-    blocks = staged(texts.mapInArrow(block_kernel(BLOCK), "other long, block long, words binary"), "blocks")
+    names = runs.select("_k1", "_k2", "least", F.col("t").alias("other"))
+    held = rows.withColumnRenamed("_id", "least").join(names.join(asked.select("other").distinct().union(seeds.select(F.col("t").alias("other"))).distinct(), "other", "left_semi"), ["_k1", "_k2", "least"])
+    held = staged(held.dropDuplicates(["other"]).select("other", "least", "text"), "held")  # the texts that are parsed or asked for
+    blocks = staged(held.join(asked.select("other").distinct(), "other", "left_semi").select("other", "text").mapInArrow(block_kernel(BLOCK), "other long, block long, words binary"), "blocks")
     number = lambda c: F.floor(c / BLOCK).cast("long")
     first = F.col("start") + F.col("shift")
-    wanted = asked.select("t", "other", "shift", F.col("start").alias("since"), (F.col("start") + F.col("n_words")).alias("until"), F.explode(F.sequence(number(first), number(first + F.col("n_words") - 1))).alias("block"))
-    names = runs.select(F.col("t").alias("other"), F.col("least").alias("doc"))
-    refs = wanted.join(blocks, ["other", "block"]).select("t", "other", "shift", "since", "until", "block", "words")
-    refs = refs.join(names, "other").groupBy("t").agg(F.collect_list(F.struct("other", "shift", "since", "until", "doc", "block", "words")).alias("refs"))
-    both = staged(seeds.join(refs, "t").join(runs.select("t", "_k1", "_k2"), "t").select("_k1", "_k2", "seeds", "refs"), "parsed")
-    discard(seeds, asked, blocks)
-    one = F.lit(1).cast("long")
-    none = [F.lit(None).cast(both.schema[c].dataType).alias(c) for c in ("seeds", "refs")]
-    out = staged(copied.select("_k1", "_k2", "copies", "least", "most", *none).unionByName(both.select("_k1", "_k2", one.alias("copies"), F.lit(0).cast("long").alias("least"), F.lit(0).cast("long").alias("most"), "seeds", "refs")), "found")
-    discard(both, runs, copied)
+    null = lambda kind, *names: [F.lit(None).cast(kind).alias(n) for n in names]
+    own = held.withColumnRenamed("other", "t").join(seeds, "t")
+    own = own.select("t", F.lit(0).alias("kind"), *null("long", "other", "x", "since", "until", "doc"), F.col("seeds.start").alias("starts"), F.col("text").cast("binary").alias("words"))
+    lines = asked.join(held.select("other", F.col("least").alias("doc")), "other")
+    lines = lines.select("t", F.lit(1).alias("kind"), "other", F.col("shift").alias("x"), F.col("start").alias("since"), (F.col("start") + F.col("n_words")).alias("until"), "doc", *null("array<int>", "starts"), *null("binary", "words"))
+    wanted = asked.select("t", "other", F.explode(F.sequence(number(first), number(first + F.col("n_words") - 1))).alias("block")).distinct()
+    pieces = wanted.join(blocks, ["other", "block"]).select("t", F.lit(2).alias("kind"), "other", F.col("block").alias("x"), *null("long", "since", "until", "doc"), *null("array<int>", "starts"), "words")
+    # a text's rows stand together in the order of their kind; the sort spills, nothing is gathered
+    together = own.unionByName(lines).unionByName(pieces).repartition("t").sortWithinPartitions("t", "kind")
+    parsed = staged(together.mapInArrow(parse_kernel(window), f"t long, factors {FACTOR}"), "parsed")
+    discard(seeds, asked, held, blocks)
+    one = F.lit(1).cast("long").alias("copies")
+    both = parsed.join(runs, "t").select("_k1", "_k2", one, *null("long", "least", "most"), "factors")
+    out = staged(copied.select("_k1", "_k2", "copies", "least", "most", *null(FACTOR, "factors")).unionByName(both), "found")
+    discard(parsed, runs, copied)
     return out
 
 
 Ref = tuple[int, int, int, int, dict[int, list[bytes]]]
 
 
-def references(rows: list[dict]) -> list[Ref]:
-    """The diagonals of a text, by their first place: document, shift, first place, end, and the words of their blocks by number."""
-    words: dict[tuple[int, int], list[bytes]] = {}
-    found: dict[tuple[int, int, int], Ref] = {}
-    for r in rows:
-        key = r["other"], r["block"]
-        if key not in words:
-            words[key] = r["words"].split()
-        ref = found.setdefault((r["other"], r["shift"], r["since"]), (r["doc"], r["shift"], r["since"], r["until"], {}))
-        ref[4][r["block"]] = words[key]
-    return sorted(found.values(), key=lambda r: r[2])
-
-
 def parse(words: list[bytes], seeds: list[int], refs: list[Ref], window: int = WINDOW) -> list[tuple[int, int, int]]:
     """(start, words, document) of the factors of a document, greedily.
 
-    seeds: starts of the runs that may repeat, rising. refs: diagonals by their first place, as
-    references() has them; a word at i is compared with the one at i + shift.
+    seeds: starts of the runs that may repeat, rising. refs: diagonals by their first place, each
+    with the document, the shift, the first place, the end and the words of the blocks by number;
+    a word at i is compared with the one at i + shift.
     """
     out: list[tuple[int, int, int]] = []
     n, reach, ahead = len(words), 0, 0
@@ -271,8 +302,8 @@ def factored(docs: DataFrame, make, schema: T.StructType, columns: tuple[str, ..
     """columns of docs and what make(words, factors) gives, a row for each row of docs; words is None for a null text."""
     rows = keyed(docs.select(*dict.fromkeys([*columns, "doc_id", "text"])))
     found = found_runs(docs, window, k)
-    found = found.select("_k1", "_k2", *[F.col(c).alias(f"_{c}") for c in ("copies", "least", "most", "seeds", "refs")])
-    both = rows.join(found, ["_k1", "_k2"], "left").select(*columns, F.col("text").alias("_text"), "_id", "_copies", "_least", "_most", "_seeds", "_refs")
+    found = found.select("_k1", "_k2", *[F.col(c).alias(f"_{c}") for c in ("copies", "least", "most", "factors")])
+    both = rows.join(found, ["_k1", "_k2"], "left").select(*columns, F.col("text").alias("_text"), "_id", "_copies", "_least", "_most", "_factors")
 
     def kernel(batches: Iterator):
         import pyarrow as pa
@@ -281,15 +312,14 @@ def factored(docs: DataFrame, make, schema: T.StructType, columns: tuple[str, ..
             n = len(columns)
             texts = binaries(batch.column(n))
             own, copies, least, most = (batch.column(n + i).to_pylist() for i in (1, 2, 3, 4))
-            seeds, refs, made = batch.column(n + 5), batch.column(n + 6), []
+            parsed, made = batch.column(n + 5).to_pylist(), []
             for i, t in enumerate(texts):
                 words, factors = None if t is None else t.split(), []
                 if words and copies[i] is not None:
                     if copies[i] > 1:
                         factors = [(0, len(words), most[i] if own[i] == least[i] else least[i])] if len(words) >= window else []
                     else:
-                        starts = np.unique(seeds[i].values.field("start").to_numpy()).tolist()
-                        factors = parse(words, starts, references(refs[i].as_py()), window)
+                        factors = [(f["start"], f["n_words"], f["block"]) for f in parsed[i]]
                 made.append(make(words, factors))
             out = [pa.array([m[j] for m in made], arrow_type(f.dataType)) for j, f in enumerate(schema.fields)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], *out], [*columns, *schema.names])
