@@ -93,7 +93,8 @@ def many_lists(df: DataFrame, kinds: dict[str, str], chosen: list[Target], n: in
     narrow = ["item_id", *dict.fromkeys([*kinds, *RANKED])]
     rows = staged(matched(df, chosen, values).select("target_id", *narrow), "matched")
     stats = target_stats(rows, kinds, max_bins)
-    names = {a: sorted(r[0] for r in df.select(F.col(a).cast("string")).where(F.col(a).isNotNull()).distinct().limit(MAX_VALUES + 1).collect()) for a, k in kinds.items() if k == UNORDERED}
+    unordered = [a for a, k in kinds.items() if k == UNORDERED]
+    names = {a: [str(v) for v in values[a]] if a in values else sorted(r[0] for r in df.select(F.col(a).cast("string")).where(F.col(a).isNotNull()).distinct().limit(MAX_VALUES + 1).collect()) for a in unordered}
     if any(len(v) > MAX_VALUES for v in names.values()):
         raise ValueError(f"unordered attributes have over {MAX_VALUES} values; leave them out or group their values")
     weights = spark.createDataFrame([(t.target_id, *[next((w if way == "desc" else -w for a, way, w in t.desirable if a == r), None) for r in RANKED]) for t in chosen], "target_id int, " + ", ".join(f"{r} double" for r in RANKED))

@@ -641,7 +641,7 @@ def single_targets(spark: SparkSession, sf_dir: str, n: int) -> list[tuple[int,
     chosen, values = {sizes[i * (len(sizes) - 1) // max(n - 1, 1)][1] for i in range(n)}, targets.attribute_values(p)
     out = []
     for t in (t for t in targets.targets() if t.target_id in chosen):
-        found = batch.many_lists(p, PROFILE_KINDS, [t], values=values)
+        found = batch.many_lists(p, PROFILE_KINDS, [t], values=values, sample=0.0)
         out += [(r.target_id, r.matches, r.stage, r.ms) for r in batch.batch_times(found, batch.many_subspaces(found, PROFILE_KINDS, rows=False)).collect()]
     return out
 
