@@ -176,6 +176,14 @@ def parse_kernel(window: int):
         import pyarrow as pa
 
         t, text, starts, diagonals, blocks = None, b"", [], [], {}
+        cut: dict[bytes, list[bytes]] = {}  # words of blocks that many texts ask for
+
+        def words_of(raw: bytes) -> list[bytes]:
+            if raw not in cut:
+                if len(cut) >= 4000:
+                    cut.clear()
+                cut[raw] = raw.split()
+            return cut[raw]
 
         def done() -> dict:
             refs = sorted((doc, shift, since, until, blocks.get(other, {})) for other, shift, since, until, doc in diagonals)
@@ -195,7 +203,7 @@ def parse_kernel(window: int):
                 elif kind[i] == 1:
                     diagonals.append((other[i], x[i], since[i], until[i], doc[i]))
                 else:
-                    blocks.setdefault(other[i], {})[x[i]] = batch.column(8)[i].as_py().split()
+                    blocks.setdefault(other[i], {})[x[i]] = words_of(batch.column(8)[i].as_py())
             if out:
                 yield from pa.Table.from_pylist(out, form).to_batches()
         if t is not None:
