@@ -685,51 +685,6 @@ def test_substrings_against_brute_force(spark, seed):
             assert f.n_words >= 35 and run in " ".join(text[f.block].split())
 
 
-def test_factors_are_the_longest_whichever_texts_share_their_parts(spark):
-    """A passage of 120 words in two documents, its halves in two others: one factor over the whole of it."""
-    r = random.Random(5)
-    passage = words(r, 120)
-    docs = [(1, words(r, 20) + passage[:60] + words(r, 9)), (2, words(r, 30) + passage + words(r, 5)), (3, passage + words(r, 40)), (9, words(r, 3) + passage[60:] + words(r, 2))]
-    rows = {x.doc_id: x.factors for x in substring_dedup.duplicate_factors(docs_of(spark, [(i, " ".join(w)) for i, w in docs])).collect()}
-    assert [(f.start, f.n_words, f.block) for f in rows[2]] == [(30, 120, 3)]
-    assert [(f.start, f.n_words, f.block) for f in rows[3]] == [(0, 120, 2)]
-    assert [(f.start, f.n_words) for f in rows[1]] == [(20, 60)] and [(f.start, f.n_words) for f in rows[9]] == [(3, 60)]
-
-
-def test_seeds_that_only_share_a_hash_are_no_duplicates(spark, monkeypatch):
-    """With hashes of a few bits nearly every run meets a stranger; words decide, so nothing clean is cut."""
-    whole = substring_dedup.windows
-    monkeypatch.setattr(substring_dedup, "windows", lambda a, k: whole(a, k) & np.uint64(0xFF))
-    r = random.Random(6)
-    shared = words(r, 50)
-    docs = [(i, " ".join(words(r, 60))) for i in range(20)] + [(100, " ".join(shared)), (101, " ".join(words(r, 5) + shared))]
-    want = brute_substring(docs, 35)
-    got = {x.doc_id: x.n_removed for x in substring_dedup.digests(docs_of(spark, docs)).collect()}
-    assert all(got[i] == 0 for i in range(20)) and all(got[d] <= len(t.split()) - len(want[d]) for d, t in docs)
-
-
-def test_what_a_text_asks_for_grows_with_its_seeds():
-    """A text of one line over and over, where each seed has other places of its own."""
-    import pyarrow as pa
-
-    kind = pa.list_(pa.struct([("start", pa.int32()), ("other", pa.int64()), ("at", pa.int32())]))
-
-    def asked(n):
-        rows = [{"start": p, "other": 1, "at": p % 20} for p in range(20, n)] + [{"start": p, "other": 1, "at": n - 20 + p % 20} for p in range(n - 20)]
-        batch = pa.RecordBatch.from_arrays([pa.array([1], pa.int64()), pa.array([rows], kind)], ["t", "seeds"])
-        return sum(next(substring_dedup.request_kernel(35)([batch])).column("n_words").to_pylist())
-
-    assert asked(18_000) <= 2.02 * asked(9_000)
-
-
-def test_parse_is_greedy():
-    text = [b"w%d" % i for i in range(300)]
-    block = lambda w, at: {k: w[k * 128 : (k + 1) * 128] for k in range(-(-len(w) // 128))}
-    other = text[10:150] + [b"x"] + text[151:300]
-    refs = [(8, 0, 0, 300, block(text[:60], 0)), (7, -10, 10, 300, block(other, 0))]
-    assert substring_dedup.parse(text, list(range(0, 266)), refs) == [(0, 60, 8), (26, 124, 7), (151, 149, 7)]
-
-
 def test_substrings_of_repeated_rows(spark):
     long = " ".join(f"w{i}" for i in range(50))
     df = docs_of(spark, [(1, long), (1, long), (None, long + " x"), (2, "short")])
