@@ -101,12 +101,17 @@ def dimension_sweep(df: DataFrame, kinds: dict[str, str], preset: Preset, counts
     return df.sparkSession.createDataFrame(rows, "dims int, intervals long, subspaces long, ms double")
 
 
+def best_line(df: DataFrame, top: float = 0.1) -> float:
+    """The least score of the best tenth of D; no score where D is empty."""
+    least = df.select("score").orderBy(F.desc("score")).limit(max(1, int(df.count() * top))).agg(F.min("score")).first()[0]
+    return float("inf") if least is None else least
+
+
 def purity(items: DataFrame, df: DataFrame, key: str = "cluster_id", top: float = 0.1) -> DataFrame:
     """By cluster: items, the share of them in the best tenth of D, and the spread of their scores."""
-    n = df.count()
-    line = df.orderBy(F.desc("score")).limit(max(1, int(n * top))).agg(F.min("score").alias("line"))
-    rows = items.select(key, "item_id").distinct().join(df.select("item_id", "score"), "item_id").join(F.broadcast(line))
-    return rows.groupBy(key).agg(F.count("*").alias("n"), F.round(F.avg((F.col("score") >= F.col("line")).cast("double")), 6).alias("purity"), F.round(F.max("score") - F.min("score"), 6).alias("spread"))
+    line = best_line(df, top)
+    rows = items.select(key, "item_id").distinct().join(df.select("item_id", "score"), "item_id")
+    return rows.groupBy(key).agg(F.count("*").alias("n"), F.round(F.avg((F.col("score") >= line).cast("double")), 6).alias("purity"), F.round(F.max("score") - F.min("score"), 6).alias("spread"))
 
 
 def redundancy(items: DataFrame, key: str = "cluster_id") -> DataFrame:
