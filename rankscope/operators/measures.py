@@ -107,9 +107,9 @@ def best_line(df: DataFrame, top: float = 0.1) -> float:
     return float("inf") if least is None else least
 
 
-def purity(items: DataFrame, df: DataFrame, key: str = "cluster_id", top: float = 0.1) -> DataFrame:
-    """By cluster: items, the share of them in the best tenth of D, and the spread of their scores."""
-    line = best_line(df, top)
+def purity(items: DataFrame, df: DataFrame, key: str = "cluster_id", top: float = 0.1, line: float | None = None) -> DataFrame:
+    """By cluster: items, the share of them in the best tenth of D, and the spread of their scores. line is best_line where it is known."""
+    line = best_line(df, top) if line is None else line
     rows = items.select(key, "item_id").distinct().join(df.select("item_id", "score"), "item_id")
     return rows.groupBy(key).agg(F.count("*").alias("n"), F.round(F.avg((F.col("score") >= line).cast("double")), 6).alias("purity"), F.round(F.max("score") - F.min("score"), 6).alias("spread"))
 
